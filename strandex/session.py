@@ -47,5 +47,5 @@ def cut(df: DataFrame, name: str = "cut") -> DataFrame:
     recomputation of what came before.
     """
     path = scratch_path(df.sparkSession, name)
-    df.write.parquet(path)
+    df.write.option("compression", "zstd").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
