@@ -35,9 +35,35 @@ class Vocabulary:
                 self.ids[piece] = i
                 self.raw[i] = piece.replace(SPACE, " ").encode()
         self.rank = {p: -sp.get_score(i) for p, i in self.ids.items()}
+        self.endings: dict = {}  # a tree of the pieces read backwards; under 0 a piece's id
+        for p, i in self.ids.items():
+            node = self.endings
+            for c in reversed(p):
+                node = node.setdefault(c, {})
+            node[0] = i
         self.longest = max(map(len, self.ids), default=1)
         self.splits_at_space = not any(re.search(f"[^{SPACE}]{SPACE}", p) for p in self.ids)
 
+    def word_pattern(self) -> re.Pattern | None:
+        """Splits only where no piece goes across: before blanks, and between characters that no chain of pieces ties together."""
+        if not self.splits_at_space:
+            return None
+        tie: dict[str, str] = {}
+
+        def find(c: str) -> str:
+            while tie.setdefault(c, c) != c:
+                c = tie[c]
+            return c
+
+        for p in self.ids:
+            for a, b in zip(p, p[1:]):
+                if a != SPACE and b != SPACE and (x := find(a)) != (y := find(b)):
+                    tie[y] = x
+        roots = [find(c) for c in list(tie)]
+        largest = max(set(roots), key=roots.count, default="")
+        word = re.escape("".join(sorted(c for c in tie if find(c) == largest)))
+        return re.compile(f"{SPACE}*[{word}]+|{SPACE}*[^{word}{SPACE}]+|{SPACE}+") if word else None
+
     def prepare(self, text: str) -> str:
         """The model's own normalisation: blanks as pieces write them, one put in front."""
         return SPACE + text.replace(" ", SPACE) if text else ""
@@ -73,43 +99,63 @@ class StreamingViterbi:
 
     def __init__(self, vocabulary: Vocabulary):
         self.v = vocabulary
-        self.apart: dict[str, bool] = {}  # by both pieces around a mark
-        self.whole: dict[str, bool] = {}
+        self.apart: dict[int, bool] = {}  # by both ids in one number
+        self.pieces = {i: p for p, i in vocabulary.ids.items()}
+        self.whole: dict[int, bool] = {}
+        self.others: dict[str, int] = {}  # characters that are no piece get ids past all pieces
         self.reset()
 
     def reset(self) -> None:
         self.text = ""  # characters from boundary `done` on
         self.done = 0  # the last final boundary, of all text fed
         self.back = [0]  # by boundary, from `done` on: where the piece that ends here starts
-        self.last: list[str | None] = [None]  # and that piece
+        self.last = [-1]  # and that piece; -1 where nothing goes before
 
-    def _is_whole(self, piece: str) -> bool:
-        got = self.whole[piece] = len(piece) == 1 or (piece in self.v.ids and merge(list(piece), self.v.rank) == [piece])
+    def _is_whole(self, i: int) -> bool:
+        p = self.pieces[i]
+        got = self.whole[i] = len(p) == 1 or merge(list(p), self.v.rank) == [p]
         return got
 
-    def _stay_apart(self, a: str, b: str, key: str) -> bool:
+    def _stay_apart(self, a: int, b: int) -> bool:
         if len(self.apart) >= self.CACHE:
             self.apart.clear()
-        got = self.apart[key] = merge(list(a + b), self.v.rank) == [a, b]
+        x, y = self.pieces[a], self.pieces[b]
+        got = self.apart[a << 32 | b] = merge(list(x + y), self.v.rank) == [x, y]
         return got
 
+    def _other(self, c: str) -> int:
+        i = self.others.get(c)
+        if i is None:
+            i = self.others[c] = len(self.v.raw) + len(self.others)
+            self.pieces[i] = c
+        return i
+
     def _advance(self, to: int) -> None:
         """Best pieces for every boundary up to `to`, counted from `done`."""
-        text, back, last, longest, ids = self.text, self.back, self.last, self.v.longest, self.v.ids
+        text, back, last, endings = self.text, self.back, self.last, self.v.endings
         whole, apart = self.whole.get, self.apart.get
         for end in range(len(back), to + 1):
-            for start in range(end - longest if end > longest else 0, end):
-                piece = text[start:end]
-                if piece not in ids and end - start > 1:
-                    continue
+            node, start = endings, end
+            while start:
+                start -= 1
+                node = node.get(text[start]) if node else None
+                if node is None:
+                    if start + 1 < end:
+                        raise AssertionError("every boundary has a best path")
+                    piece = self._other(text[start])
+                else:
+                    piece = node.get(0)
+                    if piece is None:
+                        if start + 1 < end:
+                            continue
+                        piece = self._other(text[start])  # a character that only longer pieces hold
                 ok = whole(piece)
                 if not (self._is_whole(piece) if ok is None else ok):
                     continue
                 before = last[start]
-                if before is not None:  # a final boundary keeps the piece before it for this
-                    key = f"{before}\0{piece}"
-                    ok = apart(key)
-                    if not (self._stay_apart(before, piece, key) if ok is None else ok):
+                if before >= 0:  # a final boundary keeps the piece before it for this
+                    ok = apart(before << 32 | piece)
+                    if not (self._stay_apart(before, piece) if ok is None else ok):
                         continue
                 back.append(start)
                 last.append(piece)
@@ -128,19 +174,21 @@ class StreamingViterbi:
         return live.pop()
 
     def _give(self, to: int) -> list[int]:
-        pieces, at = [], to
+        path, at, n = [], to, len(self.v.raw)
         while at > 0:
-            pieces.append(self.last[at])
+            path.append(self.last[at])
             at = self.back[at]
-        out: list[int] = []
-        for p in reversed(pieces):
-            i = self.v.ids.get(p)
-            out += [i] if i is not None else [self.v.byte_ids[b] for b in p.encode("utf-8", "replace")]
-        self.text = self.text[to:]
-        self.back = [0, *(x - to for x in self.back[to + 1 :])]
-        self.last = self.last[to:]
+        path.reverse()
+        if path and max(path) >= n:  # bytes for what is no piece
+            path = [x for i in path for x in ([i] if i < n else [self.v.byte_ids[b] for b in self.pieces[i].encode("utf-8", "replace")])]
+        if to == len(self.text):
+            self.text, self.back, self.last = "", [0], self.last[to:]
+        else:
+            self.text = self.text[to:]
+            self.back = [0, *(x - to for x in self.back[to + 1 :])]
+            self.last = self.last[to:]
         self.done += to
-        return out
+        return path
 
     def feed(self, text: str) -> list[int]:
         """Ids that text makes final."""
@@ -160,8 +208,8 @@ class StreamingViterbi:
 
 
 class Encoder:
-    """Texts to ids. Where no piece holds a blank after another character, all paths meet before
-    each run of blanks, so words are final one by one and are remembered, up to CACHE of them."""
+    """Texts to ids. Where no piece goes across a boundary all paths run through it, so words
+    are final one by one and are remembered, up to CACHE of them."""
 
     CACHE = 400_000
 
@@ -169,7 +217,8 @@ class Encoder:
         self.v = Vocabulary(model_file)
         self.search = StreamingViterbi(self.v)
         self.known: dict[str, tuple[int, ...]] = {}
-        self.words = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+").findall if self.v.splits_at_space else (lambda s: [s])
+        pattern = self.v.word_pattern()
+        self.words = pattern.findall if pattern else (lambda s: [s] if s else [])
 
     def word(self, s: str) -> tuple[int, ...]:
         ids = tuple(self.search.feed(s) + self.search.finish())
