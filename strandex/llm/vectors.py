@@ -60,9 +60,10 @@ def top_k(
     fit_rows rows (they steer only the pruning); every row goes to its nearest pivot's
     cell; one small summary a cell (its rows, radius, k nearest distances to its
     pivot) bounds the k-th distance of every query of a query cell; a data row is
-    copied to just those query cells whose bound it can meet; each unit of at most
-    about block x block rows is solved by itself and units are merged by rank. Hot
-    cells are dealt to many units by a hash of the id. Distances are floating point
+    copied to just those query cells whose bound it can meet, cells being taken together
+    in groups of about `block` queries; each unit of about block queries and 2 * block
+    data rows is solved by itself and units are merged by rank. Hot cells are dealt to
+    many units by a hash of the id. Distances are floating point
     and are compared with slack; scores are whole numbers.
 
     Rows with null ids or vectors are left out; repeated rows each count; with fewer
@@ -136,34 +137,65 @@ def _top_k_dim(q: DataFrame, d: DataFrame, k: int, pivots: int, block: int, fit_
     for g, (u, _) in q_cells.items():
         reach = sorted(u + between[g, c] + x for c, xs in nearest.items() for x in xs)
         theta[g] = reach[k + own - 1] + slack if len(reach) >= k + own else math.inf
-    groups = np.array(sorted(theta), int)
-    if not len(groups):
+    if not theta:
         return empty
-    radius = np.array([q_cells[g][0] for g in groups])
-    bound = np.array([theta[g] for g in groups])
-    chunks = max(1, -(-n_data // block))  # data units of a query cell
+    # query cells in a chain of near neighbours, cut into groups of about `block` queries: a data
+    # row is copied to a group once, whichever of its cells it can matter to
+    chain, rest = [], set(theta)
+    at = min(rest)
+    while rest:
+        chain.append(at)
+        rest.discard(at)
+        if rest:
+            at = min(rest, key=lambda c: (between[chain[-1], c], c))
+    group_of, sizes = {}, []
+    for c in chain:
+        if not sizes or sizes[-1] + q_cells[c][1] > block:
+            sizes.append(0)
+        group_of[c] = len(sizes) - 1
+        sizes[-1] += q_cells[c][1]
+    cells = np.array(chain, int)
+    radius, bound = np.array([q_cells[c][0] for c in chain]), np.array([theta[c] for c in chain])
+    member = np.zeros((len(chain), len(sizes)), bool)
+    member[np.arange(len(chain)), [group_of[c] for c in chain]] = True
+    parts = [max(1, -(-n // block)) for n in sizes]  # a hot cell's queries in blocks
+    units = max(1, -(-n_data // (2 * block)))
+
+    def spread(ids: np.ndarray, over: int) -> np.ndarray:
+        return (ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(33)).astype(np.int64) % over
 
     def copies(batches):
-        """A data row to the query cells that it can be a neighbour in."""
+        """A data row to the query groups that it can be a neighbour in."""
         for b in batches:
-            v = _matrix(b.column("vec"))
+            near = far(_matrix(b.column("vec")), False)[:, cells] - radius[None] <= bound[None] + slack
             ids = np.asarray(b.column("vec_id"))
-            row, at = np.nonzero(far(v, False)[:, groups] - radius[None] <= bound[None] + slack)
-            unit = (ids[row].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(33)).astype(np.int64) % chunks
+            row, g = np.nonzero(near @ member)
+            again = np.array(parts)[g]
+            row, g = np.repeat(row, again), np.repeat(g, again)
+            part = np.concatenate([np.arange(n) for n in again]) if len(again) else again
+            unit = spread(ids[row], units)
             for i in range(0, len(row), 20_000):
-                r = row[i : i + 20_000]
+                cut_at = slice(i, i + 20_000)
+                r = pa.array(row[cut_at])
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(groups[at[i : i + 20_000]].astype(np.int32)), pa.array(unit[i : i + 20_000].astype(np.int32)), b.column("vec_id").take(pa.array(r)), b.column("vec").take(pa.array(r))],
-                    names=["g", "unit", "vec_id", "vec"],
+                    [pa.array(x[cut_at].astype(np.int32)) for x in (g, part, unit)] + [b.column("vec_id").take(r), b.column("vec").take(r)],
+                    names=["g", "part", "unit", "vec_id", "vec"],
                 )
 
-    # units are cell x data unit; the queries of a cell come to each of its units, in blocks
-    data_side = d.mapInArrow(copies, "g int, unit int, vec_id long, vec array<long>")
-    query_side = qs.select(
-        F.col("cell").alias("g"), F.explode(F.sequence(F.lit(0), F.lit(chunks - 1))).alias("unit"), "vec_id", "vec"
-    )
+    def placed(batches):
+        of = np.full(len(piv), -1)
+        of[cells] = [group_of[c] for c in chain]
+        for b in batches:
+            g = of[np.asarray(b.column("cell"))]
+            part = spread(np.asarray(b.column("vec_id")), 1 << 20) % np.array(parts)[g]
+            yield pa.RecordBatch.from_arrays([pa.array(g.astype(np.int32)), pa.array(part.astype(np.int32)), b.column("vec_id"), b.column("vec")], names=["g", "part", "vec_id", "vec"])
+
+    key = ["g", "part", "unit"]
+    data_side = d.mapInArrow(copies, "g int, part int, unit int, vec_id long, vec array<long>")
+    query_side = qs.select("vec_id", "vec", "cell").mapInArrow(placed, "g int, part int, vec_id long, vec array<long>")
+    query_side = query_side.withColumn("unit", F.explode(F.sequence(F.lit(0), F.lit(units - 1))))
 
-    def solve(key, left, right):
+    def solve(_, left, right):
         empty_rows = pd.DataFrame({"query_id": np.zeros(0, np.int64), "vec_id": np.zeros(0, np.int64), "score": np.zeros(0, np.int64)})
         if not len(left) or not len(right):
             return empty_rows
@@ -177,7 +209,7 @@ def _top_k_dim(q: DataFrame, d: DataFrame, k: int, pivots: int, block: int, fit_
         return pd.DataFrame(rows, columns=["query_id", "vec_id", "score"]) if rows else empty_rows
 
     found = (
-        query_side.groupBy("g", "unit").cogroup(data_side.groupBy("g", "unit")).applyInPandas(solve, "query_id long, vec_id long, score long")
+        query_side.groupBy(*key).cogroup(data_side.groupBy(*key)).applyInPandas(solve, "query_id long, vec_id long, score long")
     )
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return found.withColumn("rank", rank.cast("int")).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
