@@ -613,3 +613,30 @@ def table2_runs(x):
         row = _p(x, run, False).agg(F.round(F.avg("p5"), 6).alias("p5"), F.round(F.avg("p10"), 6).alias("p10")).select(F.lit(name).alias("run"), "p5", "p10")
         out = row if out is None else out.unionByName(row)
     return out
+
+
+J_T, J_TM = JUDGED.format(r="rt", q="trel"), JUDGED.format(r="rtm", q="trel")
+
+
+@query("SELECT qid, term, qpos FROM topic")
+def topic_queries(x):
+    return x.topics.select("qid", "term", F.col("qpos").cast("long").alias("qpos"))
+
+
+@query(f"SELECT 'base' AS run, * FROM ({P.format(j=J_T)}) UNION ALL SELECT 'moderate', * FROM ({P.format(j=J_TM)})")
+def topic_precision(x):
+    a = measures.precision_at(x.topic_run, x.topic_qrels).select(F.lit("base").alias("run"), "*")
+    b = measures.precision_at(ps.postprocess(x.topic_run, x.all_scores, ps.MODERATE), x.topic_qrels)
+    return a.unionByName(b.select(F.lit("moderate").alias("run"), "*"))
+
+
+@query(f"SELECT qid, coalesce(a.p10, 0) AS before, coalesce(b.p10, 0) AS after, round(coalesce(b.p10, 0) - coalesce(a.p10, 0), 6) AS change FROM ({P.format(j=J_T)}) a FULL JOIN ({P.format(j=J_TM)}) b USING (qid) ORDER BY change DESC, qid LIMIT 10")
+def topic_most_improved(x):
+    a, b = measures.precision_at(x.topic_run, x.topic_qrels), measures.precision_at(ps.postprocess(x.topic_run, x.all_scores, ps.MODERATE), x.topic_qrels)
+    return measures.most_improved(a, b, "p10")
+
+
+@query(_ZP.format(k="", w=_wil(P.format(j=J_T), P.format(j=J_TM), "p10")))
+def topic_wilcoxon(x):
+    a, b = measures.precision_at(x.topic_run, x.topic_qrels), measures.precision_at(ps.postprocess(x.topic_run, x.all_scores, ps.MODERATE), x.topic_qrels)
+    return measures.wilcoxon(a, b, "p10")

@@ -138,6 +138,40 @@ class Fixtures:
         stats = lengths.agg(F.count("*").alias("n"), F.sum("dl").alias("c")).withColumn("avgdl", F.col("c") / F.col("n"))
         return self.as_run(search.top_k(search.bm25(self.hard, post, lengths, stats, an.term_statistics(post)), 2000))
 
+    @cached_property
+    def all_scores(self) -> DataFrame:
+        return pagescores.scores_from_rules(self.docs, self.table("labels"))
+
+    # --- topics that bad pages compete on ---
+
+    @cached_property
+    def bad_pages(self) -> DataFrame:
+        return self.table("labels").groupBy("doc_id").agg(F.min("quality").alias("q"), F.max("toxic").alias("t")).where("q = 0 or t = 1").select("doc_id")
+
+    @cached_property
+    def topics(self) -> DataFrame:
+        """(qid, qpos, term, qtf): of every third bad page its two rarest terms with 20 <= df <= 200."""
+        t = self.index.terms.where(F.col("df").between(20, 200))
+        of_bad = self.index.postings.select("term", (F.col("docno") - 1).alias("qid")).where("qid % 3 = 0").join(self.bad_pages.withColumnRenamed("doc_id", "qid"), "qid", "left_semi")
+        w = Window.partitionBy("qid").orderBy("df", "term")
+        return of_bad.join(t, "term").withColumn("qpos", F.row_number().over(w) - 1).where("qpos < 2").select("qid", "qpos", "term", F.lit(1).alias("qtf"))
+
+    @cached_property
+    def topic_qrels(self) -> DataFrame:
+        """Pages known to be clean that hold a term of the query: bad ones are never relevant."""
+        known = self.table("labels").groupBy("doc_id").agg(F.min("quality").alias("q"), F.max("toxic").alias("t")).where("q = 1 and t = 0").select("doc_id")
+        holds = self.index.postings.join(F.broadcast(self.topics), "term").select("qid", (F.col("docno") - 1).alias("doc_id")).distinct()
+        return holds.join(known, "doc_id").select("qid", "doc_id", F.lit(1).alias("rel"))
+
+    @cached_property
+    def topic_run(self) -> DataFrame:
+        return self.as_run(search.top_k(self.bm25(self.topics), 1000))
+
+    @cached_property
+    def topic_fusion(self) -> DataFrame:
+        local = search.bm25(self.topics, self.seg_postings, self.index.lengths, self.seg_stats, self.seg_terms, by=["seg"])
+        return self.as_run(merge.fuse_zscore(search.top_k(local, 2000, ["qid", "seg"]), 1000), "zscore")
+
     # --- complete judgements from vectors ---
 
     @cached_property

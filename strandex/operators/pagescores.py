@@ -56,6 +56,13 @@ def scores_from_labels(docs: DataFrame, labels: DataFrame) -> DataFrame:
     )
 
 
+def scores_from_rules(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """(doc_id, f_spam, f_adult, f_quality) of all documents, quality being what spam and abuse leave of 1, 0.05 at least."""
+    both = spam_score(page_features(docs)).join(adult_score(docs, adult_lexicon(docs, labels)), "doc_id")
+    q = F.greatest(F.lit(0.05), 1 - 0.7 * F.col("f_spam") - 0.3 * F.col("f_adult"))
+    return both.select("doc_id", "f_spam", "f_adult", F.round(q, ROUND).alias("f_quality"))
+
+
 def fit_quality(features: DataFrame, labels: DataFrame):
     """Logistic regression of the quality label on features; rows with crc32(doc_id) % 5 = 0 are kept out."""
     from pyspark.ml import Pipeline

@@ -50,6 +50,15 @@ CTES = {
     "mod": "SELECT qid, docno, doc_id, score, row_number() OVER (PARTITION BY qid ORDER BY score DESC, docno) AS rank FROM (SELECT qid, docno, doc_id, round(score * pow(fq, 0.25::DOUBLE), 6) AS score FROM sc_rg WHERE fa < 0.75::DOUBLE AND fs < 0.75::DOUBLE)",
     "modf": "SELECT qid, docno, doc_id, score, row_number() OVER (PARTITION BY qid ORDER BY score DESC, docno) AS rank FROM (SELECT qid, docno, doc_id, round(score * pow(fq, 0.25::DOUBLE), 6) AS score FROM sc_rf WHERE fa < 0.75::DOUBLE AND fs < 0.75::DOUBLE)",
     "modsh": "SELECT qid, docno, doc_id, score, row_number() OVER (PARTITION BY qid ORDER BY score DESC, docno) AS rank FROM (SELECT qid, docno, doc_id, round((score - lo) * pow(fq, 0.25::DOUBLE), 6) AS score FROM (SELECT *, min(score) OVER (PARTITION BY qid) AS lo FROM sc_rf) WHERE fa < 0.75::DOUBLE AND fs < 0.75::DOUBLE)",
+    "allsc": "SELECT doc_id, f_spam, f_adult, round(greatest(0.05::DOUBLE, 1 - 0.7::DOUBLE * f_spam - 0.3::DOUBLE * f_adult), 6) AS f_quality FROM spam JOIN adult USING (doc_id)",
+    "badp": "SELECT doc_id FROM labels GROUP BY doc_id HAVING min(quality) = 0 OR max(toxic) = 1",
+    "topic": "SELECT qid, term, qpos FROM (SELECT docno - 1 AS qid, term, row_number() OVER (PARTITION BY docno ORDER BY df, term) - 1 AS qpos FROM post JOIN ts USING (term) WHERE df BETWEEN 20 AND 200 AND (docno - 1) % 3 = 0 AND docno - 1 IN (SELECT doc_id FROM badp)) WHERE qpos < 2",
+    "trel": "SELECT qid, doc_id, 1 AS rel FROM (SELECT DISTINCT qid, docno - 1 AS doc_id FROM topic JOIN post USING (term)) JOIN (SELECT doc_id FROM labels GROUP BY doc_id HAVING min(quality) = 1 AND max(toxic) = 0) USING (doc_id)",
+    "tbm": """SELECT qid, docno, round(sum(ln(1 + (n - df + 0.5::DOUBLE) / (df + 0.5::DOUBLE)) * tf * 1.5::DOUBLE / (tf + 0.5::DOUBLE * (0.7::DOUBLE + 0.3::DOUBLE * dl / avgdl))), 6) AS score
+        FROM topic JOIN post USING (term) JOIN ts USING (term) JOIN len USING (docno), st GROUP BY qid, docno""",
+    "rt": "SELECT * FROM (SELECT qid, docno, docno - 1 AS doc_id, score, row_number() OVER (PARTITION BY qid ORDER BY score DESC, docno) AS rank FROM tbm) WHERE rank <= 1000",
+    "rtm": """SELECT qid, doc_id, row_number() OVER (PARTITION BY qid ORDER BY score DESC, docno) AS rank FROM (SELECT qid, docno, doc_id, round(rt.score * pow(f_quality, 0.25::DOUBLE), 6) AS score FROM rt JOIN allsc USING (doc_id)
+        WHERE f_adult < 0.75::DOUBLE AND f_spam < 0.75::DOUBLE)""",
     "colb": r"SELECT docno FROM docs WHERE length(regexp_replace(text, '[^!#$%&*|]', '', 'g')) / greatest(length(text), 1) <= 0.05::DOUBLE",
     "bpost": "SELECT post.* FROM post JOIN colb USING (docno)",
     "blen": "SELECT len.* FROM len JOIN colb USING (docno)",

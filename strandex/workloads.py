@@ -78,16 +78,20 @@ def w3(x: Fixtures) -> list[dict]:
 def w4(x: Fixtures) -> list[dict]:
     """Filtered and re-scored runs against their bases: precision, gain, two-sided p."""
     out = []
-    for name, run, setting in (("fusion_moderate", x.run_fusion, ps.MODERATE), ("global_conservative", x.run_global, ps.CONSERVATIVE), ("global_moderate", x.run_global, ps.MODERATE)):
-        base, new = measures.precision_at(run, x.clean_qrels), measures.precision_at(ps.postprocess(run, x.scores, setting), x.clean_qrels)
+    known, topics = x.clean_qrels, x.topic_qrels
+    for name, run, setting, qrels, scores in (
+        ("fusion_moderate", x.run_fusion, ps.MODERATE, known, x.scores), ("global_conservative", x.run_global, ps.CONSERVATIVE, known, x.scores), ("global_moderate", x.run_global, ps.MODERATE, known, x.scores),
+        ("topics_fusion_moderate", x.topic_fusion, ps.MODERATE, topics, x.all_scores), ("topics_global_conservative", x.topic_run, ps.CONSERVATIVE, topics, x.all_scores), ("topics_global_moderate", x.topic_run, ps.MODERATE, topics, x.all_scores),
+    ):
+        base, new = measures.precision_at(run, qrels), measures.precision_at(ps.postprocess(run, scores, setting), qrels)
         p = measures.wilcoxon(base, new, "p10").first()
-        moved = run.select("qid", "docno", F.col("rank").alias("old")).join(ps.postprocess(run, x.scores, setting).select("qid", "docno", "rank"), ["qid", "docno"]).where("old <= 10 and rank <> old").count()
+        moved = run.select("qid", "docno", F.col("rank").alias("old")).join(ps.postprocess(run, scores, setting).select("qid", "docno", "rank"), ["qid", "docno"]).where("old <= 10 and rank <> old").count()
         out.append({"run": name} | _mean(new, "p5", "p10") | {"base_p10": _mean(base, "p10")["p10"], "n": p["n"], "p": p["p"], "top10_moved": moved})
     return out
 
 
 def w5(x: Fixtures) -> list[dict]:
-    base, new = measures.precision_at(x.run_global, x.clean_qrels), measures.precision_at(ps.postprocess(x.run_global, x.scores, ps.MODERATE), x.clean_qrels)
+    base, new = measures.precision_at(x.topic_run, x.topic_qrels), measures.precision_at(ps.postprocess(x.topic_run, x.all_scores, ps.MODERATE), x.topic_qrels)
     return [r.asDict() for r in measures.most_improved(base, new, "p10").collect()]
 
 
