@@ -11,11 +11,13 @@ from ..session import cut
 from .common import components, text_of
 
 WIDTH = 5
-GROUPS = 128  # coordinates of a count vector
-HEAVY = 1 << 17  # shingles that the order may put last; any such set gives the same links
-BLOCK = 2000  # members of a unit of the first round
+GROUPS = 512  # coordinates of a count vector
+HEAVY = 1 << 19  # shingles that the order may put last; any such set gives the same links
+BLOCK = 2000  # members of a unit
+CHUNK = 1 << 16  # pairs in one row of the last round
 
 _U = np.uint64
+_COUNT = np.uint16  # a group's count; a text would need 65,536 * GROUPS distinct shingles to pass it
 _P, _C = _U(0x9E3779B97F4A7C15), _U(0xD1B54A32D192ED03)
 
 
@@ -105,7 +107,7 @@ def _signatures(s: np.ndarray, heavy: np.ndarray, percent: int) -> np.ndarray:
 
 def counts_of(s: np.ndarray) -> np.ndarray:
     """How many shingles fall into each group of hashes: the point that the tree indexes."""
-    return np.bincount((s >> _U(17)).astype(np.int64) & (GROUPS - 1), minlength=GROUPS).astype(np.int32)
+    return np.bincount((s >> _U(17)).astype(np.int64) & (GROUPS - 1), minlength=GROUPS).astype(_COUNT)
 
 
 class CountTree:
@@ -188,23 +190,39 @@ def _digest(s: np.ndarray) -> tuple[int, int]:
 def _heavy_shingles(rows: DataFrame, percent: int) -> np.ndarray:
     """Shingles that many distinct documents hold, counted over all documents, at most HEAVY of them.
 
-    Counts below 3 in a batch are dropped before they move (lossy counting). They only
+    A task counts its distinct documents' shingles and drops counts below 3 before they
+    move (lossy counting). They only
     order signatures, so what they miss costs time, never a link.
     """
     def run(batches):
+        seen, held = {}, 0
         for b in batches:
-            texts = b.column("text").to_pylist()
-            for at in range(0, len(texts), 2000):
-                distinct = {_digest(s): s for s in shingle_sets(texts[at : at + 2000])}
-                if distinct:
-                    v, n = np.unique(np.concatenate(list(distinct.values())), return_counts=True)
-                    v, n = v[n >= 3], n[n >= 3]
-                    yield pa.RecordBatch.from_arrays([pa.array(v.view(np.int64)), pa.array(n.astype(np.int64))], names=["s", "n"])
-
-    top = rows.select("text").mapInArrow(run, "s long, n long").groupBy("s").agg(F.sum("n").alias("n")).where("n >= 12").orderBy(F.desc("n"), "s").limit(HEAVY)
+            for s in shingle_sets(b.column("text").to_pylist()):
+                seen[_digest(s)] = s
+                held += len(s)
+                if held > 8_000_000:  # 64 MB of hashes
+                    yield counted(seen)
+                    seen, held = {}, 0
+        if held:
+            yield counted(seen)
+
+    def counted(seen):
+        v = np.sort(np.concatenate(list(seen.values())))
+        edge = np.flatnonzero(np.r_[True, v[1:] != v[:-1]])
+        n = np.diff(np.r_[edge, len(v)])
+        v, n = v[edge[n >= 3]], n[n >= 3]
+        return pa.RecordBatch.from_arrays([pa.array(v.view(np.int64)), pa.array(n.astype(np.int64))], names=["s", "n"])
+
+    top = rows.select("text").mapInArrow(run, "s long, n long").groupBy("s").agg(F.sum("n").alias("n")).where("n >= 6").orderBy(F.desc("n"), "s").limit(HEAVY)
     return np.sort(np.asarray(top.select("s").toArrow().column("s")).astype(np.int64).view(_U))
 
 
+def _compose(comp: DataFrame, more: DataFrame) -> DataFrame:
+    """comp(node, root) with roots replaced by their roots in more(node, root), where they have one."""
+    up = more.select(F.col("node").alias("root"), F.col("root").alias("_up"))
+    return comp.join(up, "root", "left").select("node", F.coalesce("_up", "root").alias("root"))
+
+
 def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id for each row of docs; links are exact at percent / 100 Jaccard.
 
@@ -219,9 +237,10 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
        count vectors bounds overlaps by summed minima, survivors are verified on
        their sets, and pairs already joined are passed over: a group of m copies
        costs about m checks, not m squared.
-    4. Second round: only signatures whose members are still in different groups;
-       their trees give pairs of different groups, which are verified. Nothing is
-       capped: after this round each pair that links has been joined or verified.
+    4. Last round: only signatures whose members are still in different groups; their
+       trees give, for each two groups, the pairs that may link. The most alike pair
+       is verified first; of groups still apart after that, all others. Nothing is
+       capped: in the end each pair that links has been joined or verified.
 
     Shingles are compared as 64-bit hashes, equal sets as 128-bit hashes. A null text
     is an empty one and links with nothing, nor do rows with a null doc_id (their
@@ -249,87 +268,131 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
     all_rows = cut(rows.mapInArrow(describe, "doc_id long, n long, d1 long, d2 long, sigs array<long>"), "sets")
     some = all_rows.where("n > 0 and doc_id is not null")
     nodes = some.groupBy("d1", "d2").agg(F.min("doc_id").alias("node"), F.first("sigs").alias("sigs"))
-    pairs = nodes.select("node", "d1", "d2", F.explode("sigs").alias("sig"))
+    pairs = nodes.select("node", F.explode("sigs").alias("sig"))
     held = F.count("*").over(Window.partitionBy("sig"))
     shared = cut(pairs.withColumn("_n", held).where("_n > 1").drop("_n"), "shared")
-    first = shared.groupBy("node", "d1", "d2").agg(F.min("sig").alias("block"))
+    named = some.groupBy("d1", "d2").agg(F.min("doc_id").alias("node"))
+    first = shared.groupBy("node").agg(F.min("sig").alias("block"))
     size = first.groupBy("block").agg(F.count("*").alias("m"))
-    first = first.join(size, "block").withColumn("unit", F.pmod(F.xxhash64("node"), F.ceil(F.col("m") / BLOCK)).cast("int"))
-    texts = rows.join(first.withColumnRenamed("node", "doc_id"), "doc_id")
-
-    def unit(key, frame):
-        sets = shingle_sets(frame.column("text").to_pylist())
-        ids = np.asarray(frame.column("doc_id"))
-        seen: dict[int, int] = {}
-        for i, s in enumerate(sets):  # a row whose id is a node's but whose text is another's is not the node
-            if _digest(s) == (frame.column("d1")[i].as_py(), frame.column("d2")[i].as_py()):
-                seen.setdefault(int(ids[i]), i)
-        at = list(seen.values())
-        sets, ids = [sets[i] for i in at], ids[at]
-        root = _group_edges(ids, sets, percent) if at else ids
-        blob = [counts_of(s).tobytes() for s in sets]
-        return pa.table({
-            "node": pa.array(ids, pa.int64()), "root": pa.array(root, pa.int64()), "n": pa.array([len(s) for s in sets], pa.int64()),
-            "counts": pa.array(blob, pa.binary()), "block": pa.array([key[0].as_py()] * len(at), pa.int64()),
-            "split": pa.array([frame.column("m")[0].as_py() > BLOCK] * len(at), pa.bool_()),
-        })
-
-    grouped = cut(texts.groupBy("block", "unit").applyInArrow(unit, "node long, root long, n long, counts binary, block long, split boolean"), "units")
-
-    def sets_of(ids: DataFrame, column: str) -> DataFrame:
-        """ids' rows with the text of the node in `column`; keyed by digest too, as ids may repeat."""
-        keyed = ids.join(first.select(F.col("node").alias(column), "d1", "d2"), column)
-        return keyed.join(rows.withColumnRenamed("doc_id", column), column)
-
-    def hub(key, frame):
-        sets = shingle_sets(frame.column("text").to_pylist())
+    dealt = first.join(size, "block").withColumn("unit", F.pmod(F.xxhash64("node"), F.ceil(F.col("m") / BLOCK)).cast("int"))
+
+    def own_text(batches):
+        """Rows that are their node: an id may stand on rows with other texts too."""
+        for batch in batches:
+            for at in range(0, batch.num_rows, 1000):
+                p = batch.slice(at, 1000)
+                digests = zip(p.column("d1").to_pylist(), p.column("d2").to_pylist())
+                ok = [_digest(s) == d for s, d in zip(shingle_sets(p.column("text").to_pylist()), digests)]
+                yield p.select(["node", "block", "unit", "m", "text"]).filter(pa.array(ok, pa.bool_()))
+
+    # texts of the nodes that share a signature, once: all that follows reads these
+    candidates = dealt.join(named, "node").join(rows.withColumnRenamed("doc_id", "node"), "node")
+    texts = cut(candidates.mapInArrow(own_text, "node long, block long, unit int, m long, text string"), "texts")
+
+    def unit(_, frame):
+        at = list({n: i for i, n in enumerate(frame.column("node").to_pylist())}.values())
+        frame = frame.take(at)
         ids = np.asarray(frame.column("node"))
-        at = [i for i, s in enumerate(sets) if _digest(s) == (frame.column("d1")[i].as_py(), frame.column("d2")[i].as_py())]
-        root = _group_edges(ids[at], [sets[i] for i in at], percent) if at else ids[at]
-        return pa.table({"a": pa.array(ids[at], pa.int64()), "b": pa.array(root, pa.int64())})
-
-    edges = grouped.select(F.col("node").alias("a"), F.col("root").alias("b")).where("a <> b")
-    hubs = grouped.where("split and node = root").select("block", "node")
-    if hubs.take(1):  # blocks in more than one unit: one member of each group meets the others
-        edges = cut(edges.unionByName(sets_of(hubs, "node").groupBy("block").applyInArrow(hub, "a long, b long").where("a <> b")), "edges")
-    comp = components(edges)
-    member = grouped.select("node", "n", "counts").join(comp, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    tagged = shared.select("sig", "node").join(member.select("node", "root"), "node")
-    open_sigs = tagged.groupBy("sig").agg(F.min("root").alias("_a"), F.max("root").alias("_b")).where("_a <> _b").select("sig")
-    still = tagged.join(open_sigs, "sig").join(member.select("node", "n", "counts"), "node")
-
-    def search(key, frame):
+        root = _group_edges(ids, shingle_sets(frame.column("text").to_pylist()), percent)
+        return pa.table({"node": pa.array(ids, pa.int64()), "root": pa.array(root, pa.int64()), "block": frame.column("block"), "split": pa.array([m > BLOCK for m in frame.column("m").to_pylist()], pa.bool_())})
+
+    def meet(members: DataFrame, name: str) -> DataFrame:
+        """(node, root, block, split): for each member the least node that it is joined to in its unit."""
+        return cut(members.groupBy("block", "unit").applyInArrow(unit, "node long, root long, block long, split boolean"), name)
+
+    met = meet(texts, "units")
+    # every node is in one unit, so roots of roots are groups
+    comp = met.select("node", "root")
+    hubs = met.where("split and node = root").select("block", "node")
+    n_hubs = hubs.count()
+    while n_hubs:  # blocks in more than one unit: one member of each group meets the others
+        size = hubs.groupBy("block").agg(F.count("*").alias("m"))
+        again = hubs.join(size, "block").withColumn("unit", F.pmod(F.xxhash64("node"), F.ceil(F.col("m") / BLOCK)).cast("int"))
+        met = meet(again.join(texts.select("node", "text"), "node"), "hubs")
+        comp = cut(_compose(comp, met.select("node", "root")), "groups")
+        hubs = met.where("split and node = root").select("block", "node")
+        was, n_hubs = n_hubs, hubs.count()
+        if n_hubs >= was:
+            break
+
+    tagged = shared.join(comp, "node")
+    h, g = (F.sum(F.xxhash64(F.lit(seed), "node").cast("decimal(38,0)")) for seed in (1, 2))
+    mixed = tagged.groupBy("sig").agg(F.min("root").alias("_a"), F.max("root").alias("_b"), F.count("*").alias("m"), h.alias("h"), g.alias("g")).where("_a <> _b")
+    # of signatures with the same members one is enough
+    still = cut(tagged.join(mixed.groupBy("m", "h", "g").agg(F.min("sig").alias("sig")).select("sig"), "sig"), "open")
+
+    def points_of(batches):
+        for batch in batches:
+            for at in range(0, batch.num_rows, 1000):
+                p = batch.slice(at, 1000)
+                sets = shingle_sets(p.column("text").to_pylist())
+                yield pa.RecordBatch.from_arrays(
+                    [p.column("node"), pa.array([len(s) for s in sets], pa.int64()), pa.array([counts_of(s).tobytes() for s in sets], pa.binary())], names=["node", "n", "counts"])
+
+    points = texts.select("node", "text").join(still.select("node").distinct(), "node", "left_semi").mapInArrow(points_of, "node long, n long, counts binary")
+
+    def search(_, frame):
+        """For each two groups that meet in a block: the pairs that may link, the most alike first."""
         ids, root, sizes = (np.asarray(frame.column(c)) for c in ("node", "root", "n"))
-        points = np.frombuffer(b"".join(frame.column("counts").to_pylist()), np.int32).reshape(len(ids), GROUPS)
-        tree = CountTree(points, sizes, percent)
-        a, b = [], []
+        tree = CountTree(np.frombuffer(b"".join(frame.column("counts").to_pylist()), _COUNT).reshape(len(ids), GROUPS), sizes, percent)
+        left, right, like = [], [], []
         for i in range(len(ids)):
-            near = tree.search(points[i], int(sizes[i]))
+            near = tree.search(tree.points[i], int(sizes[i]))
             near = near[(near < i) & (root[near] != root[i])]
-            a.append(np.full(len(near), ids[i]))
-            b.append(ids[near])
-        a, b = np.concatenate(a), np.concatenate(b)
-        return pa.table({"a": pa.array(np.minimum(a, b), pa.int64()), "b": pa.array(np.maximum(a, b), pa.int64())})
-
-    maybe = cut(still.groupBy("sig").applyInArrow(search, "a long, b long").distinct(), "maybe")
-    left = sets_of(maybe, "a").withColumnsRenamed({"d1": "a1", "d2": "a2", "text": "ta"})
-    both = sets_of(left, "b").withColumnsRenamed({"d1": "b1", "d2": "b2", "text": "tb"})
+            if len(near):
+                bound = np.minimum(tree.points[near], tree.points[i]).sum(1)
+                left.append(np.full(len(near), i))
+                right.append(near)
+                like.append(bound / (sizes[near] + sizes[i] - bound))
+        out = {k: [] for k in ("ra", "rb", "a", "b", "like", "more_a", "more_b")}
+        if left:
+            i, j, like = np.concatenate(left), np.concatenate(right), np.concatenate(like)
+            ra, rb = np.minimum(root[i], root[j]), np.maximum(root[i], root[j])
+            order = np.lexsort((-like, rb, ra))
+            i, j, like, ra, rb = (x[order] for x in (i, j, like, ra, rb))
+            edge = np.r_[0, np.flatnonzero((np.diff(ra) != 0) | (np.diff(rb) != 0)) + 1, len(i)]
+            for lo, hi in zip(edge[:-1].tolist(), edge[1:].tolist()):
+                for at in range(lo, hi, CHUNK):
+                    upto = min(hi, at + CHUNK)
+                    for k, v in zip(out, (ra[at], rb[at], ids[i[at]], ids[j[at]], like[at], ids[i[at + 1 : upto]], ids[j[at + 1 : upto]])):
+                        out[k].append(v)
+        kinds = {"like": pa.float64(), "more_a": pa.list_(pa.int64()), "more_b": pa.list_(pa.int64())}
+        return pa.table({k: pa.array(v, kinds.get(k, pa.int64())) for k, v in out.items()})
+
+    shape = "ra long, rb long, a long, b long, like double, more_a array<long>, more_b array<long>"
+    maybe = cut(still.join(points.dropDuplicates(["node"]), "node").groupBy("sig").applyInArrow(search, shape), "maybe")
 
     def verify(batches):
         for batch in batches:
             for at in range(0, batch.num_rows, 500):
                 p = batch.slice(at, 500)
                 sa, sb = (shingle_sets(p.column(c).to_pylist()) for c in ("ta", "tb"))
-                own = list(zip(*(p.column(c).to_pylist() for c in ("a1", "a2", "b1", "b2"))))
-                ok = [_links(x, y, percent) and _digest(x) == o[:2] and _digest(y) == o[2:] for x, y, o in zip(sa, sb, own)]
-                yield pa.RecordBatch.from_arrays([p.column("a"), p.column("b")], names=["a", "b"]).filter(pa.array(ok, pa.bool_()))
-
-    more = cut(both.mapInArrow(verify, "a long, b long"), "verified")
-    if more.take(1):
-        comp = components(comp.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(more))
-    named = some.groupBy("d1", "d2").agg(F.min("doc_id").alias("node")).join(comp, "node", "left").select(
-        F.col("d1").alias("_d1"), F.col("d2").alias("_d2"), F.coalesce("root", "node").alias("_c"))
-    out = all_rows.select("doc_id", "n", "d1", "d2").join(named, (F.col("d1") == F.col("_d1")) & (F.col("d2") == F.col("_d2")) & (F.col("n") > 0), "left")
+                ok = [_links(x, y, percent) for x, y in zip(sa, sb)]
+                yield p.select(["ra", "rb"]).filter(pa.array(ok, pa.bool_()))
+
+    def verified(pairs: DataFrame, name: str) -> DataFrame:
+        """(ra, rb) of the pairs (ra, rb, a, b) that do link."""
+        t = texts.select("node", "text")
+        both = pairs.join(t.withColumnsRenamed({"node": "a", "text": "ta"}), "a").join(t.withColumnsRenamed({"node": "b", "text": "tb"}), "b")
+        return cut(both.select("ra", "rb", "ta", "tb").mapInArrow(verify, "ra long, rb long"), name)
+
+    def joined(comp: DataFrame, linked: DataFrame) -> DataFrame:
+        return cut(_compose(comp, components(linked.select(F.col("ra").alias("a"), F.col("rb").alias("b")))), "groups")
+
+    # the most alike pair of two groups joins nearly all groups that any pair joins
+    best = maybe.groupBy("ra", "rb").agg(F.max(F.struct("like", "a", "b")).alias("x")).select("ra", "rb", "x.a", "x.b")
+    linked = verified(best, "best")
+    comp = joined(comp, linked)
+    # and all pairs of groups that are still apart: none is left out
+    now = comp.select(F.col("node").alias("ra"), F.col("root").alias("_na")), comp.select(F.col("node").alias("rb"), F.col("root").alias("_nb"))
+    apart = maybe.join(now[0], "ra").join(now[1], "rb").where("_na <> _nb")
+    pairs = F.concat(F.array(F.struct("a", "b")), F.arrays_zip(F.col("more_a").alias("a"), F.col("more_b").alias("b")))
+    rest = apart.select("ra", "rb", F.explode(pairs).alias("p")).select("ra", "rb", "p.a", "p.b").distinct().join(best, ["ra", "rb", "a", "b"], "left_anti")
+    linked = verified(rest, "rest")
+    if linked.take(1):
+        comp = joined(comp, linked)
+    groups = named.join(comp, "node", "left").select(F.col("d1").alias("_d1"), F.col("d2").alias("_d2"), F.coalesce("root", "node").alias("_c"))
+    out = all_rows.select("doc_id", "n", "d1", "d2").join(groups, (F.col("d1") == F.col("_d1")) & (F.col("d2") == F.col("_d2")) & (F.col("n") > 0), "left")
     return out.select(
         "doc_id", F.col("n").alias("n_shingles"),
         F.when(F.col("doc_id").isNotNull(), F.when(F.col("n") > 0, F.col("_c")).otherwise(F.col("doc_id"))).alias("component_id"),
