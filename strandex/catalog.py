@@ -640,3 +640,35 @@ def topic_most_improved(x):
 def topic_wilcoxon(x):
     a, b = measures.precision_at(x.topic_run, x.topic_qrels), measures.precision_at(ps.postprocess(x.topic_run, x.all_scores, ps.MODERATE), x.topic_qrels)
     return measures.wilcoxon(a, b, "p10")
+
+
+# --- learned scorers ---------------------------------------------------------------------------------------------------------
+
+
+@query()
+def toxic_model(x):
+    return ps.predict_toxic(ps.fit_toxic(x.docs, x.table("labels")), ps.toxic_features(x.docs, x.table("labels")))
+
+
+@query()
+def learned_rerank(x):
+    model = ps.fit_reranker(x.topic_run, x.all_scores, x.topic_qrels)
+    return ps.rerank(model, x.topic_run, x.all_scores, 10)
+
+
+@query(
+    "SELECT q.doc_id AS qid, d.doc_id AS doc_id, 1 AS rel FROM (SELECT doc_id, md5(text) AS h, lang FROM documents) q JOIN (SELECT doc_id, md5(text) AS h FROM documents) d ON q.h = d.h AND q.doc_id <> d.doc_id"
+)
+def qrels_copies(x):
+    """Judgements from exact copies: a probe's copies are what it should find."""
+    h = x.docs.select("doc_id", F.md5(F.col("text").cast("binary")).alias("h"))
+    a, b = h.withColumnRenamed("doc_id", "qid"), h
+    return a.join(b, "h").where("qid <> doc_id").select("qid", "doc_id", F.lit(1).alias("rel"))
+
+
+@query("SELECT CAST(count(*) AS BIGINT) AS postings_read, count(DISTINCT docno) AS docs_scored FROM hard JOIN post USING (term)")
+def work_counters(x):
+    """What a query batch reads: counted by an observation while the hits are ranked."""
+    got, seen = measures.counted(search.fetch(x.index.postings.select("term", "docno"), x.hard), "fetch")
+    docs = got.agg(F.countDistinct("docno").alias("n")).first()["n"]
+    return x.spark.createDataFrame([(seen.get["rows"], docs)], "postings_read long, docs_scored long")

@@ -203,3 +203,11 @@ def timed(action: Callable[[], DataFrame], trials: int = 3) -> tuple[float, floa
         action().write.format("noop").mode("overwrite").save()
         took.append(time.perf_counter() - t)
     return sum(took) / len(took), min(took), max(took)
+
+
+def counted(df: DataFrame, name: str):
+    """df with an observation of how many rows pass here when it runs: (frame, observation)."""
+    from pyspark.sql import Observation
+
+    seen = Observation(name)
+    return df.observe(seen, F.count(F.lit(1)).alias("rows")), seen

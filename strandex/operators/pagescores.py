@@ -82,6 +82,50 @@ def predict_quality(model, features: DataFrame) -> DataFrame:
     return model.transform(features).select("doc_id", F.round(p, ROUND).alias("f_quality"))
 
 
+def fit_toxic(docs: DataFrame, labels: DataFrame):
+    """Logistic regression of the toxic label on lexicon hits and page features; the same ids are kept out."""
+    from pyspark.ml import Pipeline
+    from pyspark.ml.classification import LogisticRegression
+    from pyspark.ml.feature import VectorAssembler
+
+    rows = toxic_features(docs, labels).join(labels.select("doc_id", F.col("toxic").cast("double").alias("label")), "doc_id")
+    rows = rows.where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 != 0)
+    return Pipeline(stages=[VectorAssembler(inputCols=["f_adult", "f_spam"], outputCol="x"), LogisticRegression(featuresCol="x", regParam=0.01)]).fit(rows)
+
+
+def toxic_features(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    known = labels.where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 != 0)
+    return adult_score(docs, adult_lexicon(docs, known)).join(spam_score(page_features(docs)), "doc_id")
+
+
+def predict_toxic(model, features: DataFrame) -> DataFrame:
+    from pyspark.ml.functions import vector_to_array
+
+    return model.transform(features).select("doc_id", F.round(vector_to_array("probability")[1], ROUND).alias("f_adult"))
+
+
+def fit_reranker(run: DataFrame, scores: DataFrame, qrels: DataFrame):
+    """Logistic re-ranker on a hit's score and its page scores, learnt from judged hits of even query ids."""
+    from pyspark.ml import Pipeline
+    from pyspark.ml.classification import LogisticRegression
+    from pyspark.ml.feature import VectorAssembler
+
+    rows = reranker_features(run, scores).join(qrels.select("qid", "doc_id", F.lit(1.0).alias("label")), ["qid", "doc_id"], "left").na.fill(0.0, ["label"])
+    stages = [VectorAssembler(inputCols=["score", "f_spam", "f_adult", "f_quality"], outputCol="x"), LogisticRegression(featuresCol="x", regParam=0.01)]
+    return Pipeline(stages=stages).fit(rows.where("qid % 2 = 0"))
+
+
+def reranker_features(run: DataFrame, scores: DataFrame) -> DataFrame:
+    return run.drop("rank").join(scores, "doc_id", "left").na.fill({"f_spam": 0.0, "f_adult": 0.0, "f_quality": 1.0})
+
+
+def rerank(model, run: DataFrame, scores: DataFrame, k: int = 1000) -> DataFrame:
+    from pyspark.ml.functions import vector_to_array
+
+    new = model.transform(reranker_features(run, scores)).select("qid", "docno", "doc_id", F.round(vector_to_array("probability")[1], ROUND).alias("score"))
+    return top_k(new, k)
+
+
 def coverage(run: DataFrame, scores: DataFrame) -> DataFrame:
     """Share of retrieved documents that have scores."""
     s = scores.select("doc_id", F.lit(1.0).alias("_s"))

@@ -246,6 +246,56 @@ frame("skew_salted_count", _salted, "SELECT event_type, count(*) AS n FROM event
 frame("dev_query_sample", lambda x: x.hard.select("qid").distinct().where("qid * 2654435761 % 100 < 50"), "SELECT DISTINCT qid FROM hard WHERE qid * 2654435761 % 100 < 50")
 frame("cosine_topk", lambda x: x.run_vec.where("rank <= 10").select("qid", "doc_id", "score"), "SELECT qid, doc_id, score FROM rv WHERE rank <= 10")
 
+# --- comparisons of runs -------------------------------------------------------------------------------------------------------
+frame("run_compare_full_outer", lambda x: x.run_global.where("rank <= 20").select("qid", "docno", F.col("rank").cast("long").alias("ra")).join(
+    x.run_fusion.where("rank <= 20").select("qid", "docno", F.col("rank").cast("long").alias("rb")), ["qid", "docno"], "full"),
+    "SELECT qid, docno, a.rank AS ra, b.rank AS rb FROM (SELECT * FROM rg WHERE rank <= 20) a FULL JOIN (SELECT * FROM rf WHERE rank <= 20) b USING (qid, docno)")
+frame("union_runs", lambda x: x.run_global.where("rank <= 5").select(F.lit("global").alias("run"), "qid", "docno").unionByName(x.run_fusion.where("rank <= 5").select(F.lit("fusion").alias("run"), "qid", "docno")),
+      "SELECT 'global' AS run, qid, docno FROM rg WHERE rank <= 5 UNION ALL SELECT 'fusion', qid, docno FROM rf WHERE rank <= 5")
+
+
+def _run_cube(x: Fixtures) -> DataFrame:
+    rows = None
+    for model, merge_by, run in (("bm25", "global", x.run_global), ("bm25", "fusion", x.run_fusion)):
+        r = run.where("rank <= 100").select(F.lit(model).alias("model"), F.lit(merge_by).alias("merged"), (F.col("docno") % 10).alias("part"))
+        rows = r if rows is None else rows.unionByName(r)
+    return rows.cube("model", "merged", "part").agg(F.count("*").alias("n"))
+
+
+frame("run_cube", _run_cube, "SELECT model, merged, part, count(*) AS n FROM (SELECT 'bm25' AS model, 'global' AS merged, docno % 10 AS part FROM rg WHERE rank <= 100 UNION ALL SELECT 'bm25', 'fusion', docno % 10 FROM rf WHERE rank <= 100) GROUP BY CUBE (model, merged, part)")
+frame("unpivot_features", lambda x: ps.page_features(x.docs).select("doc_id", "symbols", "capitals").unpivot("doc_id", ["symbols", "capitals"], "feature", "v"),
+      "SELECT doc_id, 'symbols' AS feature, symbols AS v FROM feat UNION ALL SELECT doc_id, 'capitals', capitals FROM feat")
+frame("count_min_term", lambda x: an.tokens(x.docs).select("term").agg((F.length(F.count_min_sketch("term", F.lit(0.001), F.lit(0.99), F.lit(7))) > 0).alias("sketched")), "SELECT true AS sketched")
+frame("correlated_scores", lambda x: x.all_scores.agg(F.round(F.corr("f_spam", "f_quality"), 4).alias("r")), "SELECT round(corr(f_spam, f_quality), 4) AS r FROM allsc")
+
+
+def _in_window(x: Fixtures) -> DataFrame:
+    """Interval join of shipments with the order windows of the same key: an equality, then a range."""
+    o = x.table("orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_orderdate")
+    j = x.table("lineitem").select("l_orderkey", "l_linenumber", "l_shipdate").join(o, "l_orderkey")
+    return j.where((F.col("l_shipdate") >= F.col("o_orderdate")) & (F.col("l_shipdate") < F.col("o_orderdate") + F.expr("INTERVAL 30 DAYS"))).select("l_orderkey", "l_linenumber")
+
+
+frame("shipdate_in_window", _in_window, "SELECT l_orderkey, l_linenumber FROM lineitem JOIN orders ON o_orderkey = l_orderkey WHERE l_shipdate >= o_orderdate AND l_shipdate < o_orderdate + INTERVAL 30 DAY")
+
+# --- scalar functions ------------------------------------------------------------------------------------------------------------
+frame("scalar_strings", lambda x: x.table("part").select(
+    "p_partkey", F.upper("p_name").alias("up"), F.split_part("p_name", F.lit(" "), F.lit(1)).alias("head"), F.substring("p_name", 2, 3).alias("mid"), F.translate("p_name", "aeiou", "12345").alias("tr"),
+    F.levenshtein("p_name", "p_brand").cast("long").alias("lev"), F.instr("p_name", "e").cast("long").alias("at"), F.startswith("p_name", F.lit("a")).alias("sw"), F.concat_ws("-", "p_name", "p_brand").alias("cat")),
+    "SELECT p_partkey, upper(p_name) AS up, split_part(p_name, ' ', 1) AS head, substring(p_name, 2, 3) AS mid, translate(p_name, 'aeiou', '12345') AS tr, levenshtein(p_name, p_brand) AS lev, instr(p_name, 'e') AS at, starts_with(p_name, 'a') AS sw, concat_ws('-', p_name, p_brand) AS cat FROM part")
+frame("scalar_arrays", lambda x: x.docs.select("docno", F.slice(an.tokenize(F.col("text")), 1, 6).alias("a")).select(
+    "docno", F.array_join(F.array_distinct("a"), " ").alias("d"), F.array_join(F.sort_array("a"), " ").alias("s"), F.array_join(F.transform("a", lambda v: F.substring(v, 1, 2)), " ").alias("t"),
+    F.array_join(F.filter("a", lambda v: F.length(v) > 3), " ").alias("f"), F.exists("a", lambda v: v == "the").alias("e"), F.aggregate("a", F.lit(0), lambda acc, v: acc + F.length(v)).cast("long").alias("n")),
+    "SELECT docno, array_to_string(list_filter(a, lambda v, i: list_position(a, v) = i), ' ') AS d, array_to_string(list_sort(a), ' ') AS s, array_to_string(list_transform(a, lambda v: substring(v, 1, 2)), ' ') AS t, array_to_string(list_filter(a, lambda v: length(v) > 3), ' ') AS f, list_contains(a, 'the') AS e, CAST(coalesce(list_sum(list_transform(a, lambda v: length(v))), 0) AS BIGINT) AS n FROM (SELECT docno, list(term ORDER BY pos) AS a FROM tok WHERE pos < 6 GROUP BY docno)")
+frame("scalar_dates", lambda x: x.table("orders").select(
+    "o_orderkey", F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM-dd").alias("month"), F.year("o_orderdate").cast("long").alias("y"), F.quarter("o_orderdate").cast("long").alias("q"), F.datediff("o_orderdate", F.lit("1992-01-01")).cast("long").alias("days")),
+    "SELECT o_orderkey, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS month, year(o_orderdate) AS y, quarter(o_orderdate) AS q, date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) AS days FROM orders")
+frame("scalar_math", lambda x: x.table("lineitem").select(
+    "l_orderkey", "l_linenumber", F.round(F.log("l_extendedprice"), 6).alias("ln"), F.round(F.log2("l_quantity"), 6).alias("l2"), F.floor("l_extendedprice").cast("long").alias("fl"), F.pmod(F.col("l_partkey"), F.lit(7)).alias("pm"),
+    F.round(F.try_divide("l_extendedprice", F.nullif("l_discount", F.lit(0.0))), 2).alias("dv")),
+    "SELECT l_orderkey, l_linenumber, round(ln(l_extendedprice), 6) AS ln, round(log2(l_quantity), 6) AS l2, CAST(floor(l_extendedprice) AS BIGINT) AS fl, l_partkey % 7 AS pm, round(l_extendedprice / nullif(l_discount, 0), 2) AS dv FROM lineitem")
+frame("scalar_json", lambda x: x.table("events").select("event_id", F.from_json("props", "k int")["k"].alias("k"), F.variant_get(F.try_parse_json("props"), "$.k", "int").alias("v")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, CAST(json_extract_string(props, '$.k') AS INTEGER) AS v FROM events")
+
 # --- SQL forms ----------------------------------------------------------------------------------------------------------------
 
 
