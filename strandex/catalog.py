@@ -140,6 +140,11 @@ def front_code_cost(x):
     return both.agg(F.count("*").alias("terms"), F.sum(F.octet_length("term")).alias("plain_bytes"), F.sum(s).cast("long").alias("shared_chars"))
 
 
+@query("SELECT term FROM ts")
+def front_coded_vocabulary(x):
+    return ix.front_decoded(ix.front_coded(x.index.terms))
+
+
 @query("SELECT term, docno, gap FROM gap")
 def dgaps(x):
     return ix.dgaps(x.index.postings.select("term", "docno")).select("term", "docno", "gap")

@@ -6,6 +6,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.porter import stem
 from ..session import cut, table
 
 WORDS = r"([\p{L}\p{N}]+)"
@@ -41,42 +42,12 @@ def stem_plural(term: Column) -> Column:
     return F.regexp_replace(F.regexp_replace(term, r"ies$", "y"), r"([^s])s$", "$1")
 
 
-_VOWEL = "aeiou"
-
-
-def porter_step1(word: str) -> str:
-    """Plurals and -ed/-ing of the classic suffix stripper; for the vocabulary, not for tokens."""
-
-    def has_vowel(s: str) -> bool:
-        return any(c in _VOWEL or (c == "y" and i > 0) for i, c in enumerate(s))
-
-    if len(word) <= 2:
-        return word
-    if word.endswith("sses"):
-        word = word[:-2]
-    elif word.endswith("ies"):
-        word = word[:-2]
-    elif word.endswith("s") and not word.endswith("ss"):
-        word = word[:-1]
-    for end in ("ed", "ing"):
-        if word.endswith(end) and has_vowel(word[: -len(end)]):
-            word = word[: -len(end)]
-            if word.endswith(("at", "bl", "iz")):
-                return word + "e"
-            if len(word) > 1 and word[-1] == word[-2] and word[-1] not in "lsz":
-                return word[:-1]
-            break
-    if word.endswith("y") and has_vowel(word[:-1]):
-        word = word[:-1] + "i"
-    return word
-
-
 def stem_vocabulary(tokens: DataFrame) -> DataFrame:
     """tokens with stemmed terms: the distinct terms are stemmed once, then joined back."""
 
     def run(batches):
         for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([porter_step1(t) for t in b.column(0).to_pylist()])], names=["term", "_stem"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([stem(t) for t in b.column(0).to_pylist()])], names=["term", "_stem"])
 
     stems = tokens.select("term").distinct().mapInArrow(run, "term string, _stem string")
     return tokens.join(stems, "term").withColumn("term", F.col("_stem")).drop("_stem")

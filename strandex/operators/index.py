@@ -383,3 +383,44 @@ def dgaps(postings: DataFrame) -> DataFrame:
 
     w = Window.partitionBy("term").orderBy("docno")
     return postings.withColumn("gap", F.col("docno") - F.lag("docno", 1, 0).over(w))
+
+
+# --- vocabulary ---------------------------------------------------------------------------------------------
+
+
+def front_coded(terms: DataFrame, block: int = 16) -> DataFrame:
+    """(head, last, payload): sorted terms in blocks, each term but the first as what it shares with the one before and the rest."""
+
+    def run(batches):
+        held: list[str] = []
+
+        def give(words):
+            rows = [(head, codecs.front_decode(head, body)[-1], body) for head, body in codecs.front_code(words, block)]
+            return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.string(), pa.string(), pa.binary()))], names=["head", "last", "payload"])
+
+        for b in batches:
+            held += b.column(0).to_pylist()
+            full = len(held) // block * block
+            if full:
+                yield give(held[:full])
+                held = held[full:]
+        if held:
+            yield give(held)
+
+    return terms.select("term").repartitionByRange("term").sortWithinPartitions("term").mapInArrow(run, "head string, last string, payload binary")
+
+
+def front_decoded(blocks: DataFrame) -> DataFrame:
+    def run(batches):
+        for b in batches:
+            words = [w for h, p in zip(b.column("head").to_pylist(), b.column("payload").to_pylist()) for w in codecs.front_decode(h, p)]
+            yield pa.RecordBatch.from_arrays([pa.array(words, pa.string())], names=["term"])
+
+    return blocks.select("head", "payload").mapInArrow(run, "term string")
+
+
+def lookup(blocks: DataFrame, terms: DataFrame) -> DataFrame:
+    """Those of a few terms that the vocabulary has: only blocks whose range can hold one are decoded."""
+    t = F.broadcast(terms.select(F.col("term").alias("_t")).distinct())
+    near = blocks.join(t, (F.col("_t") >= F.col("head")) & (F.col("_t") <= F.col("last")), "left_semi")
+    return front_decoded(near).join(t.withColumnRenamed("_t", "term"), "term", "left_semi")

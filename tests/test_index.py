@@ -1,6 +1,7 @@
 import numpy as np
 import pyarrow as pa
 
+from strandex.functions.porter import stem
 from strandex.operators import analysis as an
 from strandex.operators import index as ix
 
@@ -59,6 +60,22 @@ def test_numbering_is_dense_over_any_keys(spark):
     assert [r.docno for r in an.number_documents(d, "k").orderBy("k").collect()] == [1, 2, 3, 4, 5]
 
 
-def test_porter_and_plurals():
-    assert [an.porter_step1(w) for w in ("caresses", "ponies", "cats", "agreed", "plastered", "hopping", "sized", "happy", "sky")] == [
-        "caress", "poni", "cat", "agre", "plaster", "hop", "size", "happi", "sky"]
+def test_stemmer_on_published_examples():
+    pairs = (
+        "caresses caress ponies poni cats cat feed feed agreed agre plastered plaster bled bled motoring motor sing sing conflated conflat troubled troubl sized size hopping hop "
+        "tanned tan falling fall hissing hiss fizzed fizz failing fail filing file happy happi sky sky relational relat conditional condit rational ration valenci valenc digitizer digit "
+        "conformabli conform radicalli radic differentli differ vileli vile analogousli analog vietnamization vietnam predication predic operator oper feudalism feudal decisiveness decis "
+        "hopefulness hope callousness callous formaliti formal sensitiviti sensit sensibiliti sensibl triplicate triplic formative form formalize formal electriciti electr electrical electr "
+        "hopeful hope goodness good revival reviv allowance allow inference infer airliner airlin gyroscopic gyroscop adjustable adjust defensible defens irritant irrit replacement replac "
+        "adjustment adjust dependent depend adoption adopt communism commun activate activ angulariti angular homologous homolog effective effect bowdlerize bowdler probate probat rate rate "
+        "cease ceas controll control roll roll"
+    ).split()
+    assert [stem(w) for w in pairs[::2]] == pairs[1::2]
+
+
+def test_front_coded_vocabulary_reads_back(spark):
+    words = sorted({w for t in ("a ab abc abcd b ba bab z ä äb", "über übers") for w in t.split()}, key=str.encode)
+    terms = spark.createDataFrame([(w,) for w in words], "term string").repartition(3)
+    blocks = ix.front_coded(terms, 4)
+    assert sorted(r.term for r in ix.front_decoded(blocks).collect()) == sorted(words)
+    assert {r.term for r in ix.lookup(blocks, spark.createDataFrame([("abc",), ("nope",), ("äb",)], "term string")).collect()} == {"abc", "äb"}
