@@ -15,6 +15,10 @@ from ..session import cut
 from .common import components
 
 
+#: Lengths of vectors in one search: a property of models, not of data.
+MAX_DIMS = 1000
+
+
 def finite(vec) -> F.Column:
     """True where a vector is there, has components, and none is null or not finite."""
     return F.coalesce(
@@ -73,7 +77,10 @@ def top_k(
     q = queries.select(F.col("vec_id").cast("long").alias("vec_id"), "vec", F.size("vec").alias("dim")).where("vec_id is not null and vec is not null")
     d = data.select(F.col("vec_id").cast("long").alias("vec_id"), "vec", F.size("vec").alias("dim")).where("vec_id is not null and vec is not null")
     out = None
-    for dim in sorted(r["dim"] for r in q.select("dim").distinct().limit(1000).collect()):
+    dims = sorted(r["dim"] for r in q.select("dim").distinct().limit(MAX_DIMS + 1).collect())
+    if len(dims) > MAX_DIMS:
+        raise ValueError("more lengths of vectors than one search may hold")
+    for dim in dims:
         part = _top_k_dim(q.where(F.col("dim") == dim).drop("dim"), d.where(F.col("dim") == dim).drop("dim"), k, pivots, block, fit_rows, sample_seed)
         out = part if out is None else out.unionByName(part)
     if out is None:
