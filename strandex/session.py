@@ -36,8 +36,25 @@ def shared_dir(spark: SparkSession) -> str:
     return (spark.conf.get("spark.checkpoint.dir", None) or LOCAL_SCRATCH).rstrip("/")
 
 
+_PATHS: dict[str, list[str]] = {}
+
+
 def scratch_path(spark: SparkSession, name: str) -> str:
-    return os.path.join(shared_dir(spark), f"strandex-{name}-{uuid.uuid4().hex}")
+    path = os.path.join(shared_dir(spark), f"strandex-{name}-{uuid.uuid4().hex}")
+    _PATHS.setdefault(spark.sparkContext.applicationId, []).append(path)
+    return path
+
+
+def scratch_paths(spark: SparkSession) -> list[str]:
+    return list(_PATHS.get(spark.sparkContext.applicationId, ()))
+
+
+def clear_scratch(spark: SparkSession) -> None:
+    """Delete what this application has written to the shared folder; call it once results are stored."""
+    conf = spark._jsc.hadoopConfiguration()
+    for p in _PATHS.pop(spark.sparkContext.applicationId, ()):
+        path = spark._jvm.org.apache.hadoop.fs.Path(p)
+        path.getFileSystem(conf).delete(path, True)
 
 
 def cut(df: DataFrame, name: str = "cut") -> DataFrame:

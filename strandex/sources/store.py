@@ -11,7 +11,7 @@ from pyspark.sql import types as T
 
 from ..operators import analysis as an
 from ..operators import index as ix
-from ..session import scratch_path
+from ..session import scratch_path, scratch_paths
 
 POSTINGS = T.StructType([
     T.StructField("term", T.StringType()), T.StructField("docno", T.LongType()), T.StructField("tf", T.LongType()),
@@ -66,7 +66,7 @@ _BUILT: dict[tuple[str, str], str] = {}
 def index_of(spark: SparkSession, sf_dir: str) -> Index:
     """The index of a table set's documents, built on first use in an application and then read from its files."""
     key = (spark.sparkContext.applicationId, sf_dir)
-    if key not in _BUILT:
+    if _BUILT.get(key) not in scratch_paths(spark):
         path = scratch_path(spark, "index")
         build_store(an.collection(spark, sf_dir), path)
         _BUILT[key] = path

@@ -75,3 +75,16 @@ def test_export_and_directory_agree(spark, tiny):
     terms = spark.createDataFrame([("the",)], "term string")
     assert store.read_by_directory(spark, d, terms).where("term = 'the'").count() == x.index.postings.where("term = 'the'").count()
     assert store.read_by_directory(spark, d, terms.where("false")).count() == 0
+
+
+def test_scratch_is_cleared_and_an_index_built_again(spark, tiny):
+    import os
+
+    from strandex.session import clear_scratch, scratch_paths
+
+    old = Fixtures(spark, tiny).index.path
+    assert old in scratch_paths(spark) and os.path.exists(old)
+    clear_scratch(spark)
+    assert not os.path.exists(old)
+    again = Fixtures(spark, tiny).index
+    assert again.path != old and again.postings.count() > 0
