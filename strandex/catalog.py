@@ -229,33 +229,33 @@ def _top(df: DataFrame, k: int = 100) -> DataFrame:
 @query(BM)
 def bm25_files(x):
     i = x.index
-    pushed = i.postings.where(F.col("term").isin(search.few_terms(x.hard) or [""])).select("term", "docno", "tf")
+    pushed = i.postings.where(F.col("term").isin(search.few_terms(x.hard) or [""])).select("term", "docno", "tf", "dl")
     return _top(search.bm25(x.hard, pushed, i.lengths, i.stats, i.terms))
 
 
 @query(BM)
 def bm25_cached(x):
-    near = x.index.postings.select("term", "docno", "tf").persist()
+    near = x.index.postings.select("term", "docno", "tf", "dl").persist()
     return _top(x.bm25(x.hard, postings=near))
 
 
 @query(BM)
 def bm25_export(x):
     copy = store.export_index(x.index, scratch_path(x.spark, "export"))
-    return _top(search.bm25(x.hard, copy.postings.select("term", "docno", "tf"), copy.lengths, copy.stats, copy.terms))
+    return _top(search.bm25(x.hard, copy.postings.select("term", "docno", "tf", "dl"), copy.lengths, copy.stats, copy.terms))
 
 
 @query(BM)
 def bm25_directory(x):
     lists = store.read_by_directory(x.spark, store.build_directory(x.spark, x.index.path), x.hard)
-    return _top(x.bm25(x.hard, postings=lists.select("term", "docno", "tf")))
+    return _top(x.bm25(x.hard, postings=lists.select("term", "docno", "tf", "dl")))
 
 
 query(BM, "bm25_taat")(lambda x: _top(search.term_at_a_time(x.hard, x.index.postings.select("term", "docno", "tf"), x.index.lengths, x.stats, x.index.terms)))
 query(BM, "bm25_daat")(lambda x: _top(search.document_at_a_time(x.hard, x.index.postings.select("term", "docno", "tf"), x.index.lengths, x.stats, x.index.terms, 100)))
 query(BM, "bm25_scan")(lambda x: _top(search.scan(x.hard, x.docs)))
 for _form in ("sparse", "dense"):
-    query(QL, f"ql_{_form}")(lambda x, f=_form: _top(search.query_likelihood(x.hard, x.index.postings.select("term", "docno", "tf"), x.index.lengths, x.stats, x.index.terms, form=f)))
+    query(QL, f"ql_{_form}")(lambda x, f=_form: _top(search.query_likelihood(x.hard, x.index.postings.select("term", "docno", "tf", "dl"), x.index.lengths, x.stats, x.index.terms, form=f)))
 
 
 @query("SELECT qid, docno, score FROM (SELECT qid, docno, round(sum(ln((n - df + 0.5::DOUBLE) / (df + 0.5::DOUBLE)) * tf * 1.5::DOUBLE / (tf + 0.5::DOUBLE * (0.7::DOUBLE + 0.3::DOUBLE * dl / avgdl))), 6) AS score FROM hard JOIN post USING (term) JOIN ts USING (term) JOIN len USING (docno), st GROUP BY qid, docno)")

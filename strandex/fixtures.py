@@ -72,13 +72,13 @@ class Fixtures:
 
     def bm25(self, queries: DataFrame, by: list[str] = [], postings: DataFrame | None = None, terms=None, stats=None) -> DataFrame:  # noqa: B006
         i = self.index
-        return search.bm25(queries, i.postings.select("term", "docno", "tf") if postings is None else postings, i.lengths, stats or i.stats, terms or i.terms, by=by)
+        return search.bm25(queries, i.postings.select("term", "docno", "tf", "dl") if postings is None else postings, i.lengths, stats or i.stats, terms or i.terms, by=by)
 
     # --- segments ---
 
     @cached_property
     def seg_postings(self) -> DataFrame:
-        return self.index.postings.select("term", "docno", "tf", merge.segment().alias("seg"))
+        return self.index.postings.select("term", "docno", "tf", "dl", merge.segment().alias("seg"))
 
     @cached_property
     def seg_terms(self) -> DataFrame:
@@ -133,7 +133,7 @@ class Fixtures:
         if collection == "a":
             return self.as_run(search.top_k(self.bm25(self.hard), 2000))
         i = self.index
-        post = i.postings.select("term", "docno", "tf").join(self.collection_b, "docno", "left_semi")
+        post = i.postings.select("term", "docno", "tf", "dl").join(self.collection_b, "docno", "left_semi")
         lengths = i.lengths.join(self.collection_b, "docno", "left_semi")
         stats = lengths.agg(F.count("*").alias("n"), F.sum("dl").alias("c")).withColumn("avgdl", F.col("c") / F.col("n"))
         return self.as_run(search.top_k(search.bm25(self.hard, post, lengths, stats, an.term_statistics(post)), 2000))

@@ -80,21 +80,22 @@ def term_positions(toks: DataFrame) -> DataFrame:
     return toks.groupBy("term", "docno").agg(F.count("*").alias("tf"), F.sort_array(F.collect_list("pos")).alias("positions"))
 
 
-ANALYSED = "kind string, term string, docno long, tf long, positions array<int>"
+ANALYSED = "kind string, term string, docno long, tf long, positions array<int>, dl long"
 
 
 def analyze_arrow(docs: DataFrame, positional: bool = False, markers: bool = True, flush: int = 500_000) -> DataFrame:
     """One scan for three kinds of rows: postings 'p', partial dfs 'm' (docno 0) and lengths 'l'.
 
-    Terms are counted within a document, so nothing is shuffled by (term, docno).
+    A posting also carries its document's length, so that ranking needs no join with
+    the table of lengths. Terms are counted within a document, so nothing is shuffled by (term, docno).
     Partial dfs are held for a task and given out at its end, or sooner when there
     are `flush` of them: they add up all the same.
     """
-    schema = pa.schema([("kind", pa.string()), ("term", pa.string()), ("docno", pa.int64()), ("tf", pa.int64()), ("positions", pa.list_(pa.int32()))])
+    schema = pa.schema([("kind", pa.string()), ("term", pa.string()), ("docno", pa.int64()), ("tf", pa.int64()), ("positions", pa.list_(pa.int32())), ("dl", pa.int64())])
 
     def marks(df):
         rows = pa.RecordBatch.from_arrays(
-            [pa.array(["m"] * len(df)), pa.array(list(df)), pa.array([0] * len(df), pa.int64()), pa.array(list(df.values()), pa.int64()), pa.nulls(len(df), pa.list_(pa.int32()))],
+            [pa.array(["m"] * len(df)), pa.array(list(df)), pa.array([0] * len(df), pa.int64()), pa.array(list(df.values()), pa.int64()), pa.nulls(len(df), pa.list_(pa.int32())), pa.nulls(len(df), pa.int64())],
             schema=schema,
         )
         df.clear()
@@ -103,7 +104,7 @@ def analyze_arrow(docs: DataFrame, positional: bool = False, markers: bool = Tru
     def run(batches):
         df: dict[str, int] = {}
         for b in batches:
-            kind, term, docno, tf, where = [], [], [], [], []
+            kind, term, docno, tf, where, dl = [], [], [], [], [], []
             for n, words in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
                 at: dict[str, list[int]] = {}
                 for i, w in enumerate(words or ()):
@@ -114,6 +115,7 @@ def analyze_arrow(docs: DataFrame, positional: bool = False, markers: bool = Tru
                     docno.append(n)
                     tf.append(len(p))
                     where.append(p if positional else None)
+                    dl.append(len(words))
                     if markers:
                         df[w] = df.get(w, 0) + 1
                 kind.append("l")
@@ -121,7 +123,8 @@ def analyze_arrow(docs: DataFrame, positional: bool = False, markers: bool = Tru
                 docno.append(n)
                 tf.append(len(words or ()))
                 where.append(None)
-            yield pa.RecordBatch.from_arrays([pa.array(kind), pa.array(term, pa.string()), pa.array(docno, pa.int64()), pa.array(tf, pa.int64()), pa.array(where, pa.list_(pa.int32()))], schema=schema)
+                dl.append(len(words or ()))
+            yield pa.RecordBatch.from_arrays([pa.array(kind), pa.array(term, pa.string()), pa.array(docno, pa.int64()), pa.array(tf, pa.int64()), pa.array(where, pa.list_(pa.int32())), pa.array(dl, pa.int64())], schema=schema)
             if len(df) >= flush:
                 yield marks(df)
         if df:

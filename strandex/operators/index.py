@@ -177,8 +177,8 @@ def build_sorted(docs: DataFrame, df_source: str = "marker", code: str = "golomb
 
 
 def build_positional(docs: DataFrame, n: int | None = None) -> DataFrame:
-    """(term, docno, tf, positions) rows by term and docno: the payload is the position array."""
-    return by_term_docno(an.analyze_arrow(docs, positional=True, markers=False).where("kind = 'p'").select("term", "docno", "tf", "positions"), n=n)
+    """(term, docno, tf, positions, dl) rows by term and docno: the payload is the position array, dl the document's length."""
+    return by_term_docno(an.analyze_arrow(docs, positional=True, markers=False).where("kind = 'p'").select("term", "docno", "tf", "positions", "dl"), n=n)
 
 
 # --- the baseline and the alternatives ------------------------------------------------------------

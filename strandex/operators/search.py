@@ -46,6 +46,11 @@ def fetch(index: DataFrame, query_terms: DataFrame, push: bool = False) -> DataF
     return index.join(F.broadcast(query_terms), "term")
 
 
+def with_lengths(postings: DataFrame, lengths: DataFrame) -> DataFrame:
+    """postings with dl: their own where the index holds it, else by a join on docno."""
+    return postings if "dl" in postings.columns else postings.join(lengths.select("docno", "dl"), "docno")
+
+
 def bm25(query_terms: DataFrame, index: DataFrame, lengths: DataFrame, stats: DataFrame, terms: DataFrame, k1: float = 0.5, b: float = 0.3, kind: str = "plus1", by: list[str] = []) -> DataFrame:  # noqa: B006
     """(by..., qid, docno, score). stats and terms hold global figures, or a segment's own if they have `by` columns.
 
@@ -55,7 +60,7 @@ def bm25(query_terms: DataFrame, index: DataFrame, lengths: DataFrame, stats: Da
     local = [c for c in by if c in terms.columns]
     q = query_terms.join(terms.select(*local, "term", "df"), "term")
     q = q.join(F.broadcast(stats.select(*[c for c in by if c in stats.columns], "n", "avgdl")), [c for c in by if c in stats.columns and c in local] or None) if local else q.crossJoin(F.broadcast(stats.select("n", "avgdl")))
-    got = index.join(F.broadcast(q), [*local, "term"]).join(lengths.select("docno", "dl"), "docno")
+    got = with_lengths(index.join(F.broadcast(q), [*local, "term"]), lengths)
     part = bm25_part(F.col("tf"), F.col("dl"), F.col("n"), F.col("avgdl"), F.col("df"), F.col("qtf"), k1, b, kind)
     return got.groupBy(*by, "qid", "docno").agg(F.round(F.sum(part), ROUND).alias("score"))
 
@@ -75,12 +80,12 @@ def query_likelihood(query_terms: DataFrame, index: DataFrame, lengths: DataFram
     got = index.join(F.broadcast(q), [*local, "term"])
     if form == "sparse":
         part = F.col("qtf") * F.log(d(1) + F.col("tf") * F.col("c") / (d(mu) * F.col("cf")))
-        some = got.groupBy(*by, "qid", "docno").agg(F.sum(part).alias("_p"))
+        some = with_lengths(got, lengths).groupBy(*by, "qid", "docno").agg(F.sum(part).alias("_p"), F.max("dl").alias("dl"))
         whole = q.groupBy(*local, "qid").agg(F.sum("qtf").alias("_m"), F.sum(F.col("qtf") * F.log(F.col("cf") / F.col("c"))).alias("_k"))
-        out = some.join(F.broadcast(whole), [*local, "qid"]).join(lengths.select("docno", "dl"), "docno")
+        out = some.join(F.broadcast(whole), [*local, "qid"])
         return out.select(*by, "qid", "docno", F.round(F.col("_p") + F.col("_m") * F.log(d(mu) / (F.col("dl") + d(mu))) + F.col("_k"), ROUND).alias("score"))
     pairs = got.select(*by, "qid", "docno").distinct().join(F.broadcast(q), [*local, "qid"])
-    grid = pairs.join(index.select("term", "docno", "tf"), ["term", "docno"], "left").join(lengths.select("docno", "dl"), "docno")
+    grid = pairs.join(index.select("term", "docno", "tf"), ["term", "docno"], "left").join(lengths.select("docno", "dl"), "docno")  # the check reads lengths apart
     part = F.col("qtf") * F.log((F.coalesce(F.col("tf"), F.lit(0)) + d(mu) * F.col("cf") / F.col("c")) / (F.col("dl") + d(mu)))
     return grid.groupBy(*by, "qid", "docno").agg(F.round(F.sum(part), ROUND).alias("score"))
 
@@ -99,7 +104,7 @@ def term_at_a_time(query_terms: DataFrame, index: DataFrame, lengths: DataFrame,
     total = None
     for i in range(1, most + 1):
         part = bm25_part(F.col("tf"), F.col("dl"), F.col("n"), F.col("avgdl"), F.col("df"), F.col("qtf"))
-        one = fetch(index, q.where(F.col("_at") == i)).join(lengths, "docno").select("qid", "docno", part.alias("_s"))
+        one = with_lengths(fetch(index, q.where(F.col("_at") == i)), lengths).select("qid", "docno", part.alias("_s"))
         if total is None:
             total = one.withColumnRenamed("_s", "_t")
         else:
@@ -111,7 +116,7 @@ def document_at_a_time(query_terms: DataFrame, index: DataFrame, lengths: DataFr
     """Each segment merges its lists by document with cursors and keeps k hits a query: (qid, docno, score)."""
     q = query_terms.join(F.broadcast(terms.select("term", "df")), "term").crossJoin(F.broadcast(stats.select("n", "avgdl")))
     part = bm25_part(F.col("tf"), F.col("dl"), F.col("n"), F.col("avgdl"), F.col("df"), F.col("qtf"))
-    got = fetch(index, q).join(lengths, "docno").select(F.pmod("docno", F.lit(segments)).alias("seg"), "qid", "term", "docno", part.alias("part"))
+    got = with_lengths(fetch(index, q), lengths).select(F.pmod("docno", F.lit(segments)).alias("seg"), "qid", "term", "docno", part.alias("part"))
 
     def run(key, frame):
         out = []

@@ -123,7 +123,7 @@ def run(plan: SearchPlan, index: store.Index, queries: DataFrame, scores: DataFr
         scored = search.mrf(c, post, index.lengths, index.stats)
     else:
         f = search.bm25 if plan.model == "bm25" else search.query_likelihood
-        scored = f(queries, post.select("term", "docno", "tf"), index.lengths, index.stats, index.terms)
+        scored = f(queries, post.select("term", "docno", "tf", "dl"), index.lengths, index.stats, index.terms)
     hits = search.top_k(scored, plan.depth)
     if plan.settings is None:
         return hits

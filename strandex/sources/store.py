@@ -15,7 +15,7 @@ from ..session import scratch_path, scratch_paths
 
 POSTINGS = T.StructType([
     T.StructField("term", T.StringType()), T.StructField("docno", T.LongType()), T.StructField("tf", T.LongType()),
-    T.StructField("positions", T.ArrayType(T.IntegerType())),
+    T.StructField("positions", T.ArrayType(T.IntegerType())), T.StructField("dl", T.LongType()),
 ])
 MANIFEST = "version string, n long, c long, avgdl double, variant string, tokenizer string"
 

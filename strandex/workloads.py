@@ -50,7 +50,7 @@ def w2(x: Fixtures, trials: int = 3) -> list[dict]:
     """Seconds a query by model and by where the lists come from; run it on one core for the table's conditions."""
     i, q = x.index, x.hard
     n = q.select("qid").distinct().count()
-    cached = i.postings.select("term", "docno", "tf").persist()
+    cached = i.postings.select("term", "docno", "tf", "dl").persist()
     cached.count()
     copy = store.export_index(i, scratch_path(x.spark, "w2"))
     sets = {"short": q, "long": x.benchmark_terms.join(i.terms, "term", "left_semi").withColumn("qtf", F.lit(1))}
@@ -59,7 +59,7 @@ def w2(x: Fixtures, trials: int = 3) -> list[dict]:
         count = n if size == "short" else terms.select("qid").distinct().count()
         for via, post in (("files", i.postings), ("cached", cached), ("export", copy.postings)):
             for model, f in (("bm25", search.bm25), ("ql", search.query_likelihood)):
-                mean, least, most = measures.timed(lambda: search.top_k(f(terms, post.select("term", "docno", "tf"), i.lengths, i.stats, i.terms), 2000), trials)
+                mean, least, most = measures.timed(lambda: search.top_k(f(terms, post.select("term", "docno", "tf", "dl"), i.lengths, i.stats, i.terms), 2000), trials)
                 out.append({"queries": size, "via": via, "model": model, "sec_per_query": round(mean / count, 4), "least": round(least / count, 4), "most": round(most / count, 4)})
     cached.unpersist()
     return out
@@ -107,7 +107,7 @@ def english(x: Fixtures) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
 def w6(x: Fixtures) -> list[dict]:
     """bm25, query likelihood, phrase model and pruned phrase model: exact measures on known items, and expected ones."""
     post, lengths, terms, stats = english(x)
-    rows = post.select("term", "docno", "tf")
+    rows = post.select("term", "docno", "tf", "dl")
     c = search.cliques(x.stop)
     runs = {
         "bm25": search.bm25(x.stop, rows, lengths, stats, terms), "ql": search.query_likelihood(x.stop, rows, lengths, stats, terms), "mrf": search.mrf(c, post, lengths, stats),

@@ -86,3 +86,14 @@ def test_local_statistics_differ_and_plans_prune(spark, tiny):
     assert "WindowGroupLimit" in plan and "CartesianProduct" not in plan and "BatchEvalPython" not in plan
     pushed = search.fetch(x.index.postings, q.select("qid", "term", "qtf"), push=True)
     assert "PushedFilters: [In(term" in pushed._jdf.queryExecution().executedPlan().toString()
+
+
+def test_ranking_needs_no_join_with_lengths(spark, tiny):
+    from strandex.fixtures import Fixtures
+
+    x = Fixtures(spark, tiny)
+    q = x.rare_terms(3, 100, judged=False)
+    scored = x.bm25(q)
+    assert "lengths" not in scored._jdf.queryExecution().optimizedPlan().toString() and "docno, dl" not in str(scored.columns)
+    joined = search.bm25(q, x.index.postings.select("term", "docno", "tf"), x.index.lengths, x.stats, x.index.terms)
+    assert sorted(map(tuple, scored.collect())) == sorted(map(tuple, joined.collect()))
