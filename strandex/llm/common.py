@@ -19,6 +19,24 @@ def worker_cache() -> dict:
     return sys.modules.setdefault("_strandex_worker", types.ModuleType("_strandex_worker")).__dict__
 
 
+def trimmed(batches):
+    """batches, and at their end what the allocator holds unused goes back to the system: idle workers stay small."""
+    try:
+        yield from batches
+    finally:
+        import ctypes
+        import gc
+
+        import pyarrow
+
+        gc.collect()
+        pyarrow.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):
+            pass  # another C library: nothing to trim
+
+
 def text_of(df: DataFrame, name: str = "text") -> Column:
     """The text column as a string, null as empty."""
     return F.coalesce(df[name].cast("string"), F.lit(""))

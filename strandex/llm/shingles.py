@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..session import cut
-from .common import components, text_of
+from .common import components, text_of, trimmed
 
 WIDTH = 5
 GROUPS = 512  # coordinates of a count vector
@@ -46,7 +46,7 @@ def shingle_sets(texts: list[str], width: int = WIDTH) -> list[np.ndarray]:
     at = 0
     while at < len(texts):
         upto, size = at, 0
-        while upto < len(texts) and (upto == at or size < 2 << 20):
+        while upto < len(texts) and (upto == at or size < 1 << 19):
             size += len(texts[upto])
             upto += 1
         out += _shingle_slice([t.encode("utf-8", "replace") for t in texts[at:upto]], width)
@@ -196,11 +196,11 @@ def _heavy_shingles(rows: DataFrame, percent: int) -> np.ndarray:
     """
     def run(batches):
         seen, held = {}, 0
-        for b in batches:
+        for b in trimmed(batches):
             for s in shingle_sets(b.column("text").to_pylist()):
                 seen[_digest(s)] = s
                 held += len(s)
-                if held > 8_000_000:  # 64 MB of hashes
+                if held > 2_500_000:  # 20 MB of hashes
                     yield counted(seen)
                     seen, held = {}, 0
         if held:
@@ -247,10 +247,11 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
     component is null). Repeated rows are one node. No other column is read.
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text"))
+    rows = rows.withColumn("th", F.xxhash64("text"))
     heavy = _heavy_shingles(rows, percent)
 
     def describe(batches):
-        for b in batches:
+        for b in trimmed(batches):
             for at in range(0, b.num_rows, 1000):
                 part = b.slice(at, 1000)
                 sets = shingle_sets(part.column("text").to_pylist())
@@ -258,36 +259,28 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
                 digests = [_digest(s) for s in sets]
                 yield pa.RecordBatch.from_arrays(
                     [
-                        part.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array([d[0] for d in digests], pa.int64()),
+                        part.column("doc_id"), part.column("th"), pa.array([len(s) for s in sets], pa.int64()), pa.array([d[0] for d in digests], pa.int64()),
                         pa.array([d[1] for d in digests], pa.int64()),
                         pa.ListArray.from_arrays(pa.array(np.cumsum([0] + [len(s) for s in sigs]), pa.int32()), pa.array(np.concatenate(sigs).view(np.int64))),
                     ],
-                    names=["doc_id", "n", "d1", "d2", "sigs"],
+                    names=["doc_id", "th", "n", "d1", "d2", "sigs"],
                 )
 
-    all_rows = cut(rows.mapInArrow(describe, "doc_id long, n long, d1 long, d2 long, sigs array<long>"), "sets")
+    all_rows = cut(rows.mapInArrow(describe, "doc_id long, th long, n long, d1 long, d2 long, sigs array<long>"), "sets")
     some = all_rows.where("n > 0 and doc_id is not null")
     nodes = some.groupBy("d1", "d2").agg(F.min("doc_id").alias("node"), F.first("sigs").alias("sigs"))
     pairs = nodes.select("node", F.explode("sigs").alias("sig"))
     held = F.count("*").over(Window.partitionBy("sig"))
     shared = cut(pairs.withColumn("_n", held).where("_n > 1").drop("_n"), "shared")
-    named = some.groupBy("d1", "d2").agg(F.min("doc_id").alias("node"))
+    named = some.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "th")).alias("x")).select("d1", "d2", F.col("x.doc_id").alias("node"), "x.th")
     first = shared.groupBy("node").agg(F.min("sig").alias("block"))
     size = first.groupBy("block").agg(F.count("*").alias("m"))
     dealt = first.join(size, "block").withColumn("unit", F.pmod(F.xxhash64("node"), F.ceil(F.col("m") / BLOCK)).cast("int"))
 
-    def own_text(batches):
-        """Rows that are their node: an id may stand on rows with other texts too."""
-        for batch in batches:
-            for at in range(0, batch.num_rows, 1000):
-                p = batch.slice(at, 1000)
-                digests = zip(p.column("d1").to_pylist(), p.column("d2").to_pylist())
-                ok = [_digest(s) == d for s, d in zip(shingle_sets(p.column("text").to_pylist()), digests)]
-                yield p.select(["node", "block", "unit", "m", "text"]).filter(pa.array(ok, pa.bool_()))
-
-    # texts of the nodes that share a signature, once: all that follows reads these
-    candidates = dealt.join(named, "node").join(rows.withColumnRenamed("doc_id", "node"), "node")
-    texts = cut(candidates.mapInArrow(own_text, "node long, block long, unit int, m long, text string"), "texts")
+    # texts of the nodes that share a signature, once: all that follows reads these. An id may stand on rows
+    # with other texts too: the text's own hash tells the node's
+    candidates = dealt.join(named, "node").join(rows.withColumnRenamed("doc_id", "node"), ["node", "th"])
+    texts = cut(candidates.select("node", "block", "unit", "m", "text"), "texts")
 
     def unit(_, frame):
         at = list({n: i for i, n in enumerate(frame.column("node").to_pylist())}.values())
@@ -300,6 +293,7 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
         """(node, root, block, split): for each member the least node that it is joined to in its unit."""
         return cut(members.groupBy("block", "unit").applyInArrow(unit, "node long, root long, block long, split boolean"), name)
 
+    once = texts.dropDuplicates(["node"]).select("node", "text")
     met = meet(texts, "units")
     # every node is in one unit, so roots of roots are groups
     comp = met.select("node", "root")
@@ -308,7 +302,7 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
     while n_hubs:  # blocks in more than one unit: one member of each group meets the others
         size = hubs.groupBy("block").agg(F.count("*").alias("m"))
         again = hubs.join(size, "block").withColumn("unit", F.pmod(F.xxhash64("node"), F.ceil(F.col("m") / BLOCK)).cast("int"))
-        met = meet(again.join(texts.select("node", "text"), "node"), "hubs")
+        met = meet(again.join(once, "node"), "hubs")
         comp = cut(_compose(comp, met.select("node", "root")), "groups")
         hubs = met.where("split and node = root").select("block", "node")
         was, n_hubs = n_hubs, hubs.count()
@@ -322,14 +316,14 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
     still = cut(tagged.join(mixed.groupBy("m", "h", "g").agg(F.min("sig").alias("sig")).select("sig"), "sig"), "open")
 
     def points_of(batches):
-        for batch in batches:
+        for batch in trimmed(batches):
             for at in range(0, batch.num_rows, 1000):
                 p = batch.slice(at, 1000)
                 sets = shingle_sets(p.column("text").to_pylist())
                 yield pa.RecordBatch.from_arrays(
                     [p.column("node"), pa.array([len(s) for s in sets], pa.int64()), pa.array([counts_of(s).tobytes() for s in sets], pa.binary())], names=["node", "n", "counts"])
 
-    points = texts.select("node", "text").join(still.select("node").distinct(), "node", "left_semi").mapInArrow(points_of, "node long, n long, counts binary")
+    points = once.join(still.select("node").distinct(), "node", "left_semi").mapInArrow(points_of, "node long, n long, counts binary")
 
     def search(_, frame):
         """For each two groups that meet in a block: the pairs that may link, the most alike first."""
@@ -360,10 +354,10 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
         return pa.table({k: pa.array(v, kinds.get(k, pa.int64())) for k, v in out.items()})
 
     shape = "ra long, rb long, a long, b long, like double, more_a array<long>, more_b array<long>"
-    maybe = cut(still.join(points.dropDuplicates(["node"]), "node").groupBy("sig").applyInArrow(search, shape), "maybe")
+    maybe = cut(still.join(points, "node").groupBy("sig").applyInArrow(search, shape), "maybe")
 
     def verify(batches):
-        for batch in batches:
+        for batch in trimmed(batches):
             for at in range(0, batch.num_rows, 500):
                 p = batch.slice(at, 500)
                 sa, sb = (shingle_sets(p.column(c).to_pylist()) for c in ("ta", "tb"))
@@ -372,7 +366,7 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
 
     def verified(pairs: DataFrame, name: str) -> DataFrame:
         """(ra, rb) of the pairs (ra, rb, a, b) that do link."""
-        t = texts.select("node", "text")
+        t = once
         both = pairs.join(t.withColumnsRenamed({"node": "a", "text": "ta"}), "a").join(t.withColumnsRenamed({"node": "b", "text": "tb"}), "b")
         return cut(both.select("ra", "rb", "ta", "tb").mapInArrow(verify, "ra long, rb long"), name)
 
