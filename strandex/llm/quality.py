@@ -11,7 +11,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_of
+from .common import text_of, trimmed
 
 
 @dataclass(frozen=True)
@@ -158,7 +158,7 @@ def score_documents(docs: DataFrame, model: QualityModel, cut_at: float = 0.3) -
 def _scored(docs: DataFrame, model: QualityModel) -> DataFrame:
     def run(batches):
         scorer = _Scorer(model)
-        for batch in batches:
+        for batch in trimmed(batches):
             score = pa.array(scorer(batch.column("text").to_pylist()), pa.float64())
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), score], names=["doc_id", "score"])
 
@@ -171,7 +171,7 @@ def keep_good(docs: DataFrame, model: QualityModel, cut_at: float = 0.3) -> Data
 
     def run(batches):
         scorer = _Scorer(model)
-        for batch in batches:
+        for batch in trimmed(batches):
             yield batch.filter(pa.array(scorer(batch.column("text").to_pylist()) >= cut_at))
 
     return docs.mapInArrow(run, schema)
