@@ -12,7 +12,7 @@ import sentencepiece
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import worker_cache
+from .common import trimmed, worker_cache
 
 SPACE = "▁"  # what a blank is written as in pieces
 
@@ -95,11 +95,12 @@ class StreamingViterbi:
     bounded by the longest piece, not by the text.
     """
 
-    CACHE = 400_000
+    CACHE = 200_000  # in a generation; the one before is kept, so what is used often stays
 
     def __init__(self, vocabulary: Vocabulary):
         self.v = vocabulary
         self.apart: dict[int, bool] = {}  # by both ids in one number
+        self.older: dict[int, bool] = {}
         self.pieces = {i: p for p, i in vocabulary.ids.items()}
         self.whole: dict[int, bool] = {}
         self.others: dict[str, int] = {}  # characters that are no piece get ids past all pieces
@@ -117,10 +118,15 @@ class StreamingViterbi:
         return got
 
     def _stay_apart(self, a: int, b: int) -> bool:
+        key = a << 32 | b
+        got = self.older.get(key)
+        if got is None:
+            x, y = self.pieces[a], self.pieces[b]
+            got = merge(list(x + y), self.v.rank) == [x, y]
         if len(self.apart) >= self.CACHE:
-            self.apart.clear()
-        x, y = self.pieces[a], self.pieces[b]
-        got = self.apart[a << 32 | b] = merge(list(x + y), self.v.rank) == [x, y]
+            self.older = dict(self.apart)
+            self.apart.clear()  # the same dict: a search under way holds its lookup
+        self.apart[key] = got
         return got
 
     def _other(self, c: str) -> int:
@@ -209,22 +215,26 @@ class StreamingViterbi:
 
 class Encoder:
     """Texts to ids. Where no piece goes across a boundary all paths run through it, so words
-    are final one by one and are remembered, up to CACHE of them."""
+    are final one by one and are remembered, up to twice CACHE of them."""
 
-    CACHE = 400_000
+    CACHE = 125_000  # in a generation, as above
 
     def __init__(self, model_file: str):
         self.v = Vocabulary(model_file)
         self.search = StreamingViterbi(self.v)
         self.known: dict[str, tuple[int, ...]] = {}
+        self.older: dict[str, tuple[int, ...]] = {}
         pattern = self.v.word_pattern()
         self.words = pattern.findall if pattern else (lambda s: [s] if s else [])
 
     def word(self, s: str) -> tuple[int, ...]:
-        ids = tuple(self.search.feed(s) + self.search.finish())
+        ids = self.older.get(s)
+        if ids is None:
+            ids = tuple(self.search.feed(s) + self.search.finish())
         if len(s) <= 64:
             if len(self.known) >= self.CACHE:
-                self.known.clear()
+                self.older = dict(self.known)
+                self.known.clear()  # the same dict: into() holds its lookup
             self.known[s] = ids
         return ids
 
@@ -268,7 +278,7 @@ def encode_column(docs: DataFrame, model_file: str, text: str = "text", check: b
 
     def run(batches):
         coder = _encoder(model_file)
-        for whole in batches:
+        for whole in trimmed(batches):
             for at in range(0, whole.num_rows, 500):
                 batch = whole.slice(at, 500)
                 ids, ends, ok = array("i"), [0], []
