@@ -316,7 +316,7 @@ def sql_form(name: str, text: str, oracle: str) -> None:
 
 sql_form("sql_cte_bm25", """
 WITH q AS (SELECT qid, term, qtf, df FROM v_queries JOIN v_terms USING (term)),
-     hits AS (SELECT qid, docno, qtf, tf, df, dl FROM v_postings JOIN q USING (term) JOIN v_lengths USING (docno))
+     hits AS (SELECT qid, docno, qtf, tf, df, dl FROM v_postings JOIN q USING (term))
 SELECT qid, docno, round(sum(qtf * bm25_term(tf, dl, avgdl, n, df)), 6) AS score FROM hits CROSS JOIN v_stats GROUP BY qid, docno""", "SELECT qid, docno, score FROM bm")
 sql_form("sql_scalar_subquery_idf", "SELECT term, round(ln((SELECT n FROM v_stats) / df), 6) AS idf FROM v_terms WHERE df > (SELECT avg(df) FROM v_terms)", "SELECT term, round(ln(n / df), 6) AS idf FROM ts, (SELECT n FROM st) WHERE df > (SELECT avg(df) FROM ts)")
 sql_form("sql_exists", "SELECT docno FROM v_lengths l WHERE EXISTS (SELECT 1 FROM v_postings p WHERE p.docno = l.docno AND p.term = 'the' AND p.tf > 3)", "SELECT docno FROM post WHERE term = 'the' AND tf > 3")
