@@ -9,10 +9,13 @@ from pyspark.sql import functions as F
 
 from .operators import analysis as an
 from .operators import measures, merge, pagescores, search
-from .session import table
+from .session import scratch_path, scratch_paths, table
 from .sources import store
 
 
+_KEPT: dict[tuple[str, str, str], tuple] = {}
+
+
 class Fixtures:
     """Lazily planned frames over one table set; everything reads the stored index."""
 
@@ -22,6 +25,17 @@ class Fixtures:
     def table(self, name: str) -> DataFrame:
         return table(self.spark, self.sf_dir, name)
 
+    def kept(self, name: str, build) -> DataFrame:
+        """A small derived table, written once an application and table set, then read."""
+        key = (self.spark.sparkContext.applicationId, self.sf_dir, name)
+        if key not in _KEPT or _KEPT[key][0] not in scratch_paths(self.spark):
+            df = build()
+            path = scratch_path(self.spark, name)
+            df.coalesce(1).write.parquet(path)
+            _KEPT[key] = (path, df.schema)
+        path, schema = _KEPT[key]
+        return self.spark.read.schema(schema).parquet(path)
+
     @cached_property
     def docs(self) -> DataFrame:
         return an.collection(self.spark, self.sf_dir)
@@ -43,7 +57,7 @@ class Fixtures:
     def relevant(self) -> DataFrame:
         """(qid, docno, doc_id): documents that hold a benchmark passage verbatim. The passages are the small, fixed side."""
         b = F.broadcast(self.table("benchmark").select(F.col("item_id").alias("qid"), F.col("text").alias("passage")))
-        return self.docs.join(b, F.contains("text", "passage")).select("qid", "docno", "doc_id")
+        return self.kept("relevant", lambda: self.docs.join(b, F.contains("text", "passage")).select("qid", "docno", "doc_id"))
 
     @cached_property
     def qrels(self) -> DataFrame:
@@ -59,7 +73,7 @@ class Fixtures:
 
     @cached_property
     def hard(self) -> DataFrame:
-        return self.rare_terms(50, 400)
+        return self.kept("hard", lambda: self.rare_terms(50, 400))
 
     @cached_property
     def stop(self) -> DataFrame:
