@@ -381,8 +381,9 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
     now = comp.select(F.col("node").alias("ra"), F.col("root").alias("_na")), comp.select(F.col("node").alias("rb"), F.col("root").alias("_nb"))
     apart = maybe.join(now[0], "ra").join(now[1], "rb").where("_na <> _nb")
     pairs = F.concat(F.array(F.struct("a", "b")), F.arrays_zip(F.col("more_a").alias("a"), F.col("more_b").alias("b")))
-    rest = apart.select("ra", "rb", F.explode(pairs).alias("p")).select("ra", "rb", "p.a", "p.b").distinct().join(best, ["ra", "rb", "a", "b"], "left_anti")
-    linked = verified(rest, "rest")
+    rest = apart.select("ra", "rb", "_na", "_nb", F.explode(pairs).alias("p")).select("ra", "rb", "_na", "_nb", "p.a", "p.b").distinct().join(best, ["ra", "rb", "a", "b"], "left_anti")
+    # edges name the groups' roots of now: those of before may be roots no more
+    linked = verified(rest.select(F.col("_na").alias("ra"), F.col("_nb").alias("rb"), "a", "b"), "rest")
     if linked.take(1):
         comp = joined(comp, linked)
     groups = named.join(comp, "node", "left").select(F.col("d1").alias("_d1"), F.col("d2").alias("_d2"), F.coalesce("root", "node").alias("_c"))

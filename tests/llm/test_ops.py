@@ -8,6 +8,7 @@ import string
 
 import numpy as np
 import pytest
+from pyspark import cloudpickle
 from pyspark.sql import functions as F
 
 from strandex.llm import htmltext, linededup, mixing, pieces, quality, secrets, shingles, vectors, warc
@@ -394,6 +395,25 @@ def test_shingles_against_brute_force(spark, monkeypatch, block):
     assert kept.columns == docs.columns and sorted(r.doc_id for r in kept.collect()) == sorted(i for i, (_, c) in want.items() if i == c)
 
 
+def test_shingles_of_groups_joined_after_their_best_pair_fails(spark, monkeypatch):
+    monkeypatch.setattr(shingles, "BLOCK", 4)
+    monkeypatch.setattr(shingles, "GROUPS", 1)  # bounds know sizes only: the pair that looks most alike often doesn't link
+    rows = []
+    for family in range(12):
+        rng = random.Random(family)
+        for _ in range(24):
+            w = [f"w{family}x{k}" for k in range(100)]
+            for _ in range(rng.randint(1, 4)):
+                w[rng.randrange(100)] = f"v{rng.randrange(10**9)}"
+            rows.append((len(rows) * 7919 % 9973, " ".join(w[rng.randint(0, 6) : 100 - rng.randint(0, 6)])))
+    cloudpickle.register_pickle_by_value(shingles)  # so that workers see GROUPS too
+    try:
+        got = {r.doc_id: (r.n_shingles, r.component_id) for r in shingles.near_documents(frame(spark, rows)).collect()}
+    finally:
+        cloudpickle.unregister_pickle_by_value(shingles)
+    assert got == brute_near(rows)
+
+
 def test_shingles_null_ids_and_nothing(spark):
     t = " ".join(words(random.Random(9), 20))
     docs = frame(spark, [(None, t), (4, t), (9, t)])
