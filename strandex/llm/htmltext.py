@@ -185,7 +185,8 @@ def main_text(page: str | None) -> str:
     Of the rest, the block with the largest sum of child densities is the core; the
     least density on its path to the body is the threshold, and every block at or
     above it marks its own largest subtree. Where the core lies in an article (or
-    main) element, that element is the text.
+    main) element, that element is text as a whole, and of the other marked blocks
+    those in article or main elements are: an article may be split over several.
     """
     if not page:
         return ""
@@ -202,8 +203,6 @@ def main_text(page: str | None) -> str:
             outer = node if outer is None or outer.tag != "article" else outer
         path.append(node)
         node = node.parent
-    if outer is not None:
-        return _text(outer)
     threshold = min(n.density for n in path)
     best: dict[int, Node] = {}  # block to the block of the largest sum in its subtree
     for n in reversed(blocks):
@@ -213,13 +212,14 @@ def main_text(page: str | None) -> str:
                 top = x
         best[id(n)] = top
     marked = {id(best[id(n)]) for n in blocks if n.density >= threshold}
-    texts, work = [], [root]
+    texts, work = [], [(root, outer is None)]
     while work:
-        n = work.pop()
-        if id(n) in marked:
+        n, inside = work.pop()
+        inside = inside or n.tag in ("article", "main")
+        if n is outer or inside and id(n) in marked:
             texts.append(_text(n))
         else:
-            work.extend(k for k in reversed(n.kids) if not k.beside)
+            work.extend((k, inside) for k in reversed(n.kids) if not k.beside)
     return " ".join(t for t in texts if t)
 
 

@@ -265,6 +265,12 @@ def test_main_text_of_templates(wrap):
     assert htmltext.main_text(PAGE % (wrap % BODY, "a comment, long and longer " * 20)) == TEXT
 
 
+def test_main_text_of_an_article_in_two_elements():
+    first, second = "<p>" + "one long paragraph of it, " * 9 + "</p>", "<p>" + "and another one further down, " * 9 + "</p>"
+    page = PAGE % (f"<article>{first * 3}</article><div><a href=x>in between</a></div><article>{second}</article>", "x")
+    assert htmltext.main_text(page) == " ".join(re.sub("<[^>]*>", " ", first * 3 + second).split())
+
+
 def test_pages_of_the_tables(spark, tiny):
     import html
 
