@@ -75,8 +75,9 @@ def fit_quality(
     """Fit on at most rows_per_class labelled documents of either class.
 
     The sample is bounded by that documented parameter and picked by a hash of the
-    id, never from held-out ids. Half of it builds the dictionaries, the other half
-    the calibration, so that scores aren't flattered by text the dictionaries hold.
+    id, never from held-out ids. Half of it builds the dictionaries, from every block
+    of its texts; the other half the calibration, so that scores aren't flattered by
+    text the dictionaries hold.
     Ids with contradicting labels and null ids or labels are left out. Without both
     classes the model knows nothing and scores everything 0.5.
     """
@@ -108,8 +109,7 @@ def fit_quality(
         return QualityModel(b"", b"", block, level, (0.0,) * 3, (0.0,) * 2, (1.0,) * 2)
     dictionaries = []
     for q in (1, 0):
-        # of one document at most 16 blocks, so that a long one doesn't fill the dictionary
-        parts = [t[i : i + block] for t in texts[q, 0] for i in range(0, min(len(t), 16 * block), block)]
+        parts = [t[i : i + block] for t in texts[q, 0] for i in range(0, len(t), block)]
         try:
             dictionaries.append(zstandard.train_dictionary(dict_bytes, parts).as_bytes())
         except zstandard.ZstdError:  # too little text to train on: the text itself

@@ -80,6 +80,16 @@ def test_quality_odd_rows(spark):
     assert quality.keep_good(wide, model).columns == wide.columns
 
 
+def test_quality_dictionaries_know_whole_documents(spark):
+    rng = random.Random(4)
+    tail = {q: " ".join(words(rng, 40, letters)) for q, letters in ((0, "vwxyz"), (1, "qrstu"))}
+    docs = frame(spark, [(i, " ".join(words(rng, 2500)) + " " + tail[i % 2]) for i in range(60)])  # marks from byte 10,000 on
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(60)], "doc_id long, quality int, toxic int")
+    model = quality.fit_quality(docs, labels)
+    for q, d in ((0, model.bad), (1, model.good)):
+        assert tail[q][40:100].encode() in d and tail[1 - q][40:100].encode() not in d
+
+
 # --- 2 lines -----------------------------------------------------------------------------------------------
 
 
