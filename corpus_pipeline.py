@@ -28,8 +28,8 @@ def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def mix_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """A row for each copy that the mix takes; a source's last one is cut to the words that its target leaves."""
-    out = mixing.draw(mixing.mix(docs))
+    """A row for each copy that the mix takes, shard after shard, each in the order of `place`; a source's last one is cut to the words that its target leaves."""
+    out = mixing.draw(mixing.mix(docs)).repartitionByRange("shard", "place").sortWithinPartitions("shard", "place")
     return out.withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
 
 

@@ -450,6 +450,15 @@ def test_tree_finds_all_that_the_bound_allows():
         assert sorted(tree.search(points[i], int(sizes[i])).tolist()) == want.tolist()
 
 
+def test_mix_stage_goes_by_shard_and_place(spark, tiny):
+    import corpus_pipeline as p
+
+    docs = table(spark, tiny, "documents")
+    want = mixing.draw(mixing.mix(docs)).toPandas().sort_values(["shard", "place"])
+    assert want.shard.nunique() > 1
+    assert [(r.doc_id, r.text) for r in p.mix_stage(spark, docs, tiny).collect()] == list(zip(want.doc_id, want.text))
+
+
 # --- pipeline --------------------------------------------------------------------------------------------------------------------
 
 
