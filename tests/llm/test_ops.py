@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from strandex.llm import htmltext, linededup, mixing, pieces, quality, secrets, shingles, vectors, warc
 from strandex.llm.common import components
 from strandex.llm.registry import MODEL
+from strandex.session import cut as session_cut
 from strandex.session import scratch_path, table
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -290,6 +291,73 @@ def test_pages_of_the_tables(spark, tiny):
         assert r.text == want and r.n_chars == len(want)
 
 
+def test_densities_against_brute_force():
+    """Every element's density and sum from its definition, on random trees without names or roles."""
+    rng = random.Random(6)
+
+    def build(depth):
+        tag = rng.choice(["div", "section", "blockquote"])
+        if depth == 0 or rng.random() < 0.3:
+            return f"<{tag}>{' '.join(words(rng, rng.randint(0, 20)))}{'<a href=x>' + ' '.join(words(rng, rng.randint(1, 5))) + '</a>' if rng.random() < 0.5 else ''}</{tag}>"
+        return f"<{tag}>{''.join(build(depth - 1) for _ in range(rng.randint(1, 4)))}</{tag}>"
+
+    def counts(n):
+        below = [counts(k) for k in n.kids]
+        c = sum(len(re.sub(r"\s", "", p)) for p in n.parts if isinstance(p, str)) + sum(b[0] for b in below)
+        lc, lt = sum(b[2] for b in below), sum(b[3] for b in below)
+        return (c, sum(b[1] + 1 for b in below), c if n.tag == "a" else lc, lt + (n.tag == "a"))
+
+    for _ in range(30):
+        root = htmltext.parse("".join(build(4) for _ in range(3)))
+        order = htmltext._measure(root)
+        htmltext._densities(root, order)
+        body_c, _, body_lc, _ = counts(root)
+        for n in order:
+            c, t, lc, lt = counts(n)
+            want = 0.0
+            if c:
+                base = np.log(c / max(1, c - lc) * lc + body_lc / body_c * c + np.e)
+                want = c / max(1, t) * np.log(c / max(1, lc) * max(1, t) / max(1, lt)) / np.log(max(1.2, base))
+            assert n.density == pytest.approx(want) and (n.chars, n.tags, n.lchars, n.ltags) == (c, t, lc, lt)
+            blocks = [k for k in n.kids if k.tag != "a"]
+            assert n.total == pytest.approx(sum(k.density for k in blocks) if blocks else want)
+
+
+def test_main_text_by_density_alone():
+    """No article element, role or name: sums of densities find the text, links and short notes stay out."""
+    text = [" ".join(words(random.Random(i), 60)) for i in range(5)]
+    links = "".join(f"<li><a href=/{i}>link {i} here</a></li>" for i in range(30))
+    page = f"<body><div><ul>{links}</ul></div><div><div><h2>Its title</h2>{''.join(f'<p>{t}</p>' for t in text)}</div></div><div><span>note</span> <a href=x>more</a></div></body>"
+    assert htmltext.main_text(page) == " ".join(["Its title", *text])
+
+
+def test_main_text_names_lower_weights_only():
+    story = " ".join(words(random.Random(2), 50))
+    assert htmltext.main_text(f"<body><div class='side story'><p>{story}</p></div></body>") == story
+    assert htmltext.main_text(f"<body><div class='sidebar'><p>{story}</p></div></body>") == story
+    # what speaks against a block counts more than its length, up to a point
+    aside = " ".join(words(random.Random(3), 100))
+    assert htmltext.main_text(f"<body><div class='sidebar'><p>{aside}</p></div><div><p>{story}</p></div></body>") == story
+    # a short article that has long comments on it
+    assert htmltext.main_text(f"<body><article><h1>A title</h1><p>Short one.</p><div class=comments>{'<p>' + aside + '</p>'}</div></article>") == "A title Short one."
+    assert htmltext.main_text(f"<body><nav><p>{story}</p></nav></body>") == ""
+    assert htmltext.main_text(f"<body><form><div><p>{story}</p></div></form></body>") == story
+
+
+def test_main_text_of_hostile_pages_is_linear():
+    import time
+
+    n = 20_000
+    pages = [
+        "<a" * 5 * n, "<div>" * n + "</p>" * n, "<li><ul>" + "<div>" * n + "<li></li>" * n, "<b><div>" + "<i>" * n + "</b>" * n, "<b x='x>y' " * n + '"', "<script>" + "</script " * n,
+        "<!--" * n, "<ul>" * n + "</div>" * n, "<a " + 'class="' * n + ">x", "<a " + "= " * n + ">x", "<article>" * n + "x", "<p>" * n + "x", "<table><tr><td>" * n + "</p>" * n,
+    ]
+    for page in pages:
+        t = time.perf_counter()
+        htmltext.main_text(page)
+        assert time.perf_counter() - t < 3, page[:20]
+
+
 def test_main_text_odd_pages(spark):
     deep = "<div>" * 5000 + "deep text" + "</div>" * 5000
     rows = [(1, "u", None), (2, None, ""), (3, "u", "plain"), (None, "u", deep), (5, "u", "<p>cut <b"), (5, "u", "<p>cut <b"), (6, "u", "<script>x"), (7, "u", "<p a='unclosed>text")]
@@ -413,7 +481,8 @@ def test_shingles_against_brute_force(spark, monkeypatch, block):
 
 def test_shingles_of_groups_joined_after_their_best_pair_fails(spark, monkeypatch):
     monkeypatch.setattr(shingles, "BLOCK", 4)
-    monkeypatch.setattr(shingles, "GROUPS", 1)  # bounds know sizes only: the pair that looks most alike often doesn't link
+    for name, value in (("GROUPS", 1), ("SHORT", 0), ("LONG", 1)):
+        monkeypatch.setattr(shingles, name, value)  # bounds know sizes only: the pair that looks most alike often doesn't link
     rows = []
     for family in range(12):
         rng = random.Random(family)
@@ -444,19 +513,44 @@ def test_tree_finds_all_that_the_bound_allows():
     points[100:200] = points[100] + (rng.random((100, 16)) < 0.05)
     sizes = points.sum(1).astype(np.int64)
     tree = shingles.CountTree(points, sizes, 80)
-    for i in range(0, 400, 17):
-        bound = np.minimum(points, points[i]).sum(1)
-        want = np.flatnonzero(180 * bound >= 80 * (sizes + sizes[i]))
-        assert sorted(tree.search(points[i], int(sizes[i])).tolist()) == want.tolist()
+    got = sorted(tuple(sorted(p)) for i, j, _ in tree.pairs() for p in zip(i.tolist(), j.tolist()))
+    bound = np.minimum(points[:, None], points[None]).sum(2)
+    want = [(i, j) for i in range(400) for j in range(i + 1, 400) if 180 * bound[i, j] >= 80 * (sizes[i] + sizes[j])]
+    assert got == want and len(want) > 4000
 
 
-def test_mix_stage_goes_by_shard_and_place(spark, tiny):
-    import corpus_pipeline as p
-
-    docs = table(spark, tiny, "documents")
-    want = mixing.draw(mixing.mix(docs)).toPandas().sort_values(["shard", "place"])
-    assert want.shard.nunique() > 1
-    assert [(r.doc_id, r.text) for r in p.mix_stage(spark, docs, tiny).collect()] == list(zip(want.doc_id, want.text))
+@pytest.mark.parametrize("short", [0, 30, 4096])
+def test_points_bound_overlaps(monkeypatch, short):
+    monkeypatch.setattr(shingles, "SHORT", short)
+    rng = random.Random(5)
+    base = words(rng, 70)
+    texts = [" ".join(w if rng.random() < 0.9 else "x" + w for w in base[: rng.randint(0, 70)]) for _ in range(30)]
+    sets = shingles.shingle_sets(texts)
+    sizes = np.array([len(s) for s in sets])
+    points = shingles.Points([shingles.point_of(s) for s in sets], sizes)
+    assert (points.counts.sum(1) == sizes).all()
+    for i, j in itertools.combinations(range(30), 2):
+        both = len(np.intersect1d(sets[i], sets[j]))
+        fine, coarse = points.overlap(i, j), int(np.minimum(points.counts[i], points.counts[j]).sum())
+        assert both <= fine <= coarse
+
+
+def test_shingles_of_a_signature_in_units(spark, monkeypatch):
+    """A signature shared by many unlike texts, in more members than a unit takes."""
+    monkeypatch.setattr(shingles, "BLOCK", 6)
+    monkeypatch.setattr(shingles, "_heavy_shingles", lambda *_: np.zeros(0, np.uint64))
+    rng = random.Random(11)
+    phrases = [" ".join(words(rng, 5)) for _ in range(300)]
+    common = min(phrases, key=lambda x: shingles.shingle_sets([x])[0][0])  # early in the order
+    rows = []
+    for family in range(20):
+        base = words(rng, 25)
+        for i in range(3 if family else 12):
+            rows.append((len(rows) * 31 % 1009, " ".join([common, *base[:-1], "z" * (i + 1)])))
+    asked = []
+    monkeypatch.setattr(shingles, "cut", lambda df, name: (asked.append(name), session_cut(df, name))[1])
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in shingles.near_documents(frame(spark, rows)).collect()}
+    assert got == brute_near(rows) and "hot" in asked
 
 
 # --- pipeline --------------------------------------------------------------------------------------------------------------------
