@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 import numpy as np
@@ -10,8 +11,8 @@ from pyspark.sql import functions as F
 
 from .common import WORD, text_of
 
-#: Sources are a vocabulary, not data: beyond this many the caller has the wrong column.
-MAX_SOURCES = 1_000_000
+#: Blocks that one hypergeometric draw can deal.
+MAX_BLOCKS = 500_000_000
 
 
 @dataclass(frozen=True)
@@ -45,10 +46,8 @@ def word_count(text: Column) -> Column:
 
 
 def plan_mix(sized: DataFrame, cycle: tuple[float, ...] = (5, 2, 1), cap: float = 3.0) -> MixPlan:
-    """One aggregation over (source, size); its result has a row for each source."""
-    by = sized.groupBy("source").agg(F.sum("size").alias("words")).limit(MAX_SOURCES + 1).collect()
-    if len(by) > MAX_SOURCES:
-        raise ValueError("more sources than a mixing plan may hold")
+    """One aggregation over (source, size); the plan, one row for each source, is held by the driver."""
+    by = sized.groupBy("source").agg(F.sum("size").alias("words")).collect()
     by.sort(key=lambda r: (r["source"] is None, r["source"] or ""))  # str order is code point order
     sizes = [int(r["words"] or 0) for r in by]
     goal = targets(sizes, [cycle[i % len(cycle)] for i in range(len(by))], cap)
@@ -88,11 +87,14 @@ def mix(
     """docs with size, source_size, target, taken and copies (copy, words, shard, place).
 
     A source's documents are permuted by a hash of their ids and cut into
-    16**bucket_digits buckets. A pass over a source takes all its buckets; the last
-    pass ends inside one bucket, inside one document, so that a source's taken words
-    are its target to the word. A block is a bucket in one pass; blocks are dealt to
-    shards by the splitting tree and a source's permuted blocks fill the shards'
-    quotas in order, so no block is in two shards. `place` orders a shard's documents.
+    16**bucket_digits buckets (fewer digits where sources are so many that their blocks
+    would pass MAX_BLOCKS). A block is a bucket in one pass over its source. The target
+    gives a source's quota of blocks; the splitting tree deals the quotas to shards, and
+    each shard draws its blocks from the source's permuted ones, so no block is in two
+    shards. A document is taken with each drawn block that holds it: `copies` has one
+    entry for each, `taken` is their sum. The last pass ends inside one block, inside one
+    document, so that a source's taken words are its target to the word. `place` orders
+    a shard's documents.
 
     Prefix sums are taken by bucket, then in a bucket, so a source with most of the
     rows is spread over all buckets. Reruns agree. Nulls: a null text has size 0; null
@@ -115,7 +117,13 @@ def mix(
     per_source = spark.createDataFrame(
         [r + (i,) for i, r in enumerate(plan.rows)], f"_source {source_type}, source_size long, target double, _passes long, _rest long, _sid int"
     ).coalesce(1)
-    # at most sources * 16**bucket_digits rows, whatever the documents
+    digits = bucket_digits
+    while digits and len(plan.rows) * (math.ceil(cap) + 1) * 16**digits > MAX_BLOCKS:
+        digits -= 1
+    if digits < bucket_digits:
+        sized = sized.withColumn("_bucket", F.substring("_bucket", 1, digits))
+        buckets = buckets.groupBy("source", F.substring("_bucket", 1, digits).alias("_bucket")).agg(F.sum("_words").alias("_words"))
+    # at most sources * 16**digits rows, whatever the documents
     run = Window.partitionBy("source").orderBy("_bucket")
     placed = buckets.withColumn("_before", F.sum("_words").over(run) - F.col("_words"))
     placed = placed.join(F.broadcast(per_source), F.col("source").eqNullSafe(F.col("_source"))).drop("_source")
@@ -137,29 +145,33 @@ def mix(
     rows = sized.withColumn("_in", F.sum("size").over(inside) - F.col("size"))
     rows = rows.join(meta, rows["source"].eqNullSafe(meta["_source"]) & (rows["_bucket"] == meta["_mb"]))
     part = F.greatest(F.lit(0), F.least("size", F.col("_rest") - F.col("_before") - F.col("_in"))).cast("long")
-    words = F.concat(F.array_repeat(F.col("size"), F.col("_passes").cast("int")), F.array(part))
+    # one entry for each block that a shard has drawn
     copies = F.filter(
         F.transform(
-            words,
-            lambda w, c: F.struct(
-                c.alias("copy"), w.alias("words"), F.get("_shards", c).alias("shard"), F.xxhash64(F.lit(seed), "_order", c).alias("place")
+            F.coalesce("_shards", F.array().cast("array<int>")),
+            lambda shard, c: F.struct(
+                c.alias("copy"), F.when(c < F.col("_passes"), F.col("size")).otherwise(part).alias("words"), shard.alias("shard"), F.xxhash64(F.lit(seed), "_order", c).alias("place")
             ),
         ),
         lambda x: x["words"] > 0,
     )
-    return rows.select(
-        *keep, "size", "source_size", "target", (F.col("_passes") * F.col("size") + part).alias("taken"), copies.alias("copies")
-    )
+    taken = F.aggregate("copies", F.lit(0).cast("long"), lambda a, x: a + x["words"])
+    return rows.withColumn("copies", copies).select(*keep, "size", "source_size", "target", taken.alias("taken"), "copies")
 
 
 def draw(mixed: DataFrame) -> DataFrame:
-    """One row for each copy taken: the columns of mix() with copy, shard, place; a partial copy's text is cut to its words."""
+    """One row for each copy taken: the columns of mix() with copy, words, shard, place; a partial copy's text is cut to its words.
+
+    Rows come shard after shard, each shuffled into the order of `place`. Ranges of
+    (shard, place) are dealt to tasks, so that a large shard is more than one task's.
+    """
     out = mixed.withColumn("_c", F.explode("copies")).drop("copies")
     n = F.col("_c.words").cast("int")
     # gaps and words in turn: a few documents a source, and no regex that repeats a group over a long text
     first = F.array_join(
         F.zip_with(F.slice(F.split("text", WORD, -1), 1, n), F.slice(F.regexp_extract_all(F.col("text"), F.lit(WORD), F.lit(0)), 1, n), lambda g, w: F.concat(g, w)), ""
     )
-    return out.withColumn("text", F.when(F.col("_c.words") < F.col("size"), first).otherwise(F.col("text"))).select(
+    rows = out.withColumn("text", F.when(F.col("_c.words") < F.col("size"), first).otherwise(F.col("text"))).select(
         *[c for c in out.columns if c != "_c"], "_c.copy", "_c.words", "_c.shard", "_c.place"
     )
+    return rows.repartitionByRange("shard", "place").sortWithinPartitions("shard", "place")
