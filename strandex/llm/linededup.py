@@ -43,39 +43,48 @@ def _line_table(rows: DataFrame) -> DataFrame:
     )
 
 
-def _row_key(df: DataFrame, doc_id: Column, text: Column) -> Column:
-    return F.xxhash64(doc_id.isNull(), doc_id, text)
+def _row_key(doc_id: Column, text: Column) -> Column:
+    """128 bits of a row's id and text."""
+    return F.struct(F.xxhash64(doc_id.isNull(), doc_id, text).alias("a"), F.xxhash64(F.lit(1), doc_id.isNull(), doc_id, text).alias("b"))
 
 
 def repeated_runs(docs: DataFrame, min_words: int = 50) -> DataFrame:
-    """Every run of whole lines with at least min_words words that an earlier place holds too.
+    """The maximal runs of whole lines, at least min_words words long, that an earlier place holds too.
 
-    Returns _key, doc_id, idx, n_lines, first_doc, first_idx: the least run of lines
-    from idx on that has min_words words, and where it stands first (by doc_id, then
-    line). A longer repeated run is the union of the least runs in it, so these give
-    the maximal runs without naming each of their suffixes.
+    Returns _key, doc_id, idx, n_lines, first_doc, first_idx: a run of n_lines lines from
+    idx on and the first place of its text (by doc_id, then line). n_lines is the longest
+    common prefix of the two suffixes that begin there: the run can be made longer on
+    neither side. A copy whose parts stand first in different places gives a run for each.
 
     How: lines that occur once can't be in a repeated run; what is left falls into
     stretches. Suffixes of the stretches are ranked by prefix doubling: the rank over
     2^k lines is the order of (rank over 2^(k-1) lines here, the same 2^(k-1) lines
-    on). The depth that any run needs is known beforehand (n_lines <= min_words), so
-    there are at most log2(min_words) + 1 rounds however long copies are. Suffixes
-    with equal ranks over n_lines are one interval of the suffix array with a longest
-    common prefix of n_lines or more; its first member stays.
+    on). Every line of a repeated run is in one that has just min_words words: the least
+    from a line on, or the least up to a line. Their numbers of lines n are known
+    beforehand (n <= min_words), so there are at most log2(min_words) + 1 rounds
+    however long copies are. The suffixes whose longest common prefix has n lines or
+    more are an interval of the suffix array: they have equal ranks over the first and
+    over the last 2^k of those lines, 2^k <= n < 2^(k+1). An interval's first member
+    stays. The common prefix of a later member and of the first reaches as far as
+    least runs follow each other in both.
+
+    Hot lines and intervals: counts and minima are taken before rows move, and written, so that
+    joins with them are between two shuffles, whose hot partitions Spark splits.
     """
     ids = docs.select(docs["doc_id"].cast("long").alias("doc_id"), text_of(docs).alias("text"))
-    lines = cut(_line_table(ids.select(_row_key(ids, ids["doc_id"], ids["text"]).alias("_key"), "doc_id", "text")), "lines")
-    common = lines.groupBy("h1", "h2").agg(F.count("*").alias("_n")).where("_n > 1").select("h1", "h2")
+    lines = cut(_line_table(ids.select(_row_key(ids["doc_id"], ids["text"]).alias("_key"), "doc_id", "text")), "lines")
+    common = cut(lines.groupBy("h1", "h2").agg(F.count("*").alias("_n")).where("_n > 1").select("h1", "h2"), "common")
     kept = lines.join(common, ["h1", "h2"]).dropDuplicates(["_key", "idx"])
     in_doc = Window.partitionBy("_key").orderBy("idx")
     kept = kept.withColumn("run", F.col("idx") - F.row_number().over(in_doc))
     stretch = Window.partitionBy("_key", "run").orderBy("idx")
     kept = kept.withColumn("total", F.sum("words").over(Window.partitionBy("_key", "run"))).where(F.col("total") >= min_words)
-    kept = kept.withColumn("before", F.sum("words").over(stretch) - F.col("words"))
-    reach = Window.partitionBy("_key", "run").orderBy("before").rangeBetween(Window.currentRow, min_words - 1)
-    kept = kept.withColumn("n", F.when(F.col("total") - F.col("before") >= min_words, F.count("*").over(reach)))
-    pos = cut(kept.select("_key", "run", "doc_id", "idx", "n", "h1", "h2"), "stretches")
-    depth = pos.agg(F.max("n")).first()[0] or 1
+    kept = kept.withColumn("upto", F.sum("words").over(stretch)).withColumn("before", F.col("upto") - F.col("words"))
+    ahead = Window.partitionBy("_key", "run").orderBy("before").rangeBetween(Window.currentRow, min_words - 1)
+    back = Window.partitionBy("_key", "run").orderBy("upto").rangeBetween(1 - min_words, Window.currentRow)
+    kept = kept.withColumn("n", F.when(F.col("total") - F.col("before") >= min_words, F.count("*").over(ahead))).withColumn("m", F.when(F.col("upto") >= min_words, F.count("*").over(back)))
+    pos = cut(kept.select("_key", "run", "doc_id", "idx", "n", "m", "h1", "h2"), "stretches")
+    depth = pos.agg(F.max(F.greatest("n", "m"))).first()[0] or 1
     levels = ["r0"]
     ranked = pos.join(order_ranks(pos, "h1", "h2").withColumnRenamed("rank", "r0"), ["h1", "h2"]).drop("h1", "h2")
     while 2 ** len(levels) <= depth:
@@ -87,27 +96,37 @@ def repeated_runs(docs: DataFrame, min_words: int = 50) -> DataFrame:
         levels.append(f"r{k}")
     ranked = cut(ranked, "suffixes")
     # the rank over n lines: two overlapping windows of 2^k lines, 2^k <= n < 2^(k+1)
-    whole = ranked.groupBy("_key", "run", "doc_id").agg(F.sort_array(F.collect_list(F.struct("idx", "n", *levels))).alias("s"))
-    starts = whole.select("_key", "run", "doc_id", "s", F.sequence(F.lit(0), F.size("s") - 1).alias("at"))
-
-    def key(i):
-        here, out = F.col("s")[i], None
+    whole = ranked.groupBy("_key", "run", "doc_id").agg(F.sort_array(F.collect_list(F.struct("idx", "n", "m", *levels))).alias("s"))
+    at = F.sequence(F.lit(0), F.size("s") - 1)
+    wide = F.lit(min_words + 1).cast("long")
+    # the least runs that begin at a line and those that end at one, each once, as start * wide + lines
+    least = F.array_distinct(F.filter(F.concat(
+        F.transform(at, lambda i: i * wide + F.col("s")[i]["n"]), F.transform(at, lambda i: (i - F.col("s")[i]["m"] + 1) * wide + F.col("s")[i]["m"])
+    ), lambda x: x.isNotNull()))
+
+    def key(x):
+        i, n, out = F.floor(x / wide).cast("int"), (x % wide).cast("int"), None
         for k, level in reversed(list(enumerate(levels))):
-            pair = F.struct(here[level].alias("a"), F.col("s")[(i + here["n"] - 2**k).cast("int")][level].alias("b"))
-            out = F.when(here["n"] >= 2**k, pair) if out is None else out.when(here["n"] >= 2**k, pair)
-        return F.struct(here["idx"].alias("idx"), here["n"].alias("n"), out.alias("k"))
+            pair = F.struct(F.col("s")[i][level].alias("a"), F.col("s")[(i + n - 2**k).cast("int")][level].alias("b"))
+            out = F.when(n >= 2**k, pair) if out is None else out.when(n >= 2**k, pair)
+        return F.struct(F.col("s")[i]["idx"].alias("idx"), n.alias("n"), out.alias("k"))
 
-    starts = starts.select("_key", "doc_id", F.explode(F.transform("at", key)).alias("x")).where("x.n is not null")
+    starts = whole.select("_key", "doc_id", F.explode(F.transform(least, key)).alias("x"))
     starts = starts.select(
         "_key", F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "_key", F.col("x.idx").alias("idx")).alias("place"),
-        F.col("x.n").cast("int").alias("n"), F.col("x.k.a").alias("a"), F.col("x.k.b").alias("b"),
-    )
-    interval = starts.groupBy("n", "a", "b").agg(F.min("place").alias("first"), F.count("*").alias("m")).where("m > 1").drop("m")
-    later = starts.join(interval, ["n", "a", "b"]).where("place <> first")
-    return later.select(
-        "_key", F.col("place.doc_id").alias("doc_id"), F.col("place.idx").alias("idx"), F.col("n").alias("n_lines"),
-        F.col("first.doc_id").alias("first_doc"), F.col("first.idx").alias("first_idx"),
+        F.col("x.n").alias("n"), F.col("x.k.a").alias("a"), F.col("x.k.b").alias("b"),
     )
+    starts = cut(starts, "starts")
+    interval = cut(starts.groupBy("n", "a", "b").agg(F.min("place").alias("first"), F.count("*").alias("m")).where("m > 1").drop("m"), "intervals")
+    later = starts.join(interval, ["n", "a", "b"]).where("place <> first").select("_key", "place.doc_id", "place.idx", "n", "first")
+    # least runs that overlap or touch, as their first copies do, are parts of one common prefix
+    later = later.withColumn("_shift", F.col("idx") - F.col("first.idx"))
+    beside = Window.partitionBy("_key", "first._key", "_shift").orderBy("idx", "n")
+    ends = F.max(F.col("idx") + F.col("n")).over(beside.rowsBetween(Window.unboundedPreceding, -1))
+    later = later.withColumn("_new", F.when(F.col("idx") <= ends, 0).otherwise(1)).withColumn("_run", F.sum("_new").over(beside.rowsBetween(Window.unboundedPreceding, 0)))
+    return later.groupBy("_key", "doc_id", F.col("first._key").alias("_first"), "_shift", "_run").agg(
+        F.min("idx").alias("idx"), (F.max(F.col("idx") + F.col("n")) - F.min("idx")).cast("int").alias("n_lines"), F.min("first").alias("first")
+    ).select("_key", "doc_id", "idx", "n_lines", F.col("first.doc_id").alias("first_doc"), F.col("first.idx").alias("first_idx"))
 
 
 def drop_repeated_lines(docs: DataFrame, min_words: int = 50) -> DataFrame:
@@ -125,7 +144,7 @@ def drop_repeated_lines(docs: DataFrame, min_words: int = 50) -> DataFrame:
     parts = docs.select(
         *[docs[c] for c in keep if c != "text"], F.split(text, "\n").alias("_lines"),
         F.filter(F.transform(F.split(text, "\n"), lambda x, i: F.when(x.rlike(r"[^\x20\x09-\x0D]"), i)), lambda x: x.isNotNull()).alias("_worded"),
-        _row_key(docs, docs["doc_id"].cast("long"), text).alias("_key"),
+        _row_key(docs["doc_id"].cast("long"), text).alias("_key"),
     ).join(gone, "_key", "left")
     # idx counts lines with words: the line numbers of those, in order, before the join makes them a column
     out = parts.select(

@@ -97,23 +97,13 @@ def test_quality_dictionaries_know_whole_documents(spark):
 def brute_lines(rows, min_words):
     """rows (doc_id, text), distinct: the kept text of each, by comparing all runs of lines."""
     docs = sorted(rows, key=lambda r: (r[0] is None, r[0] or 0))
-    index, first, gone = [], {}, set()
+    first, gone = {}, set()
     for d, (_, text) in enumerate(docs):
-        lines = (text or "").split("\n")
-        index.append([(i, x, len(re.findall(r"[^\x20\x09-\x0D]+", x))) for i, x in enumerate(lines)])
-        index[-1] = [x for x in index[-1] if x[2]]
-    for d, lines in enumerate(index):
-        for i in range(len(lines)):
-            total, j = 0, i
-            while j < len(lines) and total < min_words:
-                total += lines[j][2]
-                j += 1
-            if total >= min_words:
-                key = tuple(x[1] for x in lines[i:j])
-                if key in first:
-                    gone |= {(d, x[0]) for x in lines[i:j]}
-                else:
-                    first[key] = (d, i)
+        lines = [(i, x, len(re.findall(r"[^\x20\x09-\x0D]+", x))) for i, x in enumerate((text or "").split("\n"))]
+        lines = [x for x in lines if x[2]]
+        for i, j in itertools.combinations(range(len(lines) + 1), 2):
+            if sum(x[2] for x in lines[i:j]) >= min_words and first.setdefault(tuple(x[1] for x in lines[i:j]), (d, i)) != (d, i):
+                gone |= {(d, x[0]) for x in lines[i:j]}
     return {r[0]: "\n".join(x for i, x in enumerate((r[1] or "").split("\n")) if (d, i) not in gone) for d, r in enumerate(docs)}
 
 
@@ -130,6 +120,36 @@ def test_lines_against_brute_force(spark, seed):
     assert got == brute_lines(rows, 6)
 
 
+def test_line_runs_equal_their_first_copies(spark):
+    rng = random.Random(7)
+    pool = [" ".join(words(rng, rng.randint(1, 7))) for _ in range(40)]
+    rows = []
+    for i in range(30):
+        lines = [" ".join(words(rng, 3)) for _ in range(rng.randint(0, 4))]
+        for _ in range(3):
+            at = rng.randrange(30)
+            lines += pool[at : at + rng.randint(1, 10)] + [" ".join(words(rng, 4))]
+        rows.append((i, "\n".join(lines)))
+    text = {d: t.split("\n") for d, t in rows}
+    gone = {d: set() for d in text}
+    for r in linededup.repeated_runs(frame(spark, rows), 6).collect():
+        a, b = text[r.doc_id], text[r.first_doc]
+        assert (r.first_doc, r.first_idx) < (r.doc_id, r.idx) and a[r.idx : r.idx + r.n_lines] == b[r.first_idx : r.first_idx + r.n_lines]
+        assert sum(len(x.split()) for x in a[r.idx : r.idx + r.n_lines]) >= 6
+        gone[r.doc_id] |= set(range(r.idx, r.idx + r.n_lines))
+    assert {d: "\n".join(x for i, x in enumerate(lines) if i not in gone[d]) for d, lines in text.items()} == brute_lines(rows, 6)
+
+
+def test_lines_of_a_long_text(spark):
+    rng = random.Random(12)
+    run = [" ".join(words(rng, 10)) for _ in range(3000)]
+    rows = [(1, "\n".join(run)), (2, "\n".join(["own line", *run[500:2500], "tail"])), (3, "\n".join(run[100:103]))]
+    got = {r.doc_id: r.text for r in linededup.drop_repeated_lines(frame(spark, rows)).collect()}
+    assert got == {1: rows[0][1], 2: "own line\ntail", 3: rows[2][1]}
+    runs = [(r.doc_id, r.idx, r.n_lines, r.first_doc, r.first_idx) for r in linededup.repeated_runs(frame(spark, rows)).collect()]
+    assert runs == [(2, 1, 2000, 1, 500)]
+
+
 def test_lines_odd_rows(spark):
     rng = random.Random(1)
     run = "\n".join(" ".join(words(rng, 20)) for _ in range(4))
