@@ -38,20 +38,27 @@ def _coder(dictionary: bytes, level: int) -> zstandard.ZstdCompressor:
     return zstandard.ZstdCompressor(level=level, dict_data=d, write_content_size=False, write_dict_id=False)
 
 
-def _sizes(text: bytes, good: zstandard.ZstdCompressor, bad: zstandard.ZstdCompressor, block: int) -> tuple[float, float]:
-    """(normalised difference, log of the better coder's bytes per byte), over every block of the whole text.
+def _blocks(text: bytes, block: int, most: int | None = None) -> list[bytes]:
+    """A text's blocks; of more than `most`, as many at even steps over the whole text."""
+    n = -(-len(text) // block)
+    at = range(n) if most is None or n <= most else [i * n // most for i in range(most)]
+    return [text[i * block : (i + 1) * block] for i in at]
+
+
+def _sizes(blocks: list[bytes], good: zstandard.ZstdCompressor, bad: zstandard.ZstdCompressor) -> tuple[float, float]:
+    """(normalised difference, log of the better coder's bytes per byte), over the blocks of a text.
 
     Blocks keep the dictionaries at work: in one long frame the text itself would
     soon take their place.
     """
-    g = b = 0
-    for i in range(0, len(text), block):
-        part = text[i : i + block]
+    g = b = n = 0
+    for part in blocks:
         g += len(good.compress(part))
         b += len(bad.compress(part))
-    if not text:
+        n += len(part)
+    if not n:
         return 0.0, 0.0
-    return (b - g) / (b + g), math.log(min(b, g) / len(text))
+    return (b - g) / (b + g), math.log(min(b, g) / n)
 
 
 def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3) -> np.ndarray:
@@ -70,14 +77,15 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3) -> np.ndarray:
 
 
 def fit_quality(
-    docs: DataFrame, labels: DataFrame, rows_per_class: int = 3000, dict_bytes: int = 112_640, block: int = 512, level: int = 3
+    docs: DataFrame, labels: DataFrame, rows_per_class: int = 3000, dict_bytes: int = 112_640, block: int = 512, level: int = 3, blocks_per_row: int = 64
 ) -> QualityModel:
-    """Fit on at most rows_per_class labelled documents of either class.
+    """Fit on at most rows_per_class labelled documents of either class, and of each on at most blocks_per_row blocks.
 
-    The sample is bounded by that documented parameter and picked by a hash of the
-    id, never from held-out ids. Half of it builds the dictionaries, from every block
-    of its texts; the other half the calibration, so that scores aren't flattered by
-    text the dictionaries hold.
+    The sample is bounded by these two parameters, whatever the tables and texts: 196 MB
+    at most with the defaults. Documents are picked by a hash of the id, never from
+    held-out ids; of a text with more blocks those at even steps from its start to its end
+    count. Half of the documents build the dictionaries; the other half the calibration,
+    so that scores aren't flattered by text the dictionaries hold. Scoring reads all blocks.
     Ids with contradicting labels and null ids or labels are left out. Without both
     classes the model knows nothing and scores everything 0.5.
     """
@@ -89,6 +97,12 @@ def fit_quality(
         .where("quality = _most")
         .drop("_most")
     )
+
+    def cut_up(batches):
+        for b in batches:
+            parts = [_blocks(t.encode("utf-8", "replace"), block, blocks_per_row) for t in b.column("text").to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("quality"), pa.array(parts, pa.list_(pa.binary()))], names=["doc_id", "quality", "blocks"])
+
     order = F.xxhash64(F.lit("quality"), "doc_id")
     picked = [ids.where(F.col("quality") == q).orderBy(order, "doc_id").limit(rows_per_class) for q in (0, 1)]
     sample = picked[0].unionByName(picked[1])  # 2 * rows_per_class ids at most
@@ -97,25 +111,26 @@ def fit_quality(
         .join(F.broadcast(sample), "doc_id")
         .groupBy("doc_id", "quality")
         .agg(F.min("text").alias("text"))
+        .mapInArrow(cut_up, "doc_id long, quality int, blocks array<binary>")
         .orderBy(F.xxhash64(F.lit("part"), "doc_id"), "doc_id")
-        .collect()
+        .toArrow()
     )
-    texts: dict[tuple[int, int], list[bytes]] = {(q, h): [] for q in (0, 1) for h in (0, 1)}
+    texts: dict[tuple[int, int], list[list[bytes]]] = {(q, h): [] for q in (0, 1) for h in (0, 1)}
     n_of = {0: 0, 1: 0}
-    for r in rows:
-        texts[r["quality"], n_of[r["quality"]] % 2].append(r["text"].encode())
-        n_of[r["quality"]] += 1
+    for q, blocks in zip(rows.column("quality").to_pylist(), rows.column("blocks").to_pylist()):
+        texts[q, n_of[q] % 2].append(blocks)
+        n_of[q] += 1
     if not all(texts[q, 0] and texts[q, 1] for q in (0, 1)):
         return QualityModel(b"", b"", block, level, (0.0,) * 3, (0.0,) * 2, (1.0,) * 2)
     dictionaries = []
     for q in (1, 0):
-        parts = [t[i : i + block] for t in texts[q, 0] for i in range(0, len(t), block)]
+        parts = [p for t in texts[q, 0] for p in t]
         try:
             dictionaries.append(zstandard.train_dictionary(dict_bytes, parts).as_bytes())
         except zstandard.ZstdError:  # too little text to train on: the text itself
             dictionaries.append(b"".join(parts)[:dict_bytes].ljust(8))
     good, bad = (_coder(d, level) for d in dictionaries)
-    x = np.array([_sizes(t, good, bad, block) for q in (0, 1) for t in texts[q, 1]])
+    x = np.array([_sizes(t, good, bad) for q in (0, 1) for t in texts[q, 1]])
     y = np.array([float(q) for q in (0, 1) for _ in texts[q, 1]])
     mean, scale = x.mean(0), x.std(0) + 1e-12
     w = _logistic((x - mean) / scale, y)
@@ -137,7 +152,7 @@ class _Scorer:
         """An empty text is no evidence either way: it gets the score of the mean."""
         if not texts:
             return np.zeros(0)
-        x = np.array([_sizes((t or "").encode(), *self.coders, self.block) if self.coders else (0.0, 0.0) for t in texts])
+        x = np.array([_sizes(_blocks((t or "").encode("utf-8", "replace"), self.block), *self.coders) if self.coders else (0.0, 0.0) for t in texts])
         z = (x - self.mean) / self.scale
         z[[not t for t in texts]] = 0
         return 1 / (1 + np.exp(-np.clip(self.w[0] + z @ self.w[1:], -30, 30)))
