@@ -42,7 +42,7 @@ def text_of(df: DataFrame, name: str = "text") -> Column:
     return F.coalesce(df[name].cast("string"), F.lit(""))
 
 
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame) -> DataFrame:
     """Connected components of edges(a, b): rows (node, root), root the smallest node.
 
     Alternating large-star and small-star passes: each pass is one shuffle by node,
@@ -54,7 +54,7 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")
     )
     cur, last = cut(both.distinct(), "cc"), None
-    for _ in range(max_rounds):
+    while True:  # roots only ever fall, so it ends
         # every node adopts the smallest node among itself and its neighbours
         sym = cur.select(F.col("hi").alias("n"), F.col("lo").alias("m")).unionByName(
             cur.select(F.col("lo").alias("n"), F.col("hi").alias("m"))
@@ -82,6 +82,4 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         if state["n"] == state["d"] and now == last:  # one parent each, and nothing moved
             break
         last = now
-    else:
-        raise RuntimeError("components did not settle; raise max_rounds")
     return cur.select(F.col("hi").alias("node"), F.col("lo").alias("root"))

@@ -15,10 +15,6 @@ from ..session import cut
 from .common import components
 
 
-#: Lengths of vectors in one search: a property of models, not of data.
-MAX_DIMS = 1000
-
-
 def finite(vec) -> F.Column:
     """True where a vector is there, has components, and none is null or not finite."""
     return F.coalesce(
@@ -54,7 +50,7 @@ def _best(score: np.ndarray, ids: np.ndarray, k: int) -> Iterator[tuple[int, int
 
 
 def top_k(
-    queries: DataFrame, data: DataFrame, k: int = 5, pivots: int = 64, block: int = 4096, fit_rows: int = 4096, sample_seed: int = 3
+    queries: DataFrame, data: DataFrame, k: int = 5, pivots: int = 64, block: int = 4096, fit_rows: int = 4096, sample_seed: int = 3, lengths: int = 8
 ) -> DataFrame:
     """query_id, rank, vec_id, score: the k largest inner products of each query with the rows of data, itself left out.
 
@@ -62,13 +58,15 @@ def top_k(
     neighbour once each data vector gets one more component, sqrt(M^2 - |v|^2), M the
     largest norm, and each query a zero. Then a Voronoi join: pivots are picked from
     fit_rows rows (they steer only the pruning); every row goes to its nearest pivot's
-    cell; one small summary a cell (its rows, radius, k nearest distances to its
+    cell; one small summary a cell (its rows, radius, the k + 1 ids nearest to its
     pivot) bounds the k-th distance of every query of a query cell; a data row is
     copied to just those query cells whose bound it can meet, cells being taken together
-    in groups of about `block` queries; each unit of about block queries and 2 * block
-    data rows is solved by itself and units are merged by rank. Hot cells are dealt to
-    many units by a hash of the id. Distances are floating point
-    and are compared with slack; scores are whole numbers.
+    in groups of about `block` queries; data cells are taken together in groups of about
+    2 * block rows, and queries are copied to just those that hold a cell that theirs can
+    meet. Each unit of a query group and a data group is solved by itself and units are merged by
+    rank. Hot cells are dealt to many units by a hash of the id. Distances are floating
+    point and are compared with slack; scores are whole numbers. Cells are for the
+    `lengths` most frequent lengths of vectors.
 
     Rows with null ids or vectors are left out; repeated rows each count; with fewer
     than k candidates all are returned; vectors of unlike length never meet.
@@ -76,28 +74,40 @@ def top_k(
     spark = data.sparkSession
     q = queries.select(F.col("vec_id").cast("long").alias("vec_id"), "vec", F.size("vec").alias("dim")).where("vec_id is not null and vec is not null")
     d = data.select(F.col("vec_id").cast("long").alias("vec_id"), "vec", F.size("vec").alias("dim")).where("vec_id is not null and vec is not null")
+    # a few lengths, the most frequent, are searched by cells; queries of others meet the data of their length in units
+    common = [r["dim"] for r in q.groupBy("dim").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "dim").limit(lengths + 1).collect()]
     out = None
-    dims = sorted(r["dim"] for r in q.select("dim").distinct().limit(MAX_DIMS + 1).collect())
-    if len(dims) > MAX_DIMS:
-        raise ValueError("more lengths of vectors than one search may hold")
-    for dim in dims:
+    for dim in common[:lengths]:
         part = _top_k_dim(q.where(F.col("dim") == dim).drop("dim"), d.where(F.col("dim") == dim).drop("dim"), k, pivots, block, fit_rows, sample_seed)
         out = part if out is None else out.unionByName(part)
+    if len(common) > lengths:
+        other = ~F.col("dim").isin(common[:lengths])
+        part = _top_k_rest(q.where(other), d.where(other), k, block)
+        out = part if out is None else out.unionByName(part)
     if out is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
     return out
 
 
+def _top_k_rest(q: DataFrame, d: DataFrame, k: int, block: int) -> DataFrame:
+    """Each length is one cell whose bound is met by all; its queries and rows are dealt in units, and a unit of either meets each of the other."""
+    of_q = q.groupBy("dim").agg(F.ceil(F.count("*") / block).cast("int").alias("q_parts"))
+    of_d = d.groupBy("dim").agg(F.ceil(F.count("*") / (2 * block)).cast("int").alias("d_parts"))
+    parts = cut(of_q.join(of_d, "dim"), "lengths")
+    mine = F.pmod(F.xxhash64("vec_id"), F.col("parts")).cast("int")
+    left = q.join(parts, "dim").withColumn("parts", F.col("q_parts")).select(F.col("dim").alias("g"), mine.alias("part"), F.explode(F.sequence(F.lit(0), F.col("d_parts") - 1)).alias("unit"), "vec_id", "vec")
+    right = d.join(parts, "dim").withColumn("parts", F.col("d_parts")).select(F.col("dim").alias("g"), F.explode(F.sequence(F.lit(0), F.col("q_parts") - 1)).alias("part"), mine.alias("unit"), "vec_id", "vec")
+    return _solved(left, right, k)
+
+
 def _top_k_dim(q: DataFrame, d: DataFrame, k: int, pivots: int, block: int, fit_rows: int, seed: int) -> DataFrame:
     spark = d.sparkSession
     empty = spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
     norm2 = F.aggregate("vec", F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double"))
-    top = d.agg(F.max(norm2).alias("m"), F.count("*").alias("n")).first()
-    if not top["n"]:
+    big = d.agg(F.max(norm2)).first()[0]
+    if big is None:
         return empty
-    big, n_data = float(top["m"]), int(top["n"])
-    # rows that share an id are all a query's own: the bounds below look past as many
-    own = int(d.groupBy("vec_id").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0])
+    big = float(big)
     # bounded by fit_rows; picks pivots, never results
     fit = d.orderBy(F.xxhash64(F.lit(seed), "vec_id"), "vec_id").limit(fit_rows).select("vec").toArrow()
     base = np.unique(_matrix(fit.column("vec")), axis=0)
@@ -132,75 +142,117 @@ def _top_k_dim(q: DataFrame, d: DataFrame, k: int, pivots: int, block: int, fit_
 
     shape = "vec_id long, vec array<long>, cell int, dist double"
     qs, ds = q.mapInArrow(assign(True), shape), d.mapInArrow(assign(False), shape)
-    # summaries: at most `pivots` rows each, k + own numbers a cell
+    # summaries: of a cell its rows, radius and, of the k + 1 ids nearest to its pivot, the nearest row
     q_cells = {r["cell"]: (r["u"], r["n"]) for r in qs.groupBy("cell").agg(F.max("dist").alias("u"), F.count("*").alias("n")).collect()}
-    near_k = ds.select("cell", "dist").mapInPandas(lambda it: (x.groupby("cell").dist.nsmallest(k + own).reset_index()[["cell", "dist"]] for x in it if len(x)), "cell int, dist double")
-    nearest: dict[int, list[float]] = {}
-    for r in near_k.groupBy("cell").agg(F.slice(F.sort_array(F.collect_list("dist")), 1, k + own).alias("d")).collect():
-        nearest[r["cell"]] = r["d"]
+
+    def summed(frames):
+        """At the end of a task: one row for each cell and near id."""
+        near, of = None, {}
+        for x in frames:
+            for c, u, n in x.groupby("cell").dist.agg(["max", "size"]).itertuples():
+                was = of.get(c, (0.0, 0))
+                of[c] = (max(was[0], u), was[1] + n)
+            x = x.groupby(["cell", "vec_id"], as_index=False).dist.min()
+            near = x if near is None else pd.concat([near, x]).groupby(["cell", "vec_id"], as_index=False).dist.min()
+            near = near.sort_values("dist").groupby("cell").head(k + 1)
+        if near is not None:
+            first = ~near.duplicated("cell")
+            near["u"] = [of[c][0] for c in near.cell]
+            near["n"] = [of[c][1] if f else 0 for c, f in zip(near.cell, first)]
+            yield near[["cell", "vec_id", "dist", "u", "n"]]
+
+    summary = cut(ds.select("cell", "vec_id", "dist").mapInPandas(summed, "cell int, vec_id long, dist double, u double, n long"), "cells")
+    d_cells = {r["cell"]: (r["u"], r["n"]) for r in summary.groupBy("cell").agg(F.max("u").alias("u"), F.sum("n").alias("n")).collect()}
+    nearest = Window.partitionBy("cell").orderBy("dist", "vec_id")
+    near = summary.groupBy("cell", "vec_id").agg(F.min("dist").alias("dist")).withColumn("_r", F.row_number().over(nearest)).where(F.col("_r") <= k + 1)
+    near = [(r["cell"], r["vec_id"], r["dist"]) for r in near.collect()]  # pivots * (k + 1) rows at most
     between = np.sqrt(np.maximum(0, (piv**2).sum(1)[:, None] + (piv**2).sum(1)[None] - 2 * piv @ piv.T))
-    # no query of cell g is farther from its k-th neighbour (itself not counted) than theta[g]
+    # no query of cell g is farther from its k-th neighbour than theta[g]: of k + 1 ids, k at least aren't the query's own
     theta = {}
     for g, (u, _) in q_cells.items():
-        reach = sorted(u + between[g, c] + x for c, xs in nearest.items() for x in xs)
-        theta[g] = reach[k + own - 1] + slack if len(reach) >= k + own else math.inf
+        theta[g], ids = math.inf, set()
+        for x, i in sorted((u + between[g, c] + x, i) for c, i, x in near):
+            ids.add(i)
+            if len(ids) == k + 1:
+                theta[g] = x + slack
+                break
     if not theta:
         return empty
-    # query cells in a chain of near neighbours, cut into groups of about `block` queries: a data
-    # row is copied to a group once, whichever of its cells it can matter to
-    chain, rest = [], set(theta)
-    at = min(rest)
-    while rest:
-        chain.append(at)
-        rest.discard(at)
-        if rest:
-            at = min(rest, key=lambda c: (between[chain[-1], c], c))
-    group_of, sizes = {}, []
-    for c in chain:
-        if not sizes or sizes[-1] + q_cells[c][1] > block:
-            sizes.append(0)
-        group_of[c] = len(sizes) - 1
-        sizes[-1] += q_cells[c][1]
-    cells = np.array(chain, int)
-    radius, bound = np.array([q_cells[c][0] for c in chain]), np.array([theta[c] for c in chain])
-    member = np.zeros((len(chain), len(sizes)), bool)
-    member[np.arange(len(chain)), [group_of[c] for c in chain]] = True
-    parts = [max(1, -(-n // block)) for n in sizes]  # a hot cell's queries in blocks
-    units = max(1, -(-n_data // (2 * block)))
-
-    def spread(ids: np.ndarray, over: int) -> np.ndarray:
+    # cells in a chain of near neighbours, cut into groups: a row is copied to a group once, whichever of its cells it can matter to
+    q_of, q_sizes = _grouped({c: n for c, (_, n) in q_cells.items()}, between, block)
+    d_of, d_sizes = _grouped({c: n for c, (_, n) in d_cells.items()}, between, 2 * block)
+    cells = np.array(sorted(q_of), int)
+    radius, bound = np.array([q_cells[c][0] for c in cells]), np.array([theta[c] for c in cells])
+    member = np.zeros((len(cells), len(q_sizes)), bool)
+    member[np.arange(len(cells)), [q_of[c] for c in cells]] = True
+    parts = [max(1, -(-n // block)) for n in q_sizes]  # a hot cell's queries in blocks
+    units = [max(1, -(-n // (2 * block))) for n in d_sizes]  # a hot cell's rows in units
+    first_unit = np.concatenate([[0], np.cumsum(units)])
+    # data groups that hold a cell any of whose rows can be near enough to a query group's cell
+    meets = np.zeros((len(q_sizes), len(d_sizes)), bool)
+    for g in q_of:
+        for c, (u, _) in d_cells.items():
+            if between[g, c] - q_cells[g][0] - u <= theta[g] + slack:
+                meets[q_of[g], d_of[c]] = True
+    reached = [np.concatenate([np.arange(first_unit[h], first_unit[h + 1]) for h in np.flatnonzero(row)] or [np.zeros(0, np.int64)]) for row in meets]
+
+    def spread(ids: np.ndarray, over: np.ndarray) -> np.ndarray:
         return (ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(33)).astype(np.int64) % over
 
+    def dealt(b, row, *columns):
+        for i in range(0, len(row), 20_000):
+            r = pa.array(row[i : i + 20_000])
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(x[i : i + 20_000].astype(np.int32)) for x in columns] + [b.column("vec_id").take(r), b.column("vec").take(r)], names=["g", "part", "unit", "vec_id", "vec"])
+
     def copies(batches):
         """A data row to the query groups that it can be a neighbour in."""
+        of = np.zeros(len(piv), int)
+        of[list(d_of)] = list(d_of.values())
         for b in batches:
-            near = far(_matrix(b.column("vec")), False)[:, cells] - radius[None] <= bound[None] + slack
-            ids = np.asarray(b.column("vec_id"))
+            dist = far(_matrix(b.column("vec")), False)
+            near = dist[:, cells] - radius[None] <= bound[None] + slack
+            h = of[dist.argmin(1)]
+            unit = first_unit[h] + spread(np.asarray(b.column("vec_id")), np.array(units)[h])
             row, g = np.nonzero(near @ member)
             again = np.array(parts)[g]
             row, g = np.repeat(row, again), np.repeat(g, again)
             part = np.concatenate([np.arange(n) for n in again]) if len(again) else again
-            unit = spread(ids[row], units)
-            for i in range(0, len(row), 20_000):
-                cut_at = slice(i, i + 20_000)
-                r = pa.array(row[cut_at])
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(x[cut_at].astype(np.int32)) for x in (g, part, unit)] + [b.column("vec_id").take(r), b.column("vec").take(r)],
-                    names=["g", "part", "unit", "vec_id", "vec"],
-                )
+            yield from dealt(b, row, g, part, unit[row])
 
     def placed(batches):
-        of = np.full(len(piv), -1)
-        of[cells] = [group_of[c] for c in chain]
+        """A query to the units of data that its group can reach."""
+        of = np.zeros(len(piv), int)
+        of[list(q_of)] = list(q_of.values())
         for b in batches:
             g = of[np.asarray(b.column("cell"))]
             part = spread(np.asarray(b.column("vec_id")), 1 << 20) % np.array(parts)[g]
-            yield pa.RecordBatch.from_arrays([pa.array(g.astype(np.int32)), pa.array(part.astype(np.int32)), b.column("vec_id"), b.column("vec")], names=["g", "part", "vec_id", "vec"])
+            row = np.repeat(np.arange(len(g)), [len(reached[x]) for x in g])
+            unit = np.concatenate([reached[x] for x in g]) if len(g) else g
+            yield from dealt(b, row, g[row], part[row], unit)
+
+    shape = "g int, part int, unit int, vec_id long, vec array<long>"
+    return _solved(qs.select("vec_id", "vec", "cell").mapInArrow(placed, shape), d.mapInArrow(copies, shape), k)
+
+
+def _grouped(sizes: dict[int, int], between: np.ndarray, most: int) -> tuple[dict[int, int], list[int]]:
+    """Group of each cell and the groups' sizes: a chain of near cells, cut where a group would pass `most`."""
+    chain, rest = [], set(sizes)
+    while rest:
+        at = min(rest, key=lambda c: (between[chain[-1], c] if chain else 0, c))
+        chain.append(at)
+        rest.discard(at)
+    group_of, totals = {}, []
+    for c in chain:
+        if not totals or totals[-1] + sizes[c] > most:
+            totals.append(0)
+        group_of[c] = len(totals) - 1
+        totals[-1] += sizes[c]
+    return group_of, totals
 
-    key = ["g", "part", "unit"]
-    data_side = d.mapInArrow(copies, "g int, part int, unit int, vec_id long, vec array<long>")
-    query_side = qs.select("vec_id", "vec", "cell").mapInArrow(placed, "g int, part int, vec_id long, vec array<long>")
-    query_side = query_side.withColumn("unit", F.explode(F.sequence(F.lit(0), F.lit(units - 1))))
+
+def _solved(query_side: DataFrame, data_side: DataFrame, k: int) -> DataFrame:
+    """query_id, rank, vec_id, score: units (g, part, unit) solved one by one, then merged by rank."""
 
     def solve(_, left, right):
         empty_rows = pd.DataFrame({"query_id": np.zeros(0, np.int64), "vec_id": np.zeros(0, np.int64), "score": np.zeros(0, np.int64)})
@@ -215,9 +267,8 @@ def _top_k_dim(q: DataFrame, d: DataFrame, k: int, pivots: int, block: int, fit_
             rows += [(int(qi[i + r]), int(di[c]), int(s[r, c])) for r, c in _best(s, di, k) if s[r, c] != np.iinfo(np.int64).min]
         return pd.DataFrame(rows, columns=["query_id", "vec_id", "score"]) if rows else empty_rows
 
-    found = (
-        query_side.groupBy(*key).cogroup(data_side.groupBy(*key)).applyInPandas(solve, "query_id long, vec_id long, score long")
-    )
+    key = ["g", "part", "unit"]
+    found = query_side.groupBy(*key).cogroup(data_side.groupBy(*key)).applyInPandas(solve, "query_id long, vec_id long, score long")
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return found.withColumn("rank", rank.cast("int")).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
@@ -255,14 +306,17 @@ def near_links(vectors: DataFrame, threshold: float = 0.95, tile: int = 6144) ->
     """
     rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").alias("v"))
     good = finite(F.col("v")) & F.exists("v", lambda x: x.cast("double") != 0) & F.col("vec_id").isNotNull()
-    usable = rows.where(good).select("vec_id", F.transform("v", lambda x: x.cast("double")).alias("v"))
+    # components travel in the type that they came in: of floats, half the bytes of doubles
+    item = vectors.schema["embedding"].dataType.elementType.simpleString()
+    kind = item if item in ("float", "double") else "double"
+    usable = rows.where(good).select("vec_id", F.transform("v", lambda x: x.cast(kind)).alias("v"))
     usable = usable.withColumn("h", F.struct(F.xxhash64("v").alias("a"), F.xxhash64(F.lit(1), "v").alias("b")))
     # copies meet before the shuffle; a class is its smallest id, with its number of rows
     classes = cut(usable.groupBy("h").agg(F.min("vec_id").alias("node"), F.count("*").alias("m"), F.first("v").alias("v")), "vectors")
     n = classes.count()
     tiles = max(1, -(-n // tile))
     dealt = classes.select(
-        "node", "m", F.size("v").alias("dim"), F.transform("v", lambda x: x).alias("v"), F.pmod(F.xxhash64("node"), F.lit(tiles)).cast("int").alias("t")
+        "node", "m", F.size("v").alias("dim"), "v", F.pmod(F.xxhash64("node"), F.lit(tiles)).cast("int").alias("t")
     )
     # tile t meets tile u in task (min, max)
     placed = dealt.withColumn("u", F.explode(F.sequence(F.lit(0), F.lit(tiles - 1)))).select(
@@ -280,9 +334,12 @@ def near_links(vectors: DataFrame, threshold: float = 0.95, tile: int = 6144) ->
         classes.select("h", "node", "m").join(links, "node", "left")
         .join(comp.withColumnRenamed("root", "_root"), "node", "left")
         .select("h", (F.col("m") - 1 + F.coalesce("links", F.lit(0))).alias("n"), F.coalesce("_root", "node").alias("c"))
+        .where((F.col("n") > 0) | (F.col("c") != F.col("node")))
     )
+    # written: the join is between two shuffles, and Spark splits the partition of a vector that very many rows hold
+    state = cut(state, "classes")
     h = F.when(good, F.struct(
-        F.xxhash64(F.transform("v", lambda x: x.cast("double"))).alias("a"), F.xxhash64(F.lit(1), F.transform("v", lambda x: x.cast("double"))).alias("b")))
+        F.xxhash64(F.transform("v", lambda x: x.cast(kind))).alias("a"), F.xxhash64(F.lit(1), F.transform("v", lambda x: x.cast(kind))).alias("b")))
     out = rows.select("vec_id", h.alias("h")).join(state, "h", "left")
     component = F.coalesce("c", "vec_id")
     return out.select(
