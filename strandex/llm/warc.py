@@ -9,6 +9,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..session import cut
+
 CRLF = "\r\n"
 #: Payloads under this many bytes are never deduplicated: a revisit would be no smaller.
 MIN_REVISIT_BYTES = 100
@@ -30,35 +32,42 @@ def _record(head: list[tuple[str, Column]], block: Column) -> Column:
     )
 
 
-def captures(pages: DataFrame, min_bytes: int = MIN_REVISIT_BYTES) -> DataFrame:
-    """page_id, url, html, digest, bytes, capture (unique), first (page that holds an equal payload first, or null).
+def captures(pages: DataFrame, min_bytes: int = MIN_REVISIT_BYTES) -> tuple[DataFrame, int]:
+    """page_id, url, html, digest, bytes, capture (unique), first (id and url of the page that holds an equal payload first, or null), and the bytes of the largest payload.
 
-    Equal payloads meet by digest; only their smallest ids are aggregated, and the
-    join back is skew-safe, as copies are on its one large side.
+    Equal payloads meet by digest. Only ids are aggregated, before they move, and
+    written: the join back is between two shuffles, so that Spark splits a payload that
+    very many pages hold. Payloads too small to be a revisit keep apart.
     """
     rows = pages.select(
         F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html")
     ).withColumn("digest", F.sha2("html", 256)).withColumn("bytes", F.octet_length("html").cast("long"))
-    least = (
-        rows.where(F.col("bytes") >= min_bytes).groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("_n")).where("_n > 1").drop("_n")
+    seen = rows.where(F.col("bytes") >= min_bytes).groupBy("digest").agg(
+        F.min(F.when(F.col("page_id").isNotNull(), F.struct("page_id", "url"))).alias("first"), F.count("*").alias("n"), F.max("bytes").alias("bytes")
     )
-    joined = rows.join(least, "digest", "left")
+    seen = cut(seen, "digests")
+    most = seen.agg(F.max("bytes")).first()[0] or min_bytes
+    shared = seen.where("n > 1").select(F.col("digest").alias("_d"), "first")
+    key = F.when(F.col("bytes") >= min_bytes, F.col("digest")).otherwise(F.concat(F.lit("-"), F.xxhash64("page_id", "url").cast("string")))
+    joined = rows.withColumn("_key", key).join(shared, F.col("_key") == F.col("_d"), "left").drop("_key", "_d")
     # the row's own number makes captures of repeated rows differ
-    return joined.withColumn("capture", F.concat_ws("|", "page_id", "digest", F.monotonically_increasing_id().cast("string")))
+    return joined.withColumn("capture", F.concat_ws("|", "page_id", "digest", F.monotonically_increasing_id().cast("string"))), int(most)
 
 
-def write_warc(pages: DataFrame, path: str, date: str = "2000-01-01T00:00:00Z", records_per_file: int = 30_000) -> None:
+def write_warc(pages: DataFrame, path: str, date: str = "2000-01-01T00:00:00Z", records_per_file: int = 30_000, bytes_per_file: int = 1 << 30) -> None:
     """Write request, response (or revisit) and metadata records, concurrent to each other, as gzipped WARC files.
 
     Any file system that Spark writes to will do. Files hold records_per_file records
-    at most, so a reader's task stays small. Nulls: a null html is an empty payload;
+    at most, and no more than bytes_per_file would hold of the largest payload there
+    is, so that a reader's task stays small. Nulls: a null html is an empty payload;
     a null url gives no WARC-Target-URI; line ends in a url are percent-encoded; a
     null page_id gives no id, and never counts as the smallest.
     """
-    c = captures(pages)
+    c, most = captures(pages)
+    records_per_file = max(3, min(records_per_file, 3 * (bytes_per_file // most)))
     main, request, meta = (_uuid(F.concat(F.lit(k), F.col("capture"))) for k in ("main", "request", "metadata"))
-    url = F.regexp_replace(F.regexp_replace("url", "\r", "%0D"), "\n", "%0A")
-    revisit = F.col("first").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("first"))
+    url, first_url = (F.regexp_replace(F.regexp_replace(x, "\r", "%0D"), "\n", "%0A") for x in ("url", "first.url"))
+    revisit = F.col("first").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("first.page_id"))
     http = F.concat(F.lit(f"HTTP/1.1 200 OK{CRLF}Content-Type: text/html; charset=utf-8{CRLF}{CRLF}"))
     shared = [("WARC-Date", F.lit(date)), ("WARC-Target-URI", url)]
     page = F.concat(F.lit("page-id: "), F.coalesce(F.col("page_id").cast("string"), F.lit("")), F.lit(CRLF))
@@ -73,7 +82,9 @@ def write_warc(pages: DataFrame, path: str, date: str = "2000-01-01T00:00:00Z",
                 ("WARC-Payload-Digest", F.concat(F.lit("sha256:"), F.col("digest"))),
                 ("WARC-Payload-Length", F.col("bytes").cast("string")),
                 ("WARC-Profile", F.when(revisit, "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest")),
-                ("WARC-Refers-To-Page", F.when(revisit, F.col("first").cast("string"))),
+                ("WARC-Refers-To-Target-URI", F.when(revisit, first_url)),
+                ("WARC-Refers-To-Date", F.when(revisit, F.lit(date))),
+                ("WARC-Refers-To-Page", F.when(revisit, F.col("first.page_id").cast("string"))),
                 ("Content-Type", F.lit("application/http;msgtype=response")),
             ],
             F.concat(http, F.when(revisit, "").otherwise(F.col("html"))),
@@ -87,7 +98,7 @@ def write_warc(pages: DataFrame, path: str, date: str = "2000-01-01T00:00:00Z",
     lines.write.option("lineSep", CRLF + CRLF).option("compression", "gzip").option("maxRecordsPerFile", records_per_file).text(path)
 
 
-RECORD = "file string, record_type string, record_id string, concurrent_to string, url string, digest string, stated_digest string, stated_bytes long, payload_bytes long, refers_to long, page_id long, http_status int, payload string"
+RECORD = "file string, record_type string, record_id string, concurrent_to string, url string, digest string, stated_digest string, stated_bytes long, payload_bytes long, intact boolean, refers_to long, page_id long, http_status int, payload string"
 
 
 class _Bytes:
@@ -157,6 +168,7 @@ def _records(path: str, raw: bytes, with_payload: bool):
         if kind == "response":
             http, _, payload = body.partition(b"\r\n\r\n")
             row |= {"http_status": int(http.split(b" ", 2)[1]), "digest": hashlib.sha256(payload).hexdigest(), "payload_bytes": len(payload)}
+            row["intact"] = row["stated_digest"] in (None, f"sha256:{row['digest']}")
             if with_payload:
                 row["payload"] = payload.decode("utf-8", "replace")
         elif kind == "revisit":
@@ -168,8 +180,8 @@ def _records(path: str, raw: bytes, with_payload: bool):
 
 
 def read_warc(spark: SparkSession, path: str, with_payload: bool = True) -> DataFrame:
-    """One row for each record of the archives under path; digests are computed from the payloads read."""
-    kinds = {"string": pa.string(), "long": pa.int64(), "int": pa.int32()}
+    """One row for each record of the archives under path; digests are computed from the payloads read, `intact` tells if they are as stated."""
+    kinds = {"string": pa.string(), "long": pa.int64(), "int": pa.int32(), "boolean": pa.bool_()}
     schema = pa.schema([(x.split()[0], kinds[x.split()[1]]) for x in RECORD.split(", ")])
 
     def run(batches):
@@ -200,20 +212,29 @@ def assemble(records: DataFrame) -> DataFrame:
 
     return records.groupBy(F.coalesce("concurrent_to", "record_id").alias("capture")).agg(
         one(["request"], "record_id", "url").alias("request"),
-        one(["response", "revisit"], "record_id", "record_type", "url", "digest", "stated_digest", "stated_bytes", "payload_bytes", "refers_to", "http_status", "payload").alias("response"),
+        one(["response", "revisit"], "record_id", "record_type", "url", "digest", "stated_digest", "stated_bytes", "payload_bytes", "intact", "refers_to", "http_status", "payload").alias("response"),
         one(["metadata"], "record_id", "page_id").alias("metadata"),
     )
 
 
-def page_rows(captured: DataFrame) -> DataFrame:
+def page_rows(captured: DataFrame, min_bytes: int = MIN_REVISIT_BYTES) -> DataFrame:
     """page_id, payload_bytes, payload_digest, record_type, refers_to of assembled captures.
 
-    A revisit's payload is that of the response it refers to, found by digest; where
-    the archive lacks it, what the revisit states holds.
+    A revisit's payload is that of the response with the stated digest, where the
+    archives hold it: size, digest and page come from there. Where they don't, what the
+    revisit states holds.
     """
     flat = captured.select(
         F.col("metadata.page_id").alias("page_id"), F.col("response.record_type").alias("record_type"), F.col("response.refers_to").alias("refers_to"),
         F.coalesce("response.digest", F.regexp_replace("response.stated_digest", "^sha256:", "")).alias("payload_digest"),
         F.coalesce("response.payload_bytes", "response.stated_bytes").alias("payload_bytes"),
     )
-    return flat.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+    flat = cut(flat, "captures")
+    held = flat.where((F.col("record_type") == "response") & (F.col("payload_bytes") >= min_bytes))
+    held = held.groupBy(F.col("payload_digest").alias("_d")).agg(F.min("page_id").alias("_page"), F.max("payload_bytes").alias("_bytes"))
+    wanted = flat.where("record_type = 'revisit'").select(F.col("payload_digest").alias("_d")).distinct()
+    found = cut(held.join(wanted, "_d", "left_semi"), "responses")
+    # other rows keep apart: they have no response to look for
+    key = F.when(F.col("record_type") == "revisit", F.col("payload_digest")).otherwise(F.concat_ws("-", F.lit(""), F.col("page_id").cast("string"), F.col("payload_digest")))
+    out = flat.withColumn("_key", key).join(found, F.col("_key") == F.col("_d"), "left")
+    return out.select("page_id", F.coalesce("_bytes", "payload_bytes").alias("payload_bytes"), "payload_digest", "record_type", F.coalesce("_page", "refers_to").alias("refers_to"))
