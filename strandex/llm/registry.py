@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..session import scratch_path, table
+from ..session import cut, scratch_path, table
 from . import htmltext, linededup, mixing, pieces, quality, secrets, shingles, vectors, warc
 
 #: Where the public tokenizer files are; a parameter of the operators.
@@ -52,7 +52,8 @@ def op7_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    return secrets.digest(secrets.locate(docs, secrets.scan_unseen(docs)))
+    ledger = cut(secrets.extend_ledger(docs), "ledger")
+    return secrets.digest(secrets.locate(docs, ledger))
 
 
 def op9_near_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:

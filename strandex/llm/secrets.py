@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import text_of
@@ -17,31 +17,32 @@ RULES = (
 VERSION = "base-1"
 
 
-def _spans(text: Column, kind: int, pattern: str, group: int, least: int) -> Column:
-    """Array of (start, kind, end) in code points, leftmost and non-overlapping."""
+def _matches(text: Column, kind: int, pattern: str, group: int) -> Column:
+    """(kind, gap before it, length, length of its value) of each leftmost non-overlapping match, in code points."""
     found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    gaps = F.split(text, pattern, -1)
-    lengths = F.zip_with(
-        F.transform(gaps, lambda g: F.length(g).cast("long")), found,
-        lambda g, m: F.struct(g.alias("gap"), F.coalesce(F.length(m), F.lit(0)).cast("long").alias("len"),
-                              F.length(F.regexp_extract(m, pattern, group) if group else m).alias("value")),
+    each = F.zip_with(
+        F.slice(F.split(text, pattern, -1), 1, F.size(found)), found,
+        lambda g, m: F.struct(
+            F.lit(kind).alias("kind"), F.length(g).cast("long").alias("gap"), F.length(m).cast("long").alias("len"),
+            F.length(F.regexp_extract(m, pattern, group) if group else m).alias("value"),
+        ),
     )
-    zero = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<struct<start:long,kind:int,end:long>>").alias("out"))
-
-    def step(acc, x):
-        start = acc["at"] + x["gap"]
-        span = F.struct(start.alias("start"), F.lit(kind).alias("kind"), (start + x["len"]).alias("end"))
-        return F.struct((start + x["len"]).alias("at"), F.when(x["value"] >= least, F.concat(acc["out"], F.array(span))).otherwise(acc["out"]).alias("out"))
-
     # gaps are only cut out where there is something to find
-    return F.when(text.rlike(pattern), F.aggregate(lengths, zero, step, lambda a: a["out"])).otherwise(
-        F.array().cast("array<struct<start:long,kind:int,end:long>>")
-    )
+    return F.when(text.rlike(pattern), each).otherwise(F.array().cast("array<struct<kind:int,gap:bigint,len:bigint,value:int>>"))
 
 
-def findings(text: Column) -> Column:
-    """All spans of a text by start, then kind in the rules' order."""
-    return F.array_sort(F.concat(*[_spans(text, i, p, g, n) for i, (_, p, g, n) in enumerate(RULES)]))
+def findings(texts: DataFrame, key: str = "blob") -> DataFrame:
+    """(key, spans) of texts(key, text), key unique: all spans of a text by start, then kind in the rules' order.
+
+    Matches become rows, and their starts running sums: work in proportion to a text's
+    matches. Rows stay in the partition of their key.
+    """
+    each = F.concat(*[_matches(F.col("text"), i, p, g) for i, (_, p, g, _) in enumerate(RULES)])
+    rows = texts.select(key, F.posexplode_outer(each).alias("_at", "_m")).select(key, "_at", "_m.*")
+    end = F.sum(F.col("gap") + F.col("len")).over(Window.partitionBy(key, "kind").orderBy("_at"))
+    least = F.get(F.array(*[F.lit(n) for *_, n in RULES]), F.col("kind"))
+    span = F.when(F.col("value") >= least, F.struct((F.col("_end") - F.col("len")).alias("start"), F.col("kind"), F.col("_end").alias("end")))
+    return rows.withColumn("_end", end).groupBy(key).agg(F.sort_array(F.collect_list(span)).alias("spans"))
 
 
 def scan_unseen(docs: DataFrame, ledger: DataFrame | None = None, version: str = VERSION) -> DataFrame:
@@ -54,7 +55,7 @@ def scan_unseen(docs: DataFrame, ledger: DataFrame | None = None, version: str =
     if ledger is not None:
         texts = texts.join(ledger.where(F.col("version") == version).select("blob").distinct(), "blob", "left_anti")
     unseen = texts.groupBy("blob").agg(F.first("text").alias("text"))
-    return unseen.select("blob", F.lit(version).alias("version"), findings(F.col("text")).alias("spans"))
+    return findings(unseen).select("blob", F.lit(version).alias("version"), "spans")
 
 
 def extend_ledger(docs: DataFrame, ledger: DataFrame | None = None, version: str = VERSION) -> DataFrame:
@@ -68,6 +69,8 @@ def locate(docs: DataFrame, ledger: DataFrame, version: str = VERSION) -> DataFr
 
     A null text is an empty one. Repeated rows each get their findings. Other columns
     are not read. Only blobs with findings travel; all other rows get an empty array.
+    Give a ledger that is written: the join is then between two shuffles, and Spark
+    splits the partition of a text that very many rows hold.
     """
     hits = ledger.where((F.col("version") == version) & (F.size("spans") > 0)).select(F.col("blob").alias("_blob"), "spans")
     rows = docs.select("doc_id", F.sha2(text_of(docs), 256).alias("_blob"))

@@ -91,6 +91,40 @@ def test_quality_dictionaries_know_whole_documents(spark):
         assert tail[q][40:100].encode() in d and tail[1 - q][40:100].encode() not in d
 
 
+def test_quality_scores_against_plain_code(spark):
+    """Every score from the model's own figures: sizes of all blocks under both dictionaries, the difference, the line."""
+    import math
+
+    import zstandard
+
+    rng = random.Random(14)
+    docs = frame(spark, [(i, " ".join(words(rng, rng.choice([1, 30, 400, 9000]), "abcd" if i % 2 else "efgh"))) for i in range(80)] + [(90, None), (91, "")])
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(60)], "doc_id long, quality int, toxic int")
+    model = quality.fit_quality(docs, labels, blocks_per_row=8)
+    assert 0 < len(model.good) and 0 < len(model.bad)
+    got = {r.doc_id: r for r in quality.score_documents(docs, model).collect()}
+    for r in docs.collect():
+        z = [0.0, 0.0]
+        if r.text:
+            raw, total = r.text.encode(), [0, 0]
+            for k, d in enumerate((model.good, model.bad)):
+                c = zstandard.ZstdCompressor(level=model.level, dict_data=zstandard.ZstdCompressionDict(d), write_content_size=False, write_dict_id=False)
+                total[k] = sum(len(c.compress(raw[i : i + model.block])) for i in range(0, len(raw), model.block))
+            x = [(total[1] - total[0]) / sum(total), math.log(min(total) / len(raw))]
+            z = [(v - m) / s for v, m, s in zip(x, model.means, model.scales)]
+        want = 1 / (1 + math.exp(-(model.weights[0] + model.weights[1] * z[0] + model.weights[2] * z[1])))
+        assert got[r.doc_id].score == pytest.approx(want, abs=1e-9) and got[r.doc_id].predicted == (want >= 0.3)
+    long = [r.doc_id for r in docs.where("length(text) > 1000 and doc_id >= 60").collect()]
+    assert long and all((got[i].score > 0.5) == bool(i % 2) for i in long)
+
+
+def test_quality_sample_blocks_reach_the_end_of_a_text():
+    text = bytes(range(256)) * 100
+    blocks = quality._blocks(text, 512, 10)
+    assert len(blocks) == 10 and blocks[0] == text[:512] and text.rindex(blocks[-1]) >= 0 and b"".join(quality._blocks(text, 512)) == text
+    assert quality._blocks(b"", 512) == [] and [len(b) for b in quality._blocks(b"x" * 513, 512, 64)] == [512, 1]
+
+
 # --- 2 lines -----------------------------------------------------------------------------------------------
 
 
@@ -190,6 +224,19 @@ def test_top_k_large_numbers_few_rows_and_none(spark):
     assert vectors.top_k(whole.limit(0), whole).count() == 0 and vectors.top_k(whole, whole.limit(0)).count() == 0
 
 
+def test_top_k_of_many_lengths_and_repeated_ids(spark):
+    rng = np.random.default_rng(9)
+    rows = [(i % 90, [int(x) for x in rng.integers(-50, 50, 1 + i % 6)]) for i in range(240)] + [(7, [3, 4, 5])] * 40
+    whole = spark.createDataFrame(rows, "vec_id long, vec array<long>")
+    got = sorted((r.query_id, r["rank"], r.score) for r in vectors.top_k(whole.where("vec_id % 9 = 0"), whole, 3, pivots=4, block=16, lengths=2).collect())
+    want = []
+    for q in sorted({i for i, _ in rows if i % 9 == 0}):
+        # an id with several vectors is several queries under one name: its best scores count
+        scores = sorted(((sum(x * y for x, y in zip(v, w)), -j) for i, v in rows if i == q for j, w in rows if j != q and len(w) == len(v)), reverse=True)
+        want.append((q, scores[0][0]))
+    assert [(q, s) for q, r, s in got if r == 1] == want
+
+
 # --- 9 near vectors --------------------------------------------------------------------------------------------
 
 
@@ -281,6 +328,22 @@ def test_warc_round_trip(spark):
     assert warc.read_warc(spark, empty).count() == 0
 
 
+def test_warc_revisits_are_found_by_digest(spark):
+    big = "<p>" + "b" * 200_000
+    pages = spark.createDataFrame([(i, f"http://h.example/{i}", big) for i in range(1, 40)] + [(50 + i, None, "") for i in range(30)], "page_id long, url string, html string")
+    path = scratch_path(spark, "warcrevisit")
+    warc.write_warc(pages, path, bytes_per_file=1_000_000)
+    records = warc.read_warc(spark, path)
+    assert records.groupBy("file").count().agg(F.max("count")).first()[0] <= 15  # files bounded in bytes
+    assert records.where("record_type = 'response' and not intact").count() == 0
+    whole = warc.assemble(records)
+    # what the revisits state about their page doesn't matter where the archive holds the response
+    lied = whole.withColumn("response", F.col("response").withField("refers_to", F.lit(77).cast("long")).withField("stated_bytes", F.lit(1).cast("long")))
+    got = {r.page_id: r for r in warc.page_rows(lied).collect()}
+    assert all((got[i].record_type, got[i].refers_to, got[i].payload_bytes) == ("revisit", 1, len(big)) for i in range(2, 40)) and got[1].record_type == "response"
+    assert len(got) == 69 and all(got[50 + i].record_type == "response" for i in range(30))
+
+
 # --- 6 html ------------------------------------------------------------------------------------------------------------
 
 
@@ -449,6 +512,15 @@ def test_secrets_against_brute_force(spark):
     assert not re.search("Python|Pandas|Arrow", secrets.locate(docs, ledger)._jdf.queryExecution().executedPlan().toString())
 
 
+def test_secrets_of_a_text_with_very_many(spark):
+    one = "token=abcdefghijkl "
+    docs = frame(spark, [(1, one * 30_000), (2, "é " + one), (3, "x" * 300_000), (4, None)])
+    got = {r.doc_id: r for r in secrets.digest(secrets.locate(docs, secrets.extend_ledger(docs))).collect()}
+    want = ",".join(f"assign:{i * len(one)}:{i * len(one) + len(one) - 1}" for i in range(30_000))
+    assert (got[1].n_assign, got[1].spans, got[2].spans) == (30_000, want, f"assign:2:{len(one) + 1}")
+    assert got[1].base_sha256 == hashlib.sha256(want.encode()).hexdigest() and got[3].spans == got[4].spans == ""
+
+
 def test_ledger_scans_only_what_is_new(spark):
     old, new = frame(spark, [(1, "token=abcdefghijklmnop"), (2, "x")]), frame(spark, [(3, "x"), (4, "secret: abcdefghijklmnop")])
     ledger = secrets.scan_unseen(old)
