@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections import Counter
+
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -102,29 +105,35 @@ def analyze_arrow(docs: DataFrame, positional: bool = False, markers: bool = Tru
         return rows
 
     def run(batches):
-        df: dict[str, int] = {}
+        df: Counter[str] = Counter()
         for b in batches:
-            kind, term, docno, tf, where, dl = [], [], [], [], [], []
+            term, tf, where, docs_of, terms_of, length = [], [], [], [], [], []
             for n, words in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                at: dict[str, list[int]] = {}
-                for i, w in enumerate(words or ()):
-                    at.setdefault(w, []).append(i)
-                for w, p in at.items():
-                    kind.append("p")
-                    term.append(w)
-                    docno.append(n)
-                    tf.append(len(p))
-                    where.append(p if positional else None)
-                    dl.append(len(words))
-                    if markers:
-                        df[w] = df.get(w, 0) + 1
-                kind.append("l")
-                term.append(None)
-                docno.append(n)
-                tf.append(len(words or ()))
-                where.append(None)
-                dl.append(len(words or ()))
-            yield pa.RecordBatch.from_arrays([pa.array(kind), pa.array(term, pa.string()), pa.array(docno, pa.int64()), pa.array(tf, pa.int64()), pa.array(where, pa.list_(pa.int32())), pa.array(dl, pa.int64())], schema=schema)
+                if positional:
+                    at: dict[str, list[int]] = {}
+                    for i, w in enumerate(words or ()):
+                        at.setdefault(w, []).append(i)
+                    where += at.values()
+                    tf += map(len, at.values())
+                else:
+                    at = Counter(words or ())
+                    tf += at.values()
+                term += at
+                docs_of.append(n)
+                terms_of.append(len(at))
+                length.append(len(words or ()))
+                if markers:
+                    df.update(at.keys())
+            docno, dl = np.array(docs_of, np.int64), np.array(length, np.int64)
+            m, k = len(term), len(docno)
+            yield pa.RecordBatch.from_arrays(
+                [
+                    pa.DictionaryArray.from_arrays(pa.array(np.r_[np.zeros(m, np.int8), np.ones(k, np.int8)]), pa.array(["p", "l"])).cast(pa.string()), pa.array(term + [None] * k, pa.string()),
+                    pa.array(np.r_[np.repeat(docno, terms_of), docno]), pa.array(np.r_[np.array(tf, np.int64), dl]),
+                    pa.array(where + [None] * k, pa.list_(pa.int32())) if positional else pa.nulls(m + k, pa.list_(pa.int32())), pa.array(np.r_[np.repeat(dl, terms_of), dl]),
+                ],
+                schema=schema,
+            )
             if len(df) >= flush:
                 yield marks(df)
         if df:

@@ -13,7 +13,7 @@ import tempfile
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..session import cut
@@ -31,53 +31,90 @@ CHUNK = "term string, first_docno long, docnos array<long>, tfs array<long>"
 
 
 class ListEncoder:
-    """Turns postings that arrive by (term, docno) into packed blocks, holding one open block at most."""
+    """Turns postings that arrive by (term, docno) into packed blocks, holding one open list's last block at most.
+
+    Lists that a batch completes are coded together. A list's df comes ahead of it, by
+    markers (docno 0, tf a partial df) or as a column.
+    """
 
     def __init__(self, n_docs: int, code: str = "golomb", block: int = 1 << 16):
-        self.n_docs, self.block = n_docs, block
-        self.encode = codecs.CODES[code][0]
-        self.rice = code == "rice"
-        self.uses_b = code in ("golomb", "rice")
+        self.n_docs, self.code, self.block = n_docs, code, block
         self.term: str | None = None
-        self.rows: list[tuple] = []
-
-    def start(self, term: str) -> None:
-        self.term, self.df, self.number, self.last = term, 0, 0, 0
-        self.docnos: list[np.ndarray] = []
-        self.tfs: list[np.ndarray] = []
-        self.held = 0
-
-    def add(self, docnos: np.ndarray, tfs: np.ndarray) -> None:
-        while len(docnos):
-            room = self.block - self.held
-            self.docnos.append(docnos[:room])
-            self.tfs.append(tfs[:room])
-            self.held += len(docnos[:room])
-            docnos, tfs = docnos[room:], tfs[room:]
-            if self.held == self.block:
-                self.flush()
-
-    def flush(self) -> None:
-        if not self.held:
-            return
-        d, t = np.concatenate(self.docnos), np.concatenate(self.tfs)
-        gaps = np.diff(np.r_[self.last, d])
-        b = codecs.parameter(self.n_docs, self.df) if self.uses_b else 0
-        if self.rice:
-            b = 1 << (b.bit_length() - 1)
-        payload, bits = codecs.pack(self.encode(gaps, b) if self.uses_b else self.encode(gaps), codecs.gamma_encode(t))
-        self.rows.append((self.term, self.number, len(d), int(d[0]), int(d[-1]), b, payload, bits))
-        self.number, self.last, self.held = self.number + 1, int(d[-1]), 0
-        self.docnos, self.tfs = [], []
-
-    def finish(self) -> None:
+        self.df = self.number = self.last = 0
+        self.docnos = self.tfs = np.zeros(0, np.int64)
+
+    def add(self, terms: pa.Array, docnos: np.ndarray, tfs: np.ndarray, dfs: np.ndarray) -> pa.RecordBatch | None:
+        """The blocks that these rows complete."""
+        if not len(docnos):
+            return None
+        coded = terms.dictionary_encode()
+        idx = np.asarray(coded.indices)
+        edge = np.r_[0, np.flatnonzero(np.diff(idx)) + 1]
+        names = coded.dictionary.take(pa.array(idx[edge])).to_pylist()
+        run = np.repeat(np.arange(len(edge)), np.diff(np.r_[edge, len(idx)]))
+        mark = docnos == 0
+        df = np.bincount(run[mark], tfs[mark], len(edge)).astype(np.int64)
+        number, last = np.zeros(len(edge), np.int64), np.zeros(len(edge), np.int64)
+        given = np.maximum.reduceat(np.where(mark, 0, dfs), edge)  # one df a list, where it is a column
+        run, docnos, tfs = run[~mark], docnos[~mark], tfs[~mark]
         if self.term is not None:
-            self.flush()
-        self.term = None
+            if self.term != names[0]:
+                names, df, number, last, given = [self.term, *names], np.r_[0, df], np.r_[0, number], np.r_[0, last], np.r_[0, given]
+                run = run + 1
+            run = np.r_[np.zeros(len(self.docnos), run.dtype), run]
+            docnos, tfs = np.r_[self.docnos, docnos], np.r_[self.tfs, tfs]
+            df[0], number[0], last[0] = df[0] + self.df, self.number, self.last
+        df = np.where(df > 0, df, given)
+        has = np.bincount(run, minlength=len(names)) > 0
+        if (has & (df == 0)).any():
+            raise ValueError(f"postings of {names[int((has & (df == 0)).argmax())]!r} came before their df")
+        out, whole = self._blocks(names, df, number, last, run, docnos, tfs, final=False)
+        self.docnos, self.tfs = docnos[whole:], tfs[whole:]
+        self.term, self.df = names[-1], int(df[-1])
+        mine = (run[:whole] == len(names) - 1).sum()
+        self.number = int(number[-1] + mine // self.block)
+        self.last = int(docnos[whole - 1]) if mine else int(last[-1])
+        return out
+
+    def finish(self) -> pa.RecordBatch | None:
+        """The open list's rest."""
+        if self.term is None or not len(self.docnos):
+            return None
+        one = lambda x: np.array([x])
+        return self._blocks([self.term], one(self.df), one(self.number), one(self.last), np.zeros(len(self.docnos), np.int64), self.docnos, self.tfs, final=True)[0]
+
+    def _blocks(self, names, df, number, last, run, docnos, tfs, final: bool) -> tuple[pa.RecordBatch | None, int]:
+        """Coded blocks of all lists but the last, and of that its full blocks (or all of it); how many postings they hold."""
+        n_runs = np.bincount(run, minlength=len(names))
+        start = np.cumsum(n_runs) - n_runs
+        whole = len(run) if final else int(start[-1] + n_runs[-1] // self.block * self.block)
+        if not whole:
+            return None, 0
+        run, d, t = run[:whole], docnos[:whole], tfs[:whole]
+        place = np.arange(whole) - start[run]
+        gaps = np.diff(d, prepend=0)
+        gaps[place == 0] = d[place == 0] - last[run[place == 0]]
+        edges = np.flatnonzero((place % self.block == 0))
+        unit = run[edges]
+        b = codecs.parameters(self.n_docs, df[unit]) if self.code in ("golomb", "rice") else np.zeros(len(unit), np.int64)
+        if self.code == "rice":
+            b = 1 << (codecs._length(b) - 1)
+        bounds = np.r_[edges, whole]
+        return _packed_batch(names, unit, number[unit] + place[edges] // self.block, gaps, d, t, b, bounds, self.code), whole
+
+
+def _packed_batch(names, unit, number, gaps, docnos, tfs, b, bounds, code) -> pa.RecordBatch:
+    data, offsets, bits = codecs.pack_lists(gaps, tfs, b, bounds, code)
+    payload = pa.Array.from_buffers(pa.binary(), len(unit), [None, pa.py_buffer(offsets.astype(np.int32).tobytes()), pa.py_buffer(data.tobytes())])
+    return pa.RecordBatch.from_arrays(
+        [pa.array(names, pa.string()).take(pa.array(unit)), pa.array(number), pa.array(np.diff(bounds).astype(np.int32)), pa.array(docnos[bounds[:-1]]), pa.array(docnos[bounds[1:] - 1]), pa.array(b.astype(np.int32)), payload, pa.array(bits)],
+        schema=_PACKED,
+    )
 
-    def take(self) -> pa.RecordBatch:
-        rows, self.rows = self.rows, []
-        return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows) if rows else [[]] * 8, _PACKED)], schema=_PACKED)
+
+def _whole(col: pa.Array) -> np.ndarray:
+    """A column of whole numbers, null as 0."""
+    return np.asarray(col.fill_null(0), np.int64)
 
 
 def encode_sorted(rows: DataFrame, n_docs: int, code: str = "golomb", block: int = 1 << 16) -> DataFrame:
@@ -90,46 +127,40 @@ def encode_sorted(rows: DataFrame, n_docs: int, code: str = "golomb", block: int
     def run(batches):
         enc = ListEncoder(n_docs, code, block)
         for batch in batches:
-            terms = batch.column("term")
-            docno, tf = np.asarray(batch.column("docno")), np.asarray(batch.column("tf"))
-            df = batch.column("df")
-            codes = terms.dictionary_encode()
-            idx = np.asarray(codes.indices)
-            edges = np.r_[0, np.flatnonzero(np.diff(idx)) + 1, len(idx)] if len(idx) else np.zeros(1, int)
-            for lo, hi in zip(edges[:-1].tolist(), edges[1:].tolist()):
-                term = codes.dictionary[int(idx[lo])].as_py()
-                if term != enc.term:
-                    enc.finish()
-                    enc.start(term)
-                marks = int(np.searchsorted(docno[lo:hi], 0, side="right"))
-                enc.df += int(tf[lo : lo + marks].sum())
-                if marks < hi - lo and not enc.df:
-                    enc.df = df[lo + marks].as_py()  # markers would have come first
-                    if not enc.df:
-                        raise ValueError(f"postings of {term!r} came before its df")
-                enc.add(docno[lo + marks : hi], tf[lo + marks : hi])
-            if enc.rows:
-                yield enc.take()
-        enc.finish()
-        yield enc.take()
+            out = enc.add(batch.column("term"), *(_whole(batch.column(c)) for c in ("docno", "tf", "df")))
+            if out is not None:
+                yield out
+        out = enc.finish()
+        if out is not None:
+            yield out
 
     return rows.select("term", "docno", "tf", "df").mapInArrow(run, PACKED)
 
 
 def decode_lists(packed: DataFrame, code: str = "golomb") -> DataFrame:
-    """(term, docno, tf) rows of packed lists; blocks decode one by one."""
-    decode = codecs.CODES[code][1]
-    uses_b = code in ("golomb", "rice")
+    """(term, docno, tf) rows of packed lists; a batch's blocks are read side by side, about 2^18 postings at a time."""
 
     def run(batches):
         for batch in batches:
-            for r in batch.to_pylist():
-                bits = codecs.unpack(r["payload"])
-                gaps, at = decode(bits, 0, r["n"], r["b"]) if uses_b else decode(bits, 0, r["n"])
-                tfs, _ = codecs.gamma_decode(bits, at, r["n"])
-                docnos = np.cumsum(gaps)
-                docnos += r["first_docno"] - docnos[0]
-                yield pa.RecordBatch.from_arrays([pa.array([r["term"]] * r["n"]), pa.array(docnos), pa.array(tfs, pa.int64())], schema=_ROWS)
+            n = _whole(batch.column("n"))
+            at = 0
+            while at < len(n):
+                upto = max(at + 1, int(np.searchsorted(np.cumsum(n[at:]), 1 << 18)) + at)
+                yield from decoded(batch.slice(at, upto - at))
+                at = upto
+
+    def decoded(part):
+        n, b, first = (_whole(part.column(c)) for c in ("n", "b", "first_docno"))
+        payload = part.column("payload")
+        raw = [p.as_buffer() for p in payload]
+        offsets = np.r_[0, np.cumsum([x.size for x in raw])]
+        data = np.frombuffer(b"".join(raw), np.uint8)
+        gaps, tfs = codecs.unpack_lists(data, offsets, n, b, code)
+        start = np.cumsum(n) - n
+        gaps[start] = 0
+        docnos = np.cumsum(gaps)
+        docnos += np.repeat(first - docnos[start], n)
+        yield pa.RecordBatch.from_arrays([part.column("term").take(pa.array(np.repeat(np.arange(len(n)), n))), pa.array(docnos), pa.array(tfs)], schema=_ROWS)
 
     return packed.mapInArrow(run, "term string, docno long, tf long")
 
@@ -166,6 +197,7 @@ def build_sorted(docs: DataFrame, df_source: str = "marker", code: str = "golomb
         return encode_sorted(by_term_docno(rows, n=n), n_docs, code, block)
     post = an.analyze_arrow(docs, markers=False).where("kind = 'p'").select("term", "docno", "tf")
     if df_source == "join":
+        post = cut(post, "postings")  # both sides read it: texts are analysed once
         rows = post.join(post.groupBy("term").agg(F.count("*").alias("df")), "term")
     elif df_source == "buffer":
         from pyspark.sql import Window
@@ -227,41 +259,45 @@ def _chunks(docs: DataFrame, held: int) -> DataFrame:
     return docs.select("docno", an.tokenize(F.col("text")).alias("words")).mapInArrow(run, CHUNK)
 
 
-def _merge(chunks: DataFrame, sort: bool) -> DataFrame:
-    """(term, docno, tf) rows from chunks that arrive by (term, first_docno); ranges that overlap are merged."""
+def _merge(chunks: DataFrame) -> DataFrame:
+    """(term, docno, tf) rows from chunks that arrive by (term, first_docno); ranges that overlap are merged.
 
-    def give(term, parts):
-        d = np.concatenate([p[0] for p in parts])
-        t = np.concatenate([p[1] for p in parts])
-        if sort and len(parts) > 1 and (np.diff(d) < 0).any():
-            order = np.argsort(d, kind="stable")
-            d, t = d[order], t[order]
-        return pa.RecordBatch.from_arrays([pa.array([term] * len(d)), pa.array(d, pa.int64()), pa.array(t, pa.int64())], schema=_ROWS)
+    Of the last term of a batch, what lies before its last chunk can be given out: all chunks to come begin later.
+    """
 
     def run(batches):
-        term, parts, last = None, [], -1
+        held = None
         for b in batches:
-            for r in b.to_pylist():
-                if parts and (r["term"] != term or r["first_docno"] > last):  # all that is held lies before this chunk
-                    yield give(term, parts)
-                    parts, last = [], -1
-                term = r["term"]
-                parts.append((np.array(r["docnos"]), np.array(r["tfs"])))
-                last = max(last, r["docnos"][-1])
-        if parts:
-            yield give(term, parts)
+            n = np.diff(np.asarray(b.column("docnos").offsets))
+            coded = b.column("term").dictionary_encode()
+            rows = [np.repeat(np.asarray(coded.indices), n), np.asarray(b.column("docnos").flatten()), np.asarray(b.column("tfs").flatten())]
+            names = coded.dictionary.to_pylist()
+            if held is not None:
+                if held[0] not in names:
+                    names.append(held[0])
+                rows = [np.r_[np.full(len(held[1]), names.index(held[0]), rows[0].dtype), rows[0]], np.r_[held[1], rows[1]], np.r_[held[2], rows[2]]]
+            turn = np.r_[True, rows[0][1:] != rows[0][:-1]]  # terms come in order: a term's rows are together
+            order = np.lexsort((rows[1], np.cumsum(turn)))
+            idx, docno, tf = (x[order] for x in rows)
+            open_from = int(np.flatnonzero(turn)[-1])
+            safe = open_from + int(np.searchsorted(docno[open_from:], b.column("first_docno")[-1].as_py()))
+            held = (names[int(idx[-1])], docno[safe:], tf[safe:])
+            if safe:
+                yield pa.RecordBatch.from_arrays([pa.array(names).take(pa.array(idx[:safe])), pa.array(docno[:safe]), pa.array(tf[:safe])], schema=_ROWS)
+        if held is not None and len(held[1]):
+            yield pa.RecordBatch.from_arrays([pa.array([held[0]] * len(held[1])), pa.array(held[1]), pa.array(held[2])], schema=_ROWS)
 
     return chunks.repartition("term").sortWithinPartitions("term", "first_docno").mapInArrow(run, "term string, docno long, tf long")
 
 
 def build_local_merge(docs: DataFrame, mem_postings: int = 50_000) -> DataFrame:
     """Tasks build local indexes with flushes; their lists are merged by term. (term, docno, tf) rows."""
-    return _merge(_chunks(docs, mem_postings), sort=True)
+    return _merge(_chunks(docs, mem_postings))
 
 
 def build_partial_lists(docs: DataFrame) -> DataFrame:
     """Tasks emit one partial list a term, merged by term: the least that can be shuffled."""
-    return _merge(_chunks(docs, 1 << 62), sort=True)
+    return _merge(_chunks(docs, 1 << 62))
 
 
 def build_doc_partitioned(docs: DataFrame, segments: int = 10) -> DataFrame:
@@ -325,42 +361,50 @@ def build_external_sort(docs: DataFrame, run_size: int = 20_000) -> DataFrame:
     return post.mapInArrow(run, "term string, docno long, tf long")
 
 
-def build_blocked(docs: DataFrame, block_bits: int = 8, code: str = "golomb") -> DataFrame:
+def build_blocked(docs: DataFrame, block_bits: int = 8, code: str = "golomb", long_list: int = 0) -> DataFrame:
     """Packed lists whose shuffle key is (term, docno >> block_bits): a frequent term is spread over many tasks.
 
     A list is its blocks in order. Codes are set by a block's own span and count, as a
-    block is coded with no other in sight.
+    block is coded with no other in sight. With long_list only terms of at least that
+    df (by the scan's markers) are blocked; all others are one block, number 0, coded over the whole collection.
     """
-    rows = an.analyze_arrow(docs, markers=False).where("kind = 'p'").select("term", "docno", "tf")
-    rows = rows.withColumn("block", F.shiftright("docno", block_bits))
-    dealt = rows.repartition("term", "block").sortWithinPartitions("term", "block", "docno")
-    span = 1 << block_bits
+    rows = an.analyze_arrow(docs, markers=long_list > 0).where("kind <> 'l'").select("kind", "term", "docno", "tf")
+    rows = cut(rows, "postings") if long_list else rows
+    post = rows.where("kind = 'p'").drop("kind")
+    block = F.shiftright("docno", block_bits)
+    if long_list:
+        # at most (postings / long_list) terms
+        frequent = rows.where("kind = 'm'").groupBy("term").agg(F.sum("tf").alias("df")).where(F.col("df") >= long_list).select("term", F.lit(True).alias("_long"))
+        post = post.join(frequent, "term", "left")
+        post = post.withColumn("block", F.when(F.col("_long"), block).otherwise(0)).withColumn("span", F.when(F.col("_long"), F.lit(1 << block_bits)).otherwise(F.lit(docs.count())).cast("long")).drop("_long")
+    else:
+        post = post.withColumn("block", block).withColumn("span", F.lit(1 << block_bits).cast("long"))
+    dealt = post.repartition("term", "block").sortWithinPartitions("term", "block", "docno")
 
     def run(batches):
-        key, d, t = None, [], []
-
-        def give():
-            x = np.array(d, np.int64)
-            b = codecs.parameter(span, min(len(x), span))
-            gaps = np.diff(np.r_[(key[1] << block_bits) - 1, x])
-            payload, bits = codecs.pack(codecs.golomb_encode(gaps, b), codecs.gamma_encode(np.array(t)))
-            return (key[0], key[1], len(x), int(x[0]), int(x[-1]), b, payload, bits)
-
+        held = None
         for batch in batches:
-            out = []
-            for term, docno, tf, block in zip(*(batch.column(c).to_pylist() for c in ("term", "docno", "tf", "block"))):
-                if (term, block) != key:
-                    if d:
-                        out.append(give())
-                    key, d, t = (term, block), [], []
-                d.append(docno)
-                t.append(tf)
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), _PACKED)], schema=_PACKED)
-        if d:
-            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*[give()]), _PACKED)], schema=_PACKED)
-
-    return dealt.mapInArrow(run, PACKED)
+            if held is not None:
+                batch = pa.Table.from_batches([held, batch]).combine_chunks().to_batches()[0]
+            key = np.asarray(batch.column("term").dictionary_encode().indices), _whole(batch.column("block"))
+            turn = np.flatnonzero((np.diff(key[0]) != 0) | (np.diff(key[1]) != 0)) + 1
+            at = int(turn[-1]) if len(turn) else 0
+            if at:
+                yield coded(batch.slice(0, at), np.r_[0, turn])
+            held = batch.slice(at)
+        if held is not None and held.num_rows:
+            yield coded(held, np.array([0, held.num_rows]))
+
+    def coded(rows, bounds):
+        docno, tf, number, span = (_whole(rows.column(c)) for c in ("docno", "tf", "block", "span"))
+        first, n = bounds[:-1], np.diff(bounds)
+        gaps = np.diff(docno, prepend=0)
+        gaps[first] = docno[first] - np.where(span[first] == 1 << block_bits, (number[first] << block_bits) - 1, 0)
+        b = np.array([codecs.parameter(int(s), int(min(k, s))) for s, k in zip(span[first], n)], np.int64)
+        b = 1 << (codecs._length(b) - 1) if code == "rice" else b
+        return _packed_batch(rows.column("term").take(pa.array(first)).to_pylist(), np.arange(len(first)), number[first], gaps, docno, tf, b, bounds, code)
+
+    return dealt.select("term", "docno", "tf", "block", "span").mapInArrow(run, PACKED)
 
 
 def append_batch(generations: list[DataFrame], docs: DataFrame) -> list[DataFrame]:
@@ -370,7 +414,9 @@ def append_batch(generations: list[DataFrame], docs: DataFrame) -> list[DataFram
 
 
 def compact(generations: list[DataFrame]) -> DataFrame:
-    """All generations as one, by term and docno."""
+    """All generations as one, by term and docno; of none, no rows."""
+    if not generations:
+        return SparkSession.active().createDataFrame([], "term string, docno long, tf long")
     out = generations[0]
     for g in generations[1:]:
         out = out.unionByName(g)

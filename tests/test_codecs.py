@@ -26,6 +26,21 @@ def test_codes_read_back(xs, b):
             assert dec(bits.tobytes(), 0, len(xs)) == (xs, len(bits))
 
 
+@settings(max_examples=40, deadline=None)
+@given(st.lists(st.lists(st.integers(1, 4000), min_size=1, max_size=50), min_size=1, max_size=60), st.integers(1, 600), st.sampled_from(list(c.CODES)))
+def test_lists_coded_together_equal_lists_coded_alone(lists, most, code):
+    n = np.array([len(x) for x in lists])
+    b = np.array([1 << i % 9 if code == "rice" else 1 + (i * 37) % most for i in range(len(lists))])
+    gaps, tfs = np.concatenate(lists), np.concatenate([[1 + y % 13 for y in x] for x in lists])
+    data, offsets, bits = c.pack_lists(gaps, tfs, b, np.r_[0, np.cumsum(n)], code)
+    encode = c.CODES[code][0]
+    for i, x in enumerate(lists):
+        alone = np.concatenate([encode(x, int(b[i])), c.gamma_encode([1 + y % 13 for y in x])])
+        assert bits[i] == len(alone) and data[offsets[i] : offsets[i + 1]].tobytes() == np.packbits(alone).tobytes()
+    g, t = c.unpack_lists(data, offsets, n, b, code)
+    assert (g == gaps).all() and (t == tfs).all()
+
+
 def test_worked_costs(spark):
     assert c.parameter(10, 3) == 2
     assert len(c.golomb_encode(np.array([2, 3, 4]), 2)) == 8

@@ -1,5 +1,7 @@
 import numpy as np
 import pyarrow as pa
+import pytest
+from pyspark.sql import functions as F
 
 from strandex.functions.porter import stem
 from strandex.operators import analysis as an
@@ -44,15 +46,58 @@ def test_one_shuffle_and_no_row_udf(spark):
     assert "BatchEvalPython" not in plan
 
 
+def rows_for(enc, rows):
+    """Feeds (term, docno, tf, df) rows."""
+    t, d, f, df = zip(*rows)
+    return enc.add(pa.array(t), np.array(d), np.array(f), np.array(df))
+
+
 def test_encoder_wants_the_df_first():
     enc = ix.ListEncoder(10)
-    enc.start("t")
-    enc.df = 3
-    enc.add(np.array([2, 5, 9]), np.array([1, 1, 1]))
-    enc.finish()
-    (row,) = enc.rows
-    assert row[2:6] == (3, 2, 9, 2) and row[7] == 8 + 3
-    assert isinstance(enc.take(), pa.RecordBatch)
+    assert rows_for(enc, [("t", 0, 3, 0), ("t", 2, 1, 0), ("t", 5, 1, 0), ("t", 9, 1, 0)]) is None  # the list is open
+    (row,) = enc.finish().to_pylist()
+    assert (row["n"], row["first_docno"], row["last_docno"], row["b"], row["bits"]) == (3, 2, 9, 2, 8 + 3)
+    with pytest.raises(ValueError, match="before their df"):
+        rows_for(ix.ListEncoder(10), [("t", 2, 1, 0), ("u", 0, 1, 0)])
+
+
+@pytest.mark.parametrize("code", ["golomb", "rice", "gamma", "delta", "vbyte"])
+@pytest.mark.parametrize("marked", [True, False])
+def test_lists_go_on_over_batches_and_blocks(spark, code, marked):
+    rng = np.random.default_rng(4)
+    want = []
+    for i, df in enumerate([1, 2, 700, 30, 1, 95, 3]):
+        docnos = np.sort(rng.choice(np.arange(1, 3000), df, replace=False))
+        want += [(f"t{i}", int(x), int(rng.integers(1, 9)), df) for x in docnos]
+    rows = [(t, d, f, None if marked else df) for t, d, f, df in want]
+    if marked:
+        rows += [(t, 0, part, None) for t, df in {(w[0], w[3]) for w in want} for part in ((df - 1, 1) if df > 1 else (1,))]
+    frame = ix.by_term_docno(spark.createDataFrame(rows, "term string, docno long, tf long, df long"), n=2)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        packed = ix.encode_sorted(frame, 3000, code, block=64)
+        assert sorted(tuple(r) for r in ix.decode_lists(packed, code).collect()) == sorted(w[:3] for w in want)
+        blocks = packed.where("term = 't2'").orderBy("block").select("block", "n").collect()
+        assert [tuple(r) for r in blocks] == [(i, min(64, 700 - 64 * i)) for i in range(11)]
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert sorted(tuple(r) for r in ix.decode_lists(ix.encode_sorted(frame, 3000, code), code).collect()) == sorted(w[:3] for w in want)
+
+
+@pytest.mark.parametrize("long_list", [0, 3])
+def test_blocked_lists_read_back(spark, long_list):
+    d = docs(spark)
+    want = sorted(map(tuple, an.term_frequencies(an.tokens(d)).select("term", "docno", "tf").collect()))
+    packed = ix.build_blocked(d, 1, long_list=long_list)
+    assert sorted(map(tuple, ix.decode_lists(packed).collect())) == want
+    assert packed.groupBy("term").count().agg(F.max("count")).first()[0] > 1
+
+
+def test_no_generations_and_no_documents(spark):
+    assert ix.compact([]).count() == 0
+    none = docs(spark).limit(0)
+    for build in (lambda: ix.build_sorted(none), lambda: ix.build_blocked(none), lambda: ix.build_partial_lists(none), lambda: ix.build_local_merge(none), lambda: ix.build_sorted(none, "join")):
+        assert build().count() == 0
 
 
 def test_numbering_is_dense_over_any_keys(spark):
