@@ -37,6 +37,7 @@ def query(oracle: str | None = None, name: str | None = None):
 
 LISTS = "SELECT term, count(*) AS df, string_agg(CAST(docno AS VARCHAR), ',' ORDER BY docno) AS docnos, string_agg(CAST(tf AS VARCHAR), ',' ORDER BY docno) AS tfs FROM post GROUP BY term"
 LISTS_BY_TF = LISTS.replace("ORDER BY docno", "ORDER BY tf DESC, docno")
+_GB = "(gap - 1) // {b} + 1 + CASE WHEN {b} = 1 THEN 0 WHEN (gap - 1) % {b} < (1 << length(bin({b} - 1))) - {b} THEN length(bin({b} - 1)) - 1 ELSE length(bin({b} - 1)) END"
 
 
 @query("SELECT docno, pos, term FROM tok")
@@ -111,9 +112,20 @@ def marker_partial_df(x):
     return an.analyze_arrow(x.docs).where("kind = 'm'").groupBy("term").agg(F.sum("tf").alias("df"))
 
 
-@query()
+@query("SELECT term, df AS rows, true AS in_place FROM ts")
 def directory(x):
-    return store.build_directory(x.spark, x.index.path).select("term", "first_row", "rows")
+    """Each list's rows, and whether the rows that the directory names are that list's: one list after another in each file."""
+    d = store.build_directory(x.spark, x.index.path)
+    follows = F.coalesce(F.lag(F.col("first_row") + F.col("rows")).over(Window.partitionBy("file_path").orderBy("first_row")), F.lit(0)) == F.col("first_row")
+    return d.withColumn("_f", follows).groupBy("term").agg(F.sum("rows").alias("rows"), F.bool_and("_f").alias("in_place"))
+
+
+@query(f"SELECT term, df, CAST(ceil(sum({_GB.format(b='b')} + 2 * (length(bin(tf)) - 1) + 1) / 8) AS BIGINT) AS bytes, true AS in_place FROM gap JOIN gp USING (term) GROUP BY term, df")
+def raw_directory(x):
+    """The directory of raw postings files: bytes of each list by its offsets, which follow each other in a file."""
+    d = x.raw_directory
+    follows = F.coalesce(F.lag(F.col("at") + F.col("size")).over(Window.partitionBy("file").orderBy("at")), F.lit(0)) == F.col("at")
+    return d.withColumn("_f", follows).groupBy("term").agg(F.sum("n").cast("long").alias("df"), F.sum("size").alias("bytes"), F.bool_and("_f").alias("in_place"))
 
 
 @query("SELECT docno, dl FROM len")
@@ -164,7 +176,6 @@ def golomb_param(x):
     return t.select("term", "df", codecs.golomb_parameter(F.col("n"), F.col("df")).alias("b"), codecs.golomb_parameter(F.col("n"), F.col("df"), "approx").alias("b_approx"))
 
 
-_GB = "(gap - 1) // {b} + 1 + CASE WHEN {b} = 1 THEN 0 WHEN (gap - 1) % {b} < (1 << length(bin({b} - 1))) - {b} THEN length(bin({b} - 1)) - 1 ELSE length(bin({b} - 1)) END"
 
 
 @query(f"SELECT term, CAST(sum({_GB.format(b='b')}) AS BIGINT) AS bits FROM gap JOIN gp USING (term) GROUP BY term")
@@ -229,10 +240,16 @@ def _top(df: DataFrame, k: int = 100) -> DataFrame:
 @query(BM)
 def bm25_files(x):
     i = x.index
-    pushed = i.postings.where(F.col("term").isin(search.few_terms(x.hard) or [""])).select("term", "docno", "tf", "dl")
+    pushed = search.only_terms(i.postings, x.hard).select("term", "docno", "tf", "dl")
     return _top(search.bm25(x.hard, pushed, i.lengths, i.stats, i.terms))
 
 
+@query(BM)
+def bm25_raw(x):
+    """Lists fetched by byte offset from raw postings files: the directory says where, nothing else is read."""
+    return _top(x.bm25(x.hard, postings=x.fetch_raw(x.hard)))
+
+
 @query(BM)
 def bm25_cached(x):
     near = x.index.postings.select("term", "docno", "tf", "dl").persist()
@@ -306,6 +323,13 @@ def pruning_report(x):
 
 # --- segments and merging -----------------------------------------------------------------------------------------
 
+@query("SELECT 3 AS seg, * FROM (SELECT qid, docno, score FROM lbm WHERE seg = 3)")
+def segment_alone(x):
+    """One segment's searcher: its own index, no other in sight."""
+    i = x.segments.alone(3)
+    return search.bm25(x.hard, i.postings.select("term", "docno", "tf", "dl"), i.lengths, i.stats, i.terms).select(F.lit(3).alias("seg"), "qid", "docno", "score")
+
+
 query("SELECT seg, qid, docno, score FROM lbm", "seg_local_bm25")(lambda x: x.segment_run("bm25", "local"))
 query("SELECT seg, qid, docno, score FROM lql", "seg_local_ql")(lambda x: x.segment_run("ql", "local"))
 
@@ -318,7 +342,8 @@ def global_stats(x):
 @query("SELECT seg, term, docno, tf, df AS gdf, cf AS gcf, n AS gn, c AS gc FROM spost JOIN ts USING (term), (SELECT n, c FROM st)")
 def propagated_index(x):
     terms, stats = merge.global_statistics(x.seg_terms, x.seg_stats)
-    return merge.propagate_statistics(x.seg_postings, terms, stats).select("seg", "term", "docno", "tf", "gdf", "gcf", "gn", "gc")
+    new = merge.propagate_statistics(x.segments.postings, terms, stats).drop("gn", "gc")
+    return store.write_back(x.segments, new, stats, scratch_path(x.spark, "propagated")).select("seg", "term", "docno", "tf", "gdf", "gcf", "gn", "gc")
 
 
 RUN = "SELECT qid, docno, score, rank FROM {} WHERE rank <= 100"
@@ -386,7 +411,26 @@ def tiered_search(x):
     return merge.search_tiers(s, 10).select("qid", "docno", "score", "tier", F.col("rank").cast("long").alias("rank"))
 
 
-@query()
+_SK = "(SELECT docno, CASE WHEN doc_id IN (SELECT doc_id FROM labels WHERE quality = 0) THEN 1 ELSE 0 END AS seg FROM docs)"
+_W11 = (
+    "SELECT p.seg, qid, docno, round(sum(qtf * ln(1 + (n - df + 0.5::DOUBLE) / (df + 0.5::DOUBLE)) * tf * 1.5::DOUBLE / (tf + 0.5::DOUBLE * (0.7::DOUBLE + 0.3::DOUBLE * dl / avgdl))), 6) AS score "
+    f"FROM hard JOIN (SELECT post.*, k.seg FROM post JOIN {_SK} k USING (docno)) p USING (term) JOIN (SELECT seg, term, count(*) AS df FROM post JOIN {_SK} k USING (docno) GROUP BY seg, term) t ON t.seg = p.seg AND t.term = hard.term "
+    f"JOIN (SELECT seg, count(*) AS n, sum(dl) / count(*) AS avgdl FROM len JOIN {_SK} k USING (docno) GROUP BY seg) s ON s.seg = p.seg JOIN len USING (docno) GROUP BY p.seg, qid, docno"
+)
+
+
+def _w11_sql(method: str, ranked: str) -> str:
+    return (
+        f"SELECT '{method}' AS method, round(sum(rel) / 10 / count(DISTINCT qid), 6) AS p10, round(avg(CAST(seg AS DOUBLE)), 6) AS bad_share FROM (SELECT t.qid, t.seg, coalesce(r.rel, 0) AS rel FROM "
+        f"(SELECT *, docno - 1 AS doc_id FROM ({ranked}) WHERE rank <= 10) t LEFT JOIN cleanrel r ON r.qid = t.qid AND r.doc_id = t.doc_id)"
+    )
+
+
+@query(
+    _w11_sql("fusion", "SELECT qid, seg, docno, row_number() OVER (PARTITION BY qid ORDER BY z DESC, docno) AS rank FROM (SELECT qid, seg, docno, CASE WHEN sd > 0 THEN round((score - m) / sd, 6) ELSE 0 END AS z FROM "
+             f"(SELECT *, avg(score) OVER (PARTITION BY qid, seg) AS m, stddev_samp(score) OVER (PARTITION BY qid, seg) AS sd FROM (SELECT * FROM ({_W11}) QUALIFY row_number() OVER (PARTITION BY qid, seg ORDER BY score DESC, docno) <= 2000)))")
+    + " UNION ALL " + _w11_sql("global", f"SELECT bm.*, seg, row_number() OVER (PARTITION BY qid ORDER BY score DESC, docno) AS rank FROM bm JOIN {_SK} k USING (docno)")
+)
 def w11_two_segments(x):
     """Fusion against global order where one segment holds the low-quality documents: method, P@10, share of the bad segment."""
     seg = merge.skewed_segment(x.docs, x.table("labels")).select("docno", "seg")
@@ -409,7 +453,7 @@ def w11_two_segments(x):
 
 query("SELECT doc_id, symbols, capitals, distinct_words, repeated_lines, length FROM feat", "page_features")(lambda x: ps.page_features(x.docs))
 query("SELECT doc_id, f_spam FROM spam", "spam_scores")(lambda x: ps.spam_score(ps.page_features(x.docs)))
-query("SELECT doc_id, f_adult FROM adult", "adult_scores")(lambda x: ps.adult_score(x.docs, ps.adult_lexicon(x.docs, x.table("labels"))))
+query("SELECT doc_id, f_adult FROM adult", "adult_scores")(lambda x: ps.adult_score(x.docs, ps.adult_lexicon(x.docs, x.table("labels").where(~ps.held_out(F.col("doc_id"))))))
 
 
 @query()
@@ -426,21 +470,21 @@ def _post(df: DataFrame) -> DataFrame:
     return df.select("qid", "docno", "score", F.col("rank").cast("long").alias("rank"))
 
 
-query(POST.format("cons"), "rescore_conservative")(lambda x: _post(ps.postprocess(x.run_global, x.scores, ps.CONSERVATIVE)))
-query(POST.format("mod"), "rescore_moderate")(lambda x: _post(ps.postprocess(x.run_global, x.scores, ps.MODERATE)))
-query(POST.format("modf"), "rescore_fusion_moderate")(lambda x: _post(ps.postprocess(x.run_fusion, x.scores, ps.MODERATE)))
-query(POST.format("modsh"), "rescore_shifted")(lambda x: _post(ps.postprocess(x.run_fusion, x.scores, ps.MODERATE, sign="shifted")))
+query(POST.format("cons"), "rescore_conservative")(lambda x: _post(ps.postprocess(x.deep_global, x.scores, ps.CONSERVATIVE)))
+query(POST.format("mod"), "rescore_moderate")(lambda x: _post(ps.postprocess(x.deep_global, x.scores, ps.MODERATE)))
+query(POST.format("modf"), "rescore_fusion_moderate")(lambda x: _post(ps.postprocess(x.deep_fusion, x.scores, ps.MODERATE)))
+query(POST.format("modsh"), "rescore_shifted")(lambda x: _post(ps.postprocess(x.deep_fusion, x.scores, ps.MODERATE, sign="shifted")))
 
 
 @query(
     "SELECT setting, count(*) AS kept, CAST(sum(CASE WHEN rank <= 10 THEN coalesce(r.rel, 0) ELSE 0 END) AS BIGINT) AS relevant_at_10 FROM ("
     "SELECT setting, qid, doc_id, row_number() OVER (PARTITION BY setting, qid ORDER BY round(score * pow(fq, aq), 6) DESC, docno) AS rank FROM sc_rg, "
     "(VALUES ('conservative', 0.9::DOUBLE, 0.9::DOUBLE, 0.1::DOUBLE), ('moderate', 0.75::DOUBLE, 0.75::DOUBLE, 0.25::DOUBLE), ('strict', 0.5::DOUBLE, 0.5::DOUBLE, 0.5::DOUBLE)) g(setting, ta, tsp, aq) WHERE fa < ta AND fs < tsp) x "
-    "LEFT JOIN cleanrel r ON r.qid = x.qid AND r.doc_id = x.doc_id GROUP BY setting"
+    "LEFT JOIN cleanrel r ON r.qid = x.qid AND r.doc_id = x.doc_id WHERE rank <= 1000 GROUP BY setting"
 )
 def rescore_sweep(x):
     grid = x.spark.createDataFrame([("conservative", *ps.CONSERVATIVE), ("moderate", *ps.MODERATE), ("strict", 0.5, 0.5, 0.5)], "setting string, tau_a double, tau_s double, alpha_q double")
-    s = ps.sweep(x.run_global, x.scores, grid).join(x.clean_qrels, ["qid", "doc_id"], "left")
+    s = ps.sweep(x.deep_global, x.scores, grid).join(x.clean_qrels, ["qid", "doc_id"], "left")
     return s.groupBy("setting").agg(F.count("*").alias("kept"), F.sum(F.when(F.col("rank") <= 10, F.coalesce("rel", F.lit(0))).otherwise(0)).alias("relevant_at_10"))
 
 
@@ -490,14 +534,19 @@ def trend_quadratic(x):
 # --- measures -------------------------------------------------------------------------------------------------------------
 
 JUDGED = "(SELECT r.qid, r.doc_id, r.rank, coalesce(q.rel, 0) AS rel FROM {r} r LEFT JOIN {q} q ON q.qid = r.qid AND q.doc_id = r.doc_id)"
-P = "SELECT qid, " + ", ".join(f"round(sum(CASE WHEN rank <= {k} AND rel > 0 THEN 1 ELSE 0 END) / {k}, 6) AS p{k}" for k in (5, 10, 30)) + " FROM {j} GROUP BY qid"
+P = "SELECT qid, " + ", ".join(f"round(sum(CASE WHEN rank <= {k} AND rel > 0 THEN 1 ELSE 0 END) / {k}, 6) AS p{k}" for k in (5, 10, 30)) + " FROM (SELECT DISTINCT qid FROM hard) LEFT JOIN {j} USING (qid) GROUP BY qid"
+PT = P.replace("FROM hard", "FROM topic")
 J_RG, J_RF, J_MOD, J_CONS, J_MODF = (JUDGED.format(r=r, q=q) for r, q in (("rg", "rel"), ("rf", "rel"), ("mod", "cleanrel"), ("cons", "cleanrel"), ("modf", "cleanrel")))
 J_BASE, J_BASEF = JUDGED.format(r="rg", q="cleanrel"), JUDGED.format(r="rf", q="cleanrel")
 TOT = "(SELECT qid, count(*) AS r FROM rel GROUP BY qid)"
 
 
 def _p(x, run: DataFrame, clean: bool = True) -> DataFrame:
-    return measures.precision_at(run, x.clean_qrels if clean else x.qrels)
+    return measures.precision_at(run, x.clean_qrels if clean else x.qrels, queries=x.asked)
+
+
+def _pt(x, run: DataFrame) -> DataFrame:
+    return measures.precision_at(run, x.topic_qrels, queries=x.topic_ids)
 
 
 query(P.format(j=J_RG), "precision_at")(lambda x: _p(x, x.run_global, False))
@@ -508,12 +557,12 @@ query(P.format(j=J_RF), "precision_at_fusion")(lambda x: _p(x, x.run_fusion, Fal
     f"SELECT round(avg(a.p10), 6) AS old, round(avg(b.p10), 6) AS new, round((avg(b.p10) - avg(a.p10)) / nullif(avg(a.p10), 0), 6) AS gain FROM (SELECT avg(p10) AS p10 FROM ({P.format(j=J_BASE)})) a, (SELECT avg(p10) AS p10 FROM ({P.format(j=J_MOD)})) b"
 )
 def relative_gain(x):
-    return measures.relative_gain(_p(x, x.run_global), _p(x, ps.postprocess(x.run_global, x.scores, ps.MODERATE)), "p10")
+    return measures.relative_gain(_p(x, x.run_global), _p(x, ps.postprocess(x.deep_global, x.scores, ps.MODERATE)), "p10")
 
 
 @query(f"SELECT qid, coalesce(a.p10, 0) AS before, coalesce(b.p10, 0) AS after, round(coalesce(b.p10, 0) - coalesce(a.p10, 0), 6) AS change FROM ({P.format(j=J_BASE)}) a FULL JOIN ({P.format(j=J_MOD)}) b USING (qid) ORDER BY change DESC, qid LIMIT 10")
 def most_improved(x):
-    return measures.most_improved(_p(x, x.run_global), _p(x, ps.postprocess(x.run_global, x.scores, ps.MODERATE)), "p10")
+    return measures.most_improved(_p(x, x.run_global), _p(x, ps.postprocess(x.deep_global, x.scores, ps.MODERATE)), "p10")
 
 
 @query(f"SELECT t.qid, round(coalesce(s, 0) / r, 6) AS ap FROM {TOT} t LEFT JOIN (SELECT qid, sum(CASE WHEN rel > 0 THEN h / rank ELSE 0 END) AS s FROM (SELECT *, sum(rel) OVER (PARTITION BY qid ORDER BY rank) AS h FROM {J_RG}) GROUP BY qid) s USING (qid)")
@@ -600,21 +649,21 @@ def wilcoxon_p(x):
     return measures.wilcoxon(a, b, "ap")
 
 
-@query(" UNION ALL ".join(
-    _ZP.format(k=f"'{name}' AS run, ", w=_wil(a, b, "p10")) for name, a, b in (("global_conservative", P_BASE, P_CONS), ("global_moderate", P_BASE, P_MOD), ("fusion_moderate", P_BASEF, P_MODF))))
+@query("SELECT *, CASE WHEN p < 0.01 THEN '**' WHEN p < 0.05 THEN '*' ELSE '' END AS mark FROM (" + " UNION ALL ".join(
+    _ZP.format(k=f"'{name}' AS run, ", w=_wil(a, b, "p10")) for name, a, b in (("global_conservative", P_BASE, P_CONS), ("global_moderate", P_BASE, P_MOD), ("fusion_moderate", P_BASEF, P_MODF))) + ")")
 def compare_runs(x):
     base, fused = _p(x, x.run_global), _p(x, x.run_fusion)
     out = None
-    for name, a, run, setting in (("global_conservative", base, x.run_global, ps.CONSERVATIVE), ("global_moderate", base, x.run_global, ps.MODERATE), ("fusion_moderate", fused, x.run_fusion, ps.MODERATE)):
-        row = measures.wilcoxon(a, _p(x, ps.postprocess(run, x.scores, setting)), "p10").select(F.lit(name).alias("run"), "*")
+    for name, a, run, setting in (("global_conservative", base, x.deep_global, ps.CONSERVATIVE), ("global_moderate", base, x.deep_global, ps.MODERATE), ("fusion_moderate", fused, x.deep_fusion, ps.MODERATE)):
+        row = measures.wilcoxon(a, _p(x, ps.postprocess(run, x.scores, setting)), "p10").select(F.lit(name).alias("run"), "*", measures.marks(F.col("p")).alias("mark"))
         out = row if out is None else out.unionByName(row)
     return out
 
 
-@query("SELECT * FROM (" + " UNION ALL ".join(f"SELECT '{n}' AS run, round(avg(p5), 6) AS p5, round(avg(p10), 6) AS p10 FROM ({P.format(j=JUDGED.format(r=r, q='rel'))})" for n, r in (("bm25_global", "rg"), ("bm25_fusion", "rf"), ("ql_global", "rql"))) + ")")
+@query("SELECT * FROM (" + " UNION ALL ".join(f"SELECT '{n}' AS run, round(avg(p5), 6) AS p5, round(avg(p10), 6) AS p10 FROM ({P.format(j=JUDGED.format(r=r, q='rel'))})" for n, r in (("bm25_global", "rg"), ("bm25_fusion", "rf"), ("ql_global", "rql"), ("ql_fusion", "rqf"))) + ")")
 def table2_runs(x):
     out = None
-    for name, run in (("bm25_global", x.run_global), ("bm25_fusion", x.run_fusion), ("ql_global", x.as_run(x.merged("ql", "global")))):
+    for name, run in (("bm25_global", x.run_global), ("bm25_fusion", x.run_fusion), ("ql_global", x.run("global", "ql")), ("ql_fusion", x.run("zscore", "ql"))):
         row = _p(x, run, False).agg(F.round(F.avg("p5"), 6).alias("p5"), F.round(F.avg("p10"), 6).alias("p10")).select(F.lit(name).alias("run"), "p5", "p10")
         out = row if out is None else out.unionByName(row)
     return out
@@ -628,23 +677,81 @@ def topic_queries(x):
     return x.topics.select("qid", "term", F.col("qpos").cast("long").alias("qpos"))
 
 
-@query(f"SELECT 'base' AS run, * FROM ({P.format(j=J_T)}) UNION ALL SELECT 'moderate', * FROM ({P.format(j=J_TM)})")
+@query(f"SELECT 'base' AS run, * FROM ({PT.format(j=J_T)}) UNION ALL SELECT 'moderate', * FROM ({PT.format(j=J_TM)})")
 def topic_precision(x):
-    a = measures.precision_at(x.topic_run, x.topic_qrels).select(F.lit("base").alias("run"), "*")
-    b = measures.precision_at(ps.postprocess(x.topic_run, x.all_scores, ps.MODERATE), x.topic_qrels)
-    return a.unionByName(b.select(F.lit("moderate").alias("run"), "*"))
+    a, b = _pt(x, x.topic_run), _pt(x, ps.postprocess(x.topic_deep, x.all_scores, ps.MODERATE))
+    return a.select(F.lit("base").alias("run"), "*").unionByName(b.select(F.lit("moderate").alias("run"), "*"))
 
 
-@query(f"SELECT qid, coalesce(a.p10, 0) AS before, coalesce(b.p10, 0) AS after, round(coalesce(b.p10, 0) - coalesce(a.p10, 0), 6) AS change FROM ({P.format(j=J_T)}) a FULL JOIN ({P.format(j=J_TM)}) b USING (qid) ORDER BY change DESC, qid LIMIT 10")
+@query(f"SELECT qid, a.p10 AS before, b.p10 AS after, round(b.p10 - a.p10, 6) AS change FROM ({PT.format(j=J_T)}) a JOIN ({PT.format(j=J_TM)}) b USING (qid) ORDER BY change DESC, qid LIMIT 10")
 def topic_most_improved(x):
-    a, b = measures.precision_at(x.topic_run, x.topic_qrels), measures.precision_at(ps.postprocess(x.topic_run, x.all_scores, ps.MODERATE), x.topic_qrels)
-    return measures.most_improved(a, b, "p10")
+    return measures.most_improved(_pt(x, x.topic_run), _pt(x, ps.postprocess(x.topic_deep, x.all_scores, ps.MODERATE)), "p10")
 
 
-@query(_ZP.format(k="", w=_wil(P.format(j=J_T), P.format(j=J_TM), "p10")))
+@query(_ZP.format(k="", w=_wil(PT.format(j=J_T), PT.format(j=J_TM), "p10")))
 def topic_wilcoxon(x):
-    a, b = measures.precision_at(x.topic_run, x.topic_qrels), measures.precision_at(ps.postprocess(x.topic_run, x.all_scores, ps.MODERATE), x.topic_qrels)
-    return measures.wilcoxon(a, b, "p10")
+    return measures.wilcoxon(_pt(x, x.topic_run), _pt(x, ps.postprocess(x.topic_deep, x.all_scores, ps.MODERATE)), "p10")
+
+
+# --- the pruning experiment: four runs on English pages at the published threshold -----------------------------------------------
+
+RUNS4 = ("bm25", "ql", "mrf", "mrf_pruned")
+
+
+def _of_runs(x, f: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    out = None
+    for name, run in x.phrase_runs().items():
+        rows = f(run).select(F.lit(name).alias("run"), "*")
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+def _each(sql_of_run: str) -> str:
+    return " UNION ALL ".join("SELECT '{r}' AS run, * FROM ({s})".format(r=r, s=sql_of_run.replace("@", f"(SELECT * FROM eruns WHERE run = '{r}')").replace("#", f"run = '{r}'")) for r in RUNS4)
+
+
+_EJ = JUDGED.format(r="@", q="rel")
+
+
+@query(_each("SELECT qid, docno, score, rank FROM eruns WHERE # AND rank <= 100"))
+def table5_runs(x):
+    return _of_runs(x, lambda r: r.where("rank <= 100").select("qid", "docno", "score", F.col("rank").cast("long").alias("rank")))
+
+
+@query(_each(f"SELECT round(avg(p5), 6) AS p5, round(avg(p10), 6) AS p10, round(avg(p30), 6) AS p30 FROM ({P.format(j=_EJ)})"))
+def table5_exact(x):
+    return _of_runs(x, lambda r: measures.precision_at(r, x.qrels, queries=x.asked).agg(*[F.round(F.avg(c), 6).alias(c) for c in ("p5", "p10", "p30")]))
+
+
+@query(_each(
+    "SELECT round(avg(sap), 6) AS sap, round(avg(srprec), 6) AS srprec, round(avg(sndcg), 6) AS sndcg FROM (SELECT r.qid, round(coalesce(a, 0) / r, 6) AS sap, round(coalesce(c, 0) / cut, 6) AS srprec, "
+    "round(coalesce(d, 0) / list_sum(list_transform(range(1, cut + 1), lambda i: 1 / log2(i + 1))), 6) AS sndcg FROM esr r LEFT JOIN (SELECT qid, sum(w / rank * (1 + b)) AS a, sum(CASE WHEN rank <= cut THEN w ELSE 0 END) AS c, sum(w / log2(rank + 1)) AS d "
+    "FROM (SELECT *, coalesce(sum(w) OVER (PARTITION BY qid ORDER BY rank ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS b FROM esw WHERE #) JOIN esr USING (qid) GROUP BY qid) x ON x.qid = r.qid)"
+))
+def table5_sampled(x):
+    """Sampled average precision, R-precision and gain of the four runs, from a sample of their pool."""
+    s = x.phrase_sample
+
+    def of(run):
+        each = measures.sampled_map(run, s).join(measures.sampled_rprec(run, s), "qid").join(measures.sampled_ndcg(run, s), "qid")
+        return each.agg(*[F.round(F.avg(c), 6).alias(c) for c in ("sap", "srprec", "sndcg")])
+
+    return _of_runs(x, of)
+
+
+@query(_each(
+    "SELECT round(avg(ep5), 6) AS ep5, round(avg(ep10), 6) AS ep10, round(avg(eap), 6) AS eap FROM (SELECT qid, round(sum(CASE WHEN rank <= 5 THEN p ELSE 0 END) / 5, 6) AS ep5, round(sum(CASE WHEN rank <= 10 THEN p ELSE 0 END) / 10, 6) AS ep10, "
+    "round(CASE WHEN max(er) > 0 THEN sum((p + p * b) / rank) / max(er) END, 6) AS eap FROM (SELECT *, coalesce(sum(p) OVER (PARTITION BY qid ORDER BY rank ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS b, sum(p) OVER (PARTITION BY qid) AS er FROM epr WHERE #) GROUP BY qid)"
+))
+def table5_expected(x):
+    return _of_runs(x, lambda r: measures.expected(r, measures.relevance_prior(r, x.phrase_sample)).agg(*[F.round(F.avg(c), 6).alias(c) for c in ("ep5", "ep10", "eap")]))
+
+
+@query(_ZP.format(k="", w=_wil(*(P.format(j=_EJ.replace("@", f"(SELECT * FROM eruns WHERE run = '{r}')")) for r in ("mrf", "mrf_pruned")), "p10")))
+def table5_wilcoxon(x):
+    """The pruned phrase model against the full one."""
+    runs = x.phrase_runs()
+    return measures.wilcoxon(*(measures.precision_at(runs[r], x.qrels, queries=x.asked) for r in ("mrf", "mrf_pruned")), "p10")
 
 
 # --- learned scorers ---------------------------------------------------------------------------------------------------------

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import re
 
+import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import udtf
 
@@ -24,7 +25,7 @@ FUNCTIONS = {
     "rescored(s DOUBLE, q DOUBLE, a DOUBLE)": ("DOUBLE", "s * pow(q, a)"),
     "ndcg_gain(rel DOUBLE, r DOUBLE)": ("DOUBLE", "rel / log2(r + 1D)"),
     "phrase_count(a ARRAY<INT>, b ARRAY<INT>)": ("INT", "size(array_intersect(transform(a, p -> p + 1), b))"),
-    "near_count(a ARRAY<INT>, b ARRAY<INT>, w INT)": ("INT", "size(filter(a, p -> exists(b, r -> abs(p - r) < w AND p <> r)))"),
+    "near_count(a ARRAY<INT>, b ARRAY<INT>, w INT)": ("INT", "size(array_intersect(a, flatten(transform(b, r -> filter(sequence(r - w + 1, r + w - 1), p -> p <> r)))))"),
 }
 
 
@@ -37,7 +38,43 @@ class Analyze:
             yield i, m
 
 
+@udtf(returnType="docno bigint, tf bigint")
+class ReadList:
+    """read_list(path, term): a list's postings, fetched by byte offset from raw postings files."""
+
+    def eval(self, path: str, term: str):
+        import numpy as np
+
+        from ..operators import codecs
+        from ..sources import rawpostings
+
+        for name in rawpostings.file_names(path):
+            for batch in rawpostings.read_blocks(path, name, (term,)):
+                for r in batch.to_pylist():
+                    raw = np.frombuffer(r["payload"], np.uint8)
+                    gaps, tfs = codecs.unpack_lists(raw, np.array([0, len(raw)]), np.array([r["n"]]), np.array([r["b"]]), "golomb")
+                    gaps[0] = r["first_docno"]
+                    yield from zip(np.cumsum(gaps).tolist(), tfs.tolist())
+
+
+def golomb_list(n_docs: int):
+    """An aggregate for group by term: golomb_list(n_docs)(docno, tf) packs a list's postings as bytes, whatever order they come in."""
+    import numpy as np
+    from pyspark.sql.functions import pandas_udf
+
+    from ..operators import codecs
+
+    def packed(docno: pd.Series, tf: pd.Series) -> bytes:
+        order = np.argsort(docno.to_numpy(), kind="stable")
+        d, t = docno.to_numpy()[order].astype(np.int64), tf.to_numpy()[order].astype(np.int64)
+        data, _, _ = codecs.pack_lists(np.diff(d, prepend=0), t, codecs.parameters(n_docs, np.array([len(d)])), np.array([0, len(d)]), "golomb")
+        return data.tobytes()
+
+    return pandas_udf(packed, "binary")
+
+
 def register_functions(spark: SparkSession) -> None:
     for head, (kind, body) in FUNCTIONS.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {head} RETURNS {kind} RETURN {body}")
     spark.udtf.register("analyze", Analyze)
+    spark.udtf.register("read_list", ReadList)

@@ -86,15 +86,18 @@ def term_positions(toks: DataFrame) -> DataFrame:
 ANALYSED = "kind string, term string, docno long, tf long, positions array<int>, dl long"
 
 
-def analyze_arrow(docs: DataFrame, positional: bool = False, markers: bool = True, flush: int = 500_000) -> DataFrame:
+def analyze_arrow(docs: DataFrame, positional: bool = False, markers: bool = True, flush: int = 500_000, keep: tuple[str, ...] = ()) -> DataFrame:
     """One scan for three kinds of rows: postings 'p', partial dfs 'm' (docno 0) and lengths 'l'.
 
     A posting also carries its document's length, so that ranking needs no join with
     the table of lengths. Terms are counted within a document, so nothing is shuffled by (term, docno).
     Partial dfs are held for a task and given out at its end, or sooner when there
-    are `flush` of them: they add up all the same.
+    are `flush` of them: they add up all the same. Whole-number columns named in `keep`
+    go with postings and lengths (a marker has none, so keep goes without markers).
     """
-    schema = pa.schema([("kind", pa.string()), ("term", pa.string()), ("docno", pa.int64()), ("tf", pa.int64()), ("positions", pa.list_(pa.int32())), ("dl", pa.int64())])
+    if keep and markers:
+        raise ValueError("markers of several parts would add up")
+    schema = pa.schema([("kind", pa.string()), ("term", pa.string()), ("docno", pa.int64()), ("tf", pa.int64()), ("positions", pa.list_(pa.int32())), ("dl", pa.int64()), *((c, pa.int32()) for c in keep)])
 
     def marks(df):
         rows = pa.RecordBatch.from_arrays(
@@ -108,6 +111,7 @@ def analyze_arrow(docs: DataFrame, positional: bool = False, markers: bool = Tru
         df: Counter[str] = Counter()
         for b in batches:
             term, tf, where, docs_of, terms_of, length = [], [], [], [], [], []
+            kept = [np.asarray(b.column(c), np.int32) for c in keep]
             for n, words in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
                 if positional:
                     at: dict[str, list[int]] = {}
@@ -131,6 +135,7 @@ def analyze_arrow(docs: DataFrame, positional: bool = False, markers: bool = Tru
                     pa.DictionaryArray.from_arrays(pa.array(np.r_[np.zeros(m, np.int8), np.ones(k, np.int8)]), pa.array(["p", "l"])).cast(pa.string()), pa.array(term + [None] * k, pa.string()),
                     pa.array(np.r_[np.repeat(docno, terms_of), docno]), pa.array(np.r_[np.array(tf, np.int64), dl]),
                     pa.array(where + [None] * k, pa.list_(pa.int32())) if positional else pa.nulls(m + k, pa.list_(pa.int32())), pa.array(np.r_[np.repeat(dl, terms_of), dl]),
+                    *(pa.array(np.r_[np.repeat(x, terms_of), x]) for x in kept),
                 ],
                 schema=schema,
             )
@@ -139,7 +144,7 @@ def analyze_arrow(docs: DataFrame, positional: bool = False, markers: bool = Tru
         if df:
             yield marks(df)
 
-    return docs.select("docno", tokenize(F.col("text")).alias("words")).mapInArrow(run, ANALYSED)
+    return docs.select("docno", tokenize(F.col("text")).alias("words"), *keep).mapInArrow(run, ANALYSED + "".join(f", {c} int" for c in keep))
 
 
 def document_lengths(toks: DataFrame) -> DataFrame:

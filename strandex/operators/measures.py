@@ -5,7 +5,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .search import ROUND
@@ -21,9 +21,15 @@ def totals(qrels: DataFrame) -> DataFrame:
     return qrels.where("rel > 0").groupBy("qid").agg(F.count("*").alias("r"))
 
 
-def precision_at(run: DataFrame, qrels: DataFrame, ks=(5, 10, 30)) -> DataFrame:
-    """qid, p5, p10, ...: relevant in the top k over k, also where fewer are returned. Queries without hits have no row."""
+def precision_at(run: DataFrame, qrels: DataFrame, ks=(5, 10, 30), queries: DataFrame | None = None) -> DataFrame:
+    """qid, p5, p10, ...: relevant in the top k over k, also where fewer are returned.
+
+    queries(qid) are those that were asked: one without hits has 0, so that means of
+    two runs are over the same queries. Without it only queries with hits have a row.
+    """
     j = judged(run, qrels)
+    if queries is not None:
+        j = queries.select("qid").distinct().join(j, "qid", "left")
     return j.groupBy("qid").agg(*[F.round(F.sum(F.when((F.col("rank") <= k) & (F.col("rel") > 0), 1).otherwise(0)) / F.lit(k), ROUND).alias(f"p{k}") for k in ks])
 
 
@@ -174,15 +180,33 @@ def normal_tail(z):
     return F.exp(-z * z / 2) / F.sqrt(F.lit(2.0) * F.pi()) * poly
 
 
-def wilcoxon(a: DataFrame, b: DataFrame, measure: str) -> DataFrame:
-    """n, w_plus, w_minus, z and the two-sided p of the normal form with tie correction."""
+#: Differences up to which wilcoxon() counts sign patterns, if there are no ties.
+EXACT_UP_TO = 25
+
+
+def wilcoxon(a: DataFrame, b: DataFrame, measure: str, exact_up_to: int = 0) -> DataFrame:
+    """n, w_plus, w_minus, z and the two-sided p of the normal form with tie correction.
+
+    With exact_up_to (EXACT_UP_TO is a usual choice) p is exact for up to as many
+    differences without ties: sign patterns are counted, in a table of rank sums.
+    """
     s = signed_ranks(a, b, measure)
+    if exact_up_to:
+        got = s.first()
+        if got["n"] <= exact_up_to and not got["ties"]:
+            normal = wilcoxon(a, b, measure)
+            return normal.withColumn("p", F.lit(round(wilcoxon_exact(got["n"], min(got["w_plus"], got["w_minus"])), 5)))
     n = F.col("n").cast("double")
     var = n * (n + 1) * (2 * n + 1) / 24 - F.col("ties") / 48
     z = F.when(var > 0, F.abs(F.col("w_plus") - n * (n + 1) / 4) / F.sqrt(F.when(var > 0, var))).otherwise(0.0)
     return s.select("n", "w_plus", "w_minus", F.round(z, ROUND).alias("z"), F.round(F.least(F.lit(1.0), 2 * normal_tail(z)), 5).alias("p"))
 
 
+def marks(p) -> Column:
+    """How tables mark a two-sided p: ** under .01, * under .05."""
+    return F.when(p < 0.01, "**").when(p < 0.05, "*").otherwise("")
+
+
 def wilcoxon_exact(n: int, w: float) -> float:
     """Two-sided p of the smaller rank sum w of n untied differences, counted over all sign patterns."""
     ways = [1]

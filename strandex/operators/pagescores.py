@@ -47,20 +47,58 @@ def adult_score(docs: DataFrame, lexicon: DataFrame, a: float = 0.7) -> DataFram
     return all_docs.select("doc_id", F.round(1 - F.exp(-F.lit(a) * F.coalesce("h", F.lit(0))), ROUND).alias("f_adult"))
 
 
-def scores_from_labels(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """(doc_id, f_spam, f_adult, f_quality) of the labelled documents; the others have no row."""
-    q = labels.groupBy("doc_id").agg(F.max("quality").alias("quality"))
-    return (
-        q.join(spam_score(page_features(docs)), "doc_id").join(adult_score(docs, adult_lexicon(docs, labels)), "doc_id")
-        .select("doc_id", "f_spam", "f_adult", F.when(F.col("quality") == 1, 0.9).otherwise(0.1).alias("f_quality"))
-    )
+def held_out(doc_id: Column) -> Column:
+    """True for the ids (3 of 16) that scores never learn from: only they are judged."""
+    return F.substring(F.md5(doc_id.cast("string").cast("binary")), 1, 1) < "3"
+
+
+def known_pages(labels: DataFrame) -> DataFrame:
+    """(doc_id, q, t, held): one row a labelled document, the worse of contradicting labels."""
+    return labels.groupBy("doc_id").agg(F.min("quality").alias("q"), F.max("toxic").alias("t")).withColumn("held", held_out(F.col("doc_id")))
+
+
+#: Bins of the quality model: feature, factor, last bin.
+BINS = (("symbols", 50, 10), ("capitals", 50, 10), ("distinct_words", 10, 10), ("repeated_lines", 10, 10))
+_MOST = 17  # bins of a feature, for smoothing
+
+
+def _binned(features: DataFrame) -> DataFrame:
+    """(doc_id, f, v): a row for each feature."""
+    cols = [F.least(F.lit(last), F.floor(F.col(f) * factor)).cast("int").alias(f) for f, factor, last in BINS]
+    size = F.least(F.lit(16), F.length(F.bin("length"))).cast("int").alias("size")
+    return features.select("doc_id", *cols, size).unpivot("doc_id", [f for f, *_ in BINS] + ["size"], "f", "v")
+
+
+def quality_scores(features: DataFrame, labels: DataFrame) -> DataFrame:
+    """(doc_id, f_quality): chance of a good label by binned features taken as independent, learnt from labels that aren't held out."""
+    binned = _binned(features)
+    known = known_pages(labels).where("not held and q is not null")
+    counts = binned.join(known, "doc_id").groupBy("f", "v").agg(F.sum("q").alias("_good"), F.sum(1 - F.col("q")).alias("_bad"))  # a row a bin
+    of = known.agg(F.coalesce(F.sum("q"), F.lit(0)).alias("g"), F.coalesce(F.sum(1 - F.col("q")), F.lit(0)).alias("b"))
+    got = binned.join(F.broadcast(counts), ["f", "v"], "left").crossJoin(F.broadcast(of))
+
+    def share(n: str, total: str) -> Column:
+        return F.log((F.coalesce(F.col(n), F.lit(0)) + F.lit(1.0)) / (F.col(total) + F.lit(float(_MOST))))
+
+    odds = F.log((F.first("g") + F.lit(1.0)) / (F.first("b") + F.lit(1.0))) + F.sum(share("_good", "g") - share("_bad", "b"))
+    return got.groupBy("doc_id").agg(F.round(1 / (1 + F.exp(-odds)), ROUND).alias("f_quality"))
+
+
+def learned_scores(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """(doc_id, f_spam, f_adult, f_quality, length) of all documents: spam by rule, the others learnt from labels that aren't held out."""
+    features = page_features(docs)
+    words = adult_lexicon(docs, labels.where(~held_out(F.col("doc_id"))))
+    got = spam_score(features).join(adult_score(docs, words), "doc_id").join(quality_scores(features, labels), "doc_id")
+    return got.join(features.select("doc_id", "length"), "doc_id")
+
 
+def page_scores(df: DataFrame) -> DataFrame:
+    """Scores from any provider as (doc_id, f_spam, f_adult, f_quality); one outside [0, 1], or no number, fails the query that reads it."""
+    def within(c: str) -> Column:
+        said = F.concat(F.lit(f"{c} outside [0, 1]: "), F.coalesce(F.col(c).cast("string"), F.lit("null")))
+        return F.when(F.col(c).between(0.0, 1.0), F.col(c).cast("double")).otherwise(F.raise_error(said).cast("double")).alias(c)
 
-def scores_from_rules(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """(doc_id, f_spam, f_adult, f_quality) of all documents, quality being what spam and abuse leave of 1, 0.05 at least."""
-    both = spam_score(page_features(docs)).join(adult_score(docs, adult_lexicon(docs, labels)), "doc_id")
-    q = F.greatest(F.lit(0.05), 1 - 0.7 * F.col("f_spam") - 0.3 * F.col("f_adult"))
-    return both.select("doc_id", "f_spam", "f_adult", F.round(q, ROUND).alias("f_quality"))
+    return df.select("doc_id", *[within(c) for c in ("f_spam", "f_adult", "f_quality")])
 
 
 def fit_quality(features: DataFrame, labels: DataFrame):

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import heapq
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -30,20 +30,37 @@ def bm25_part(tf: Column, dl: Column, n: Column, avgdl: Column, df: Column, qtf:
     return qtf * idf(n, df, kind) * tf * d(k1 + 1) / (tf + d(k1) * (d(1 - b) + d(b) * dl / avgdl))
 
 
+#: Rows of a query set that are broadcast; beyond it the join is shuffled.
+BROADCAST_ROWS = 1_000_000
+
+
+def bounded(df: DataFrame, counted: DataFrame | None = None, most: int | None = None) -> DataFrame:
+    """df as the broadcast side if it (or a frame that bounds it) has few rows by count, else as it is."""
+    most = BROADCAST_ROWS if most is None else most
+    few = (df if counted is None else counted).limit(most + 1).count() <= most
+    return F.broadcast(df) if few else df
+
+
 def few_terms(query_terms: DataFrame, most: int = 1000) -> list[str] | None:
     """The distinct terms if there are few: then the scan can skip row groups by them."""
     got = [r[0] for r in query_terms.select("term").distinct().limit(most + 1).collect()]
     return got if len(got) <= most else None
 
 
+def only_terms(index: DataFrame, query_terms: DataFrame, most: int = 1000) -> DataFrame:
+    """index with the scan told a few terms to look for; of many terms it stays as it is, and the join finds them."""
+    terms = few_terms(query_terms, most)
+    return index if terms is None else index.where(F.col("term").isin(terms)) if terms else index.limit(0)
+
+
 def fetch(index: DataFrame, query_terms: DataFrame, push: bool = False) -> DataFrame:
     """Lists of the queries' terms, once for each (query, term): qid, term, qtf, docno, tf, ...
 
-    Query batches are small and are the broadcast side; push adds an IN list for the scan.
+    Query batches of a counted size are the broadcast side; push adds an IN list for the scan.
     """
-    if push and (terms := few_terms(query_terms)) is not None:
-        index = index.where(F.col("term").isin(terms)) if terms else index.limit(0)
-    return index.join(F.broadcast(query_terms), "term")
+    if push:
+        index = only_terms(index, query_terms)
+    return index.join(bounded(query_terms), "term")
 
 
 def with_lengths(postings: DataFrame, lengths: DataFrame) -> DataFrame:
@@ -60,7 +77,7 @@ def bm25(query_terms: DataFrame, index: DataFrame, lengths: DataFrame, stats: Da
     local = [c for c in by if c in terms.columns]
     q = query_terms.join(terms.select(*local, "term", "df"), "term")
     q = q.join(F.broadcast(stats.select(*[c for c in by if c in stats.columns], "n", "avgdl")), [c for c in by if c in stats.columns and c in local] or None) if local else q.crossJoin(F.broadcast(stats.select("n", "avgdl")))
-    got = with_lengths(index.join(F.broadcast(q), [*local, "term"]), lengths)
+    got = with_lengths(index.join(bounded(q, query_terms), [*local, "term"]), lengths)
     part = bm25_part(F.col("tf"), F.col("dl"), F.col("n"), F.col("avgdl"), F.col("df"), F.col("qtf"), k1, b, kind)
     return got.groupBy(*by, "qid", "docno").agg(F.round(F.sum(part), ROUND).alias("score"))
 
@@ -77,14 +94,14 @@ def query_likelihood(query_terms: DataFrame, index: DataFrame, lengths: DataFram
         q = q.join(F.broadcast(stats.select(*local, "c")), local)
     else:
         q = q.crossJoin(F.broadcast(stats.select("c")))
-    got = index.join(F.broadcast(q), [*local, "term"])
+    got = index.join(bounded(q, query_terms), [*local, "term"])
     if form == "sparse":
         part = F.col("qtf") * F.log(d(1) + F.col("tf") * F.col("c") / (d(mu) * F.col("cf")))
         some = with_lengths(got, lengths).groupBy(*by, "qid", "docno").agg(F.sum(part).alias("_p"), F.max("dl").alias("dl"))
         whole = q.groupBy(*local, "qid").agg(F.sum("qtf").alias("_m"), F.sum(F.col("qtf") * F.log(F.col("cf") / F.col("c"))).alias("_k"))
-        out = some.join(F.broadcast(whole), [*local, "qid"])
+        out = some.join(bounded(whole, query_terms), [*local, "qid"])
         return out.select(*by, "qid", "docno", F.round(F.col("_p") + F.col("_m") * F.log(d(mu) / (F.col("dl") + d(mu))) + F.col("_k"), ROUND).alias("score"))
-    pairs = got.select(*by, "qid", "docno").distinct().join(F.broadcast(q), [*local, "qid"])
+    pairs = got.select(*by, "qid", "docno").distinct().join(bounded(q, query_terms), [*local, "qid"])
     grid = pairs.join(index.select("term", "docno", "tf"), ["term", "docno"], "left").join(lengths.select("docno", "dl"), "docno")  # the check reads lengths apart
     part = F.col("qtf") * F.log((F.coalesce(F.col("tf"), F.lit(0)) + d(mu) * F.col("cf") / F.col("c")) / (F.col("dl") + d(mu)))
     return grid.groupBy(*by, "qid", "docno").agg(F.round(F.sum(part), ROUND).alias("score"))
@@ -109,34 +126,52 @@ def term_at_a_time(query_terms: DataFrame, index: DataFrame, lengths: DataFrame,
             total = one.withColumnRenamed("_s", "_t")
         else:
             total = total.join(one, ["qid", "docno"], "full").select("qid", "docno", (F.coalesce("_t", d(0)) + F.coalesce("_s", d(0))).alias("_t"))
+    if total is None:
+        return bm25(query_terms, index, lengths, stats, terms)  # no query, no place: no rows
     return total.select("qid", "docno", F.round("_t", ROUND).alias("score"))
 
 
 def document_at_a_time(query_terms: DataFrame, index: DataFrame, lengths: DataFrame, stats: DataFrame, terms: DataFrame, k: int, segments: int = 8) -> DataFrame:
-    """Each segment merges its lists by document with cursors and keeps k hits a query: (qid, docno, score)."""
+    """Each segment reads a query's postings in the order of documents and keeps k hits: (qid, docno, score).
+
+    Documents are dealt to `segments` parts (as many as are wanted: tasks grow with
+    it); the shuffle merges the lists by document, and the reader holds one document's sum
+    and a heap of k hits, whatever the lists' length.
+    """
     q = query_terms.join(F.broadcast(terms.select("term", "df")), "term").crossJoin(F.broadcast(stats.select("n", "avgdl")))
     part = bm25_part(F.col("tf"), F.col("dl"), F.col("n"), F.col("avgdl"), F.col("df"), F.col("qtf"))
-    got = with_lengths(fetch(index, q), lengths).select(F.pmod("docno", F.lit(segments)).alias("seg"), "qid", "term", "docno", part.alias("part"))
-
-    def run(key, frame):
-        out = []
-        for qid, mine in frame.groupby("qid"):
-            lists = [sorted(zip(x.docno.tolist(), x.part.tolist())) for _, x in mine.sort_values("term").groupby("term")]
-            heap, now, total = [], None, 0.0
-            for docno, part in heapq.merge(*lists, key=lambda x: x[0]):
-                if docno != now:
-                    if now is not None:
-                        heapq.heappush(heap, (round(total, ROUND), -now))
-                        if len(heap) > k:
-                            heapq.heappop(heap)
-                    now, total = docno, 0.0
-                total += part
+    got = with_lengths(index.join(bounded(q, query_terms), "term"), lengths).select("qid", "term", "docno", part.alias("part"))
+    merged = got.repartition(segments, "docno").sortWithinPartitions("qid", "docno", "term")
+
+    def run(batches):
+        heap: list[tuple[float, int]] = []
+        qid, now, total = None, None, 0.0
+
+        def offer():
             if now is not None:
                 heapq.heappush(heap, (round(total, ROUND), -now))
-            out += [(qid, -n, s) for s, n in heapq.nlargest(k, heap)]
-        return pd.DataFrame(out, columns=["qid", "docno", "score"])
-
-    return got.groupBy("seg").applyInPandas(run, "qid long, docno long, score double")
+                if len(heap) > k:
+                    heapq.heappop(heap)
+
+        def hits():
+            rows = [(qid, -n, s) for s, n in heapq.nlargest(k, heap)]
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int64(), pa.int64(), pa.float64()))], names=["qid", "docno", "score"])
+
+        for b in batches:
+            for x, n, p in zip(*(b.column(c).to_pylist() for c in ("qid", "docno", "part"))):
+                if x != qid or n != now:
+                    offer()
+                    now, total = n, 0.0
+                if x != qid:
+                    if heap:
+                        yield hits()
+                    qid, heap = x, []
+                total += p
+        offer()
+        if heap:
+            yield hits()
+
+    return merged.select("qid", "docno", "part").mapInArrow(run, "qid long, docno long, score double")
 
 
 def scan(query_terms: DataFrame, docs: DataFrame) -> DataFrame:
@@ -164,13 +199,26 @@ def cliques(query_terms: DataFrame) -> DataFrame:
     return single.unionByName(pairs)
 
 
-def prune_cliques(c: DataFrame, terms: DataFrame, n_docs: DataFrame, threshold: float = 0.12, scope: str = "all") -> DataFrame:
-    """Cliques without a term of idf ln(N / df) under threshold; scope 'pairs' spares the single terms."""
-    low = terms.crossJoin(F.broadcast(n_docs.select("n"))).where(F.log(F.col("n") / F.col("df")) < threshold).select(F.col("term").alias("_low"))
-    hit = c.join(low, (F.col("a") == F.col("_low")) | (F.col("b") == F.col("_low")), "left_anti")
-    if scope == "pairs":
-        return c.where("kind = 'term'").unionByName(hit.where("kind <> 'term'"))
-    return hit
+def prune_cliques(c: DataFrame, terms: DataFrame, n_docs: DataFrame, threshold: float | DataFrame = 0.12, scope: str = "all", keep_one: bool = False) -> DataFrame:
+    """Cliques without a term of idf ln(N / df) under threshold; scope 'pairs' spares the single terms.
+
+    threshold is one number, or a frame (qid, threshold) with a number for each query.
+    keep_one spares the single term of the highest idf (ties by term) of a query that
+    would lose all its cliques.
+    """
+    mine = c.select("qid", F.col("a").alias("_low")).unionByName(c.where("b is not null").select("qid", F.col("b").alias("_low"))).distinct()
+    idf_of = mine.join(terms.select(F.col("term").alias("_low"), "df"), "_low").crossJoin(F.broadcast(n_docs.select("n"))).withColumn("_idf", F.log(F.col("n") / F.col("df")))
+    bound = F.lit(float(threshold)) if not isinstance(threshold, DataFrame) else F.col("threshold")
+    low = (idf_of.join(threshold, "qid") if isinstance(threshold, DataFrame) else idf_of).where(F.col("_idf") < bound).select("qid", "_low")
+    # two joins on equality, not one on either term
+    hit = c.join(low.withColumnRenamed("_low", "a"), ["qid", "a"], "left_anti").join(low.withColumnRenamed("_low", "b"), ["qid", "b"], "left_anti").select(*c.columns)
+    out = c.where("kind = 'term'").unionByName(hit.where("kind <> 'term'")) if scope == "pairs" else hit
+    if not keep_one:
+        return out
+    empty = c.join(out.select("qid").distinct(), "qid", "left_anti").where("kind = 'term'")
+    w = Window.partitionBy("qid").orderBy(F.desc("_idf"), "a")
+    best = empty.join(idf_of.withColumnRenamed("_low", "a").select("qid", "a", "_idf"), ["qid", "a"]).withColumn("_r", F.row_number().over(w)).where("_r = 1")
+    return out.unionByName(best.select(*c.columns))
 
 
 def ordered_count(a: Column, b: Column) -> Column:
@@ -178,13 +226,15 @@ def ordered_count(a: Column, b: Column) -> Column:
 
 
 def near_count(a: Column, b: Column, width: int = 8) -> Column:
-    return F.size(F.filter(a, lambda p: F.exists(b, lambda r: (F.abs(p - r) < width) & (p != r))))
+    """Positions of a with another position of b nearer than width: a set of b's surroundings is met once, not each position by each."""
+    around = F.flatten(F.transform(b, lambda r: F.filter(F.sequence(r - (width - 1), r + (width - 1)), lambda p: p != r)))
+    return F.size(F.array_intersect(a, around))
 
 
 def clique_matches(c: DataFrame, positional: DataFrame, width: int = 8) -> DataFrame:
     """(qid, kind, a, b, docno, n) with n > 0."""
-    one = positional.join(F.broadcast(c.where("kind = 'term'").withColumnRenamed("a", "term")), "term").select("qid", "kind", F.col("term").alias("a"), "b", "docno", F.col("tf").alias("n"))
-    pairs = F.broadcast(c.where("kind <> 'term'"))
+    one = positional.join(bounded(c.where("kind = 'term'").withColumnRenamed("a", "term"), c), "term").select("qid", "kind", F.col("term").alias("a"), "b", "docno", F.col("tf").alias("n"))
+    pairs = bounded(c.where("kind <> 'term'"), c)
     left = positional.select(F.col("term").alias("a"), "docno", F.col("positions").alias("pa")).join(pairs, "a")
     both = left.join(positional.select(F.col("term").alias("b"), "docno", F.col("positions").alias("pb")), ["b", "docno"])
     n = F.when(F.col("kind") == "ordered", ordered_count(F.col("pa"), F.col("pb"))).otherwise(near_count(F.col("pa"), F.col("pb"), width))
@@ -203,7 +253,22 @@ def mrf(c: DataFrame, positional: DataFrame, lengths: DataFrame, stats: DataFram
     counts = counts.withColumn("w", weight)
     known = counts.select(*[F.col(x).alias(f"_{x}") for x in ("qid", "kind", "a", "b")], "cf", "c", "w")
     key = (F.col("qid") == F.col("_qid")) & (F.col("kind") == F.col("_kind")) & (F.col("a") == F.col("_a")) & F.col("b").eqNullSafe(F.col("_b"))
-    part = m.join(F.broadcast(known), key).groupBy("qid", "docno").agg(F.sum(F.col("w") * F.log(d(1) + F.col("n") * F.col("c") / (d(mu) * F.col("cf")))).alias("_p"))
+    part = m.join(bounded(known, c), key).groupBy("qid", "docno").agg(F.sum(F.col("w") * F.log(d(1) + F.col("n") * F.col("c") / (d(mu) * F.col("cf")))).alias("_p"))
     whole = counts.groupBy("qid").agg(F.sum("w").alias("_w"), F.sum(F.col("w") * F.log(F.col("cf") / F.col("c"))).alias("_k"))
-    out = part.join(F.broadcast(whole), "qid").join(lengths.select("docno", "dl"), "docno")
+    out = part.join(bounded(whole, c), "qid").join(lengths.select("docno", "dl"), "docno")
     return out.select("qid", "docno", F.round(F.col("_p") + F.col("_w") * F.log(d(mu) / (F.col("dl") + d(mu))) + F.col("_k"), ROUND).alias("score"))
+
+
+def mrf_bm25(
+    c: DataFrame, positional: DataFrame, lengths: DataFrame, stats: DataFrame, k1: float = 0.5, b: float = 0.3, kind: str = "plus1", width: int = 8,
+    weights: dict[str, float] = WEIGHTS,
+) -> DataFrame:
+    """(qid, docno, score): the phrase model on a bm25 base: a clique counts as a term with its own tf and df."""
+    m = clique_matches(c, positional, width)
+    weight = F.when(F.col("kind") == "term", d(weights["term"])).when(F.col("kind") == "ordered", d(weights["ordered"])).otherwise(d(weights["unordered"]))
+    known = m.groupBy("qid", "kind", "a", "b").agg(F.count("*").alias("df")).withColumn("w", weight).crossJoin(F.broadcast(stats.select(F.col("n").alias("_n"), "avgdl")))
+    known = known.withColumnsRenamed({x: f"_{x}" for x in ("qid", "kind", "a", "b")})
+    key = (F.col("qid") == F.col("_qid")) & (F.col("kind") == F.col("_kind")) & (F.col("a") == F.col("_a")) & F.col("b").eqNullSafe(F.col("_b"))
+    got = m.join(bounded(known, c), key).join(lengths.select("docno", "dl"), "docno")
+    part = F.col("w") * bm25_part(F.col("n"), F.col("dl"), F.col("_n"), F.col("avgdl"), F.col("df"), F.lit(1), k1, b, kind)
+    return got.groupBy("qid", "docno").agg(F.round(F.sum(part), ROUND).alias("score"))

@@ -114,8 +114,8 @@ def build(plan: BuildPlan, docs: DataFrame) -> DataFrame:
 def run(plan: SearchPlan, index: store.Index, queries: DataFrame, scores: DataFrame | None = None) -> DataFrame:
     """Ranked hits of a rewritten plan: queries(qid, qpos, term, qtf) against an index."""
     post = index.postings
-    if plan.push_terms and (terms := search.few_terms(queries)) is not None:
-        post = post.where(post["term"].isin(terms or [""]))
+    if plan.push_terms:
+        post = search.only_terms(post, queries)
     if plan.model == "mrf":
         c = search.cliques(queries)
         if plan.threshold is not None:

@@ -12,7 +12,7 @@ from .operators import analysis as an
 from .operators import merge, search
 from .operators import pagescores as ps
 from .oracle import sql
-from .session import table
+from .session import cut, table
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -67,7 +67,7 @@ frame("vector_norm", lambda x: x.table("embeddings").select("vec_id", F.round(F.
 
 # --- joins --------------------------------------------------------------------------------------------------
 for kind in ("inner", "left", "full"):
-    both(f"doc_labels_{kind}", f"SELECT d.doc_id AS doc_id, l.doc_id AS label_id, l.quality AS quality FROM (SELECT * FROM documents WHERE doc_id % 3 <> 1) d {kind.upper()} JOIN labels l ON l.doc_id = d.doc_id")
+    both(f"doc_labels_{kind}", f"SELECT d.doc_id AS doc_id, l.doc_id AS label_id, l.quality AS quality FROM documents d {kind.upper()} JOIN labels l ON l.doc_id = d.doc_id")
 for hint in ("broadcast", "merge", "shuffle_hash"):
     frame(f"postings_terms_join_{hint}", lambda x, h=hint: x.index.postings.select("term", "docno").join(x.index.terms.where("df > 300").hint(h), "term").groupBy("term").agg(F.count("*").alias("n")),
           "SELECT term, df AS n FROM ts WHERE df > 300")
@@ -97,9 +97,9 @@ both("score_band_join", "SELECT band, count(*) AS n FROM (VALUES ('short', 0, 50
 
 
 def _versions(x: Fixtures) -> DataFrame:
-    """As-of join by a union and one ordered window: the last version at or before each event."""
+    """As-of join by a union and one ordered window: the last error at or before each event."""
     e = x.table("events").select("ts", "event_id", F.lit(None).cast("long").alias("v"))
-    v = x.table("events").where("event_id % 500 = 0").select("ts", F.lit(None).cast("long").alias("event_id"), F.col("event_id").alias("v"))
+    v = x.table("events").where("event_type = 'error'").groupBy("ts").agg(F.max("event_id").alias("v")).select("ts", F.lit(None).cast("long").alias("event_id"), "v")
     w = Window.partitionBy("day").orderBy("ts", F.col("event_id").isNotNull()).rowsBetween(Window.unboundedPreceding, 0)
     u = e.unionByName(v).withColumn("day", F.date_trunc("day", "ts"))  # bounded partitions: within a day, then the day's carry-in
     inside = u.withColumn("own", F.last("v", ignorenulls=True).over(w))
@@ -109,7 +109,7 @@ def _versions(x: Fixtures) -> DataFrame:
     return inside.where("event_id is not null").join(F.broadcast(carry), "day").select("event_id", F.coalesce("own", "carry").alias("version"))
 
 
-frame("event_asof_version", _versions, "SELECT e.event_id, v.event_id AS version FROM events e ASOF LEFT JOIN (SELECT * FROM events WHERE event_id % 500 = 0) v ON e.ts >= v.ts")
+frame("event_asof_version", _versions, "SELECT e.event_id, v.event_id AS version FROM events e ASOF LEFT JOIN (SELECT ts, max(event_id) AS event_id FROM events WHERE event_type = 'error' GROUP BY ts) v ON e.ts >= v.ts")
 frame("event_within_10min", lambda x: (
     lambda e: e.alias("a").join(e.alias("b"), (F.col("a.user_id") == F.col("b.user_id")) & (F.col("b.ts") > F.col("a.ts")) & (F.col("b.ts") <= F.col("a.ts") + F.expr("INTERVAL 10 MINUTES"))))(
         x.table("events")).groupBy(F.col("a.event_type").alias("event_type")).agg(F.count("*").alias("n")),
@@ -142,13 +142,13 @@ def _table2(x: Fixtures) -> DataFrame:
 
     rows = None
     for name, run in (("global", x.run_global), ("fusion", x.run_fusion)):
-        r = measures.precision_at(run, x.qrels, (5, 10)).select(F.lit(name).alias("run"), F.explode(F.array(F.struct(F.lit("p5").alias("m"), F.col("p5").alias("v")), F.struct(F.lit("p10").alias("m"), F.col("p10").alias("v")))).alias("e"))
+        r = measures.precision_at(run, x.qrels, (5, 10), x.asked).select(F.lit(name).alias("run"), F.explode(F.array(F.struct(F.lit("p5").alias("m"), F.col("p5").alias("v")), F.struct(F.lit("p10").alias("m"), F.col("p10").alias("v")))).alias("e"))
         rows = r if rows is None else rows.unionByName(r)
     return rows.groupBy("run").pivot("e.m", ["p5", "p10"]).agg(F.round(F.avg("e.v"), 6))
 
 
 frame("table2_pivot", _table2, "SELECT run, round(avg(p5), 6) AS p5, round(avg(p10), 6) AS p10 FROM (" + " UNION ALL ".join(
-    f"SELECT '{n}' AS run, qid, sum(CASE WHEN rank <= 5 AND q.rel > 0 THEN 1 ELSE 0 END) / 5 AS p5, sum(CASE WHEN rank <= 10 AND q.rel > 0 THEN 1 ELSE 0 END) / 10 AS p10 FROM {r} LEFT JOIN (SELECT qid, doc_id, rel FROM rel) q USING (qid, doc_id) GROUP BY qid" for n, r in (("global", "rg"), ("fusion", "rf"))) + ") GROUP BY run")
+    f"SELECT '{n}' AS run, qid, sum(CASE WHEN rank <= 5 AND q.rel > 0 THEN 1 ELSE 0 END) / 5 AS p5, sum(CASE WHEN rank <= 10 AND q.rel > 0 THEN 1 ELSE 0 END) / 10 AS p10 FROM (SELECT DISTINCT qid FROM hard) LEFT JOIN {r} USING (qid) LEFT JOIN (SELECT qid, doc_id, rel FROM rel) q USING (qid, doc_id) GROUP BY qid" for n, r in (("global", "rg"), ("fusion", "rf"))) + ") GROUP BY run")
 frame("mode_lang_by_source", lambda x: x.docs.groupBy("source", "lang").agg(F.count("*").alias("n")).withColumn("r", F.row_number().over(Window.partitionBy("source").orderBy(F.desc("n"), "lang"))).where("r = 1").select("source", "lang"),
       "SELECT source, lang FROM (SELECT source, lang, row_number() OVER (PARTITION BY source ORDER BY count(*) DESC, lang) AS r FROM documents GROUP BY source, lang) WHERE r = 1")
 frame("max_by_longest", lambda x: x.table("documents").groupBy("lang").agg(F.max_by("doc_id", F.struct("n_chars", (-F.col("doc_id")).alias("k"))).alias("doc_id")),
@@ -180,8 +180,8 @@ both("share_of_total", f"SELECT lang, count(*) AS n, round({D('count(*)')} / sum
 # --- order, limits, sets ---------------------------------------------------------------------------------------------
 frame("topk_hits", lambda x: x.bm25(x.hard).orderBy(F.desc("score"), "qid", "docno").limit(20), "SELECT qid, docno, score FROM bm ORDER BY score DESC, qid, docno LIMIT 20")
 frame("offset_page", lambda x: x.bm25(x.hard).orderBy(F.desc("score"), "qid", "docno").offset(20).limit(20), "SELECT qid, docno, score FROM bm ORDER BY score DESC, qid, docno LIMIT 20 OFFSET 20")
-both("nulls_last_quality", "SELECT d.doc_id, quality FROM documents d LEFT JOIN labels l ON l.doc_id = d.doc_id ORDER BY quality NULLS LAST, d.doc_id LIMIT 100")
-frame("index_order", lambda x: x.index.postings.select("term", "docno").orderBy("term", "docno").limit(100), "SELECT term, docno FROM post ORDER BY term, docno LIMIT 100")
+both("nulls_last_quality", "SELECT d.doc_id, quality FROM documents d LEFT JOIN labels l ON l.doc_id = d.doc_id ORDER BY quality NULLS LAST, d.doc_id")
+frame("index_order", lambda x: x.index.postings.select("term", "docno").orderBy("term", "docno"), "SELECT term, docno FROM post ORDER BY term, docno")
 _A, _B = "SELECT DISTINCT term FROM tok WHERE lang = 'en'", "SELECT DISTINCT term FROM tok WHERE lang = 'de'"
 
 
@@ -220,20 +220,24 @@ frame("distinct_lines", lambda x: x.table("documents").select(F.explode(F.split(
 
 
 def _near(x: Fixtures) -> DataFrame:
-    """Pairs of 5-word shingle Jaccard >= 0.5 that share a shingle held by at most 20 documents (a check query on small tables)."""
+    """Pairs of 5-word shingle Jaccard >= 0.5 that share a shingle of at most 20 documents: pairs grow with the shingles, not with their square."""
     w = x.docs.select("doc_id", F.split("text", r"\s+").alias("w")).where(F.size("w") >= 5)
     sh = w.select("doc_id", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - 4), lambda i: F.array_join(F.slice("w", i, 5), " ")))).alias("s"))
-    sh = sh.select("doc_id", F.md5(F.col("s").cast("binary")).alias("s"))
+    sh = cut(sh.select("doc_id", F.md5(F.col("s").cast("binary")).alias("s")), "shingles")
     n = sh.groupBy("doc_id").agg(F.count("*").alias("n"))
-    p = sh.alias("a").join(sh.alias("b"), (F.col("a.s") == F.col("b.s")) & (F.col("a.doc_id") < F.col("b.doc_id"))).groupBy(F.col("a.doc_id").alias("a"), F.col("b.doc_id").alias("b")).agg(F.count("*").alias("k"))
-    q = p.join(n.select(F.col("doc_id").alias("a"), F.col("n").alias("na")), "a").join(n.select(F.col("doc_id").alias("b"), F.col("n").alias("nb")), "b")
-    return q.where(F.col("k") / (F.col("na") + F.col("nb") - F.col("k")) >= 0.5).select("a", "b")
+    rare = sh.join(sh.groupBy("s").agg(F.count("*").alias("_df")).where("_df between 2 and 20").select("s"), "s")
+    near = rare.alias("a").join(rare.alias("b"), (F.col("a.s") == F.col("b.s")) & (F.col("a.doc_id") < F.col("b.doc_id"))).select(F.col("a.doc_id").alias("a"), F.col("b.doc_id").alias("b")).distinct()
+    near = near.join(n.select(F.col("doc_id").alias("a"), F.col("n").alias("na")), "a").join(n.select(F.col("doc_id").alias("b"), F.col("n").alias("nb")), "b").where("2 * least(na, nb) >= greatest(na, nb)")
+    both = near.join(sh.select(F.col("doc_id").alias("a"), "s"), "a").join(sh.select(F.col("doc_id").alias("b"), "s"), ["b", "s"])
+    k = both.groupBy("a", "b", "na", "nb").agg(F.count("*").alias("k"))
+    return k.where(F.col("k") / (F.col("na") + F.col("nb") - F.col("k")) >= 0.5).select("a", "b")
 
 
-frame("near_copies", _near, r"""SELECT a, b FROM (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS k, any_value(x.n) AS na, any_value(y.n) AS nb FROM
-  (SELECT doc_id, s, count(*) OVER (PARTITION BY doc_id) AS n FROM (SELECT DISTINCT doc_id, unnest(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i+4], ' '))) AS s FROM (SELECT doc_id, regexp_split_to_array(text, '\s+') AS w FROM documents) WHERE len(w) >= 5)) x JOIN
-  (SELECT doc_id, s, count(*) OVER (PARTITION BY doc_id) AS n FROM (SELECT DISTINCT doc_id, unnest(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i+4], ' '))) AS s FROM (SELECT doc_id, regexp_split_to_array(text, '\s+') AS w FROM documents) WHERE len(w) >= 5)) y
-  ON x.s = y.s AND x.doc_id < y.doc_id GROUP BY 1, 2) WHERE k / (na + nb - k) >= 0.5""")
+frame("near_copies", _near, r"""SELECT * FROM (WITH w AS (SELECT doc_id, regexp_split_to_array(text, '\s+') AS w FROM documents),
+  sh AS MATERIALIZED (SELECT DISTINCT doc_id, unnest(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i+4], ' '))) AS s FROM w WHERE len(w) >= 5),
+  n AS MATERIALIZED (SELECT doc_id, count(*) AS n FROM sh GROUP BY doc_id), few AS MATERIALIZED (SELECT * FROM sh WHERE s IN (SELECT s FROM sh GROUP BY s HAVING count(*) BETWEEN 2 AND 20)),
+  near AS MATERIALIZED (SELECT DISTINCT x.doc_id AS a, y.doc_id AS b FROM few x JOIN few y ON x.s = y.s AND x.doc_id < y.doc_id)
+SELECT a, b FROM (SELECT a, b, count(*) AS k FROM near JOIN sh x ON x.doc_id = a JOIN sh y ON y.doc_id = b AND y.s = x.s GROUP BY a, b) JOIN n na ON na.doc_id = a JOIN n nb ON nb.doc_id = b WHERE k / (na.n + nb.n - k) >= 0.5)""")
 
 
 def _salted(x: Fixtures) -> DataFrame:
@@ -283,10 +287,10 @@ frame("scalar_strings", lambda x: x.table("part").select(
     "p_partkey", F.upper("p_name").alias("up"), F.split_part("p_name", F.lit(" "), F.lit(1)).alias("head"), F.substring("p_name", 2, 3).alias("mid"), F.translate("p_name", "aeiou", "12345").alias("tr"),
     F.levenshtein("p_name", "p_brand").cast("long").alias("lev"), F.instr("p_name", "e").cast("long").alias("at"), F.startswith("p_name", F.lit("a")).alias("sw"), F.concat_ws("-", "p_name", "p_brand").alias("cat")),
     "SELECT p_partkey, upper(p_name) AS up, split_part(p_name, ' ', 1) AS head, substring(p_name, 2, 3) AS mid, translate(p_name, 'aeiou', '12345') AS tr, levenshtein(p_name, p_brand) AS lev, instr(p_name, 'e') AS at, starts_with(p_name, 'a') AS sw, concat_ws('-', p_name, p_brand) AS cat FROM part")
-frame("scalar_arrays", lambda x: x.docs.select("docno", F.slice(an.tokenize(F.col("text")), 1, 6).alias("a")).select(
-    "docno", F.array_join(F.array_distinct("a"), " ").alias("d"), F.array_join(F.sort_array("a"), " ").alias("s"), F.array_join(F.transform("a", lambda v: F.substring(v, 1, 2)), " ").alias("t"),
+frame("scalar_arrays", lambda x: x.docs.select("docno", an.tokenize(F.col("text")).alias("a")).where(F.size("a") > 0).select(
+    "docno", F.array_join(F.sort_array(F.array_distinct("a")), " ").alias("d"), F.array_join(F.sort_array("a"), " ").alias("s"), F.array_join(F.transform("a", lambda v: F.substring(v, 1, 2)), " ").alias("t"),
     F.array_join(F.filter("a", lambda v: F.length(v) > 3), " ").alias("f"), F.exists("a", lambda v: v == "the").alias("e"), F.aggregate("a", F.lit(0), lambda acc, v: acc + F.length(v)).cast("long").alias("n")),
-    "SELECT docno, array_to_string(list_filter(a, lambda v, i: list_position(a, v) = i), ' ') AS d, array_to_string(list_sort(a), ' ') AS s, array_to_string(list_transform(a, lambda v: substring(v, 1, 2)), ' ') AS t, array_to_string(list_filter(a, lambda v: length(v) > 3), ' ') AS f, list_contains(a, 'the') AS e, CAST(coalesce(list_sum(list_transform(a, lambda v: length(v))), 0) AS BIGINT) AS n FROM (SELECT docno, list(term ORDER BY pos) AS a FROM tok WHERE pos < 6 GROUP BY docno)")
+    "SELECT docno, array_to_string(list_sort(list_distinct(a)), ' ') AS d, array_to_string(list_sort(a), ' ') AS s, array_to_string(list_transform(a, lambda v: substring(v, 1, 2)), ' ') AS t, array_to_string(list_filter(a, lambda v: length(v) > 3), ' ') AS f, list_contains(a, 'the') AS e, CAST(coalesce(list_sum(list_transform(a, lambda v: length(v))), 0) AS BIGINT) AS n FROM (SELECT docno, list(term ORDER BY pos) AS a FROM tok GROUP BY docno)")
 frame("scalar_dates", lambda x: x.table("orders").select(
     "o_orderkey", F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM-dd").alias("month"), F.year("o_orderdate").cast("long").alias("y"), F.quarter("o_orderdate").cast("long").alias("q"), F.datediff("o_orderdate", F.lit("1992-01-01")).cast("long").alias("days")),
     "SELECT o_orderkey, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS month, year(o_orderdate) AS y, quarter(o_orderdate) AS q, date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) AS days FROM orders")

@@ -76,11 +76,118 @@ def test_signed_ranks(spark):
         assert value(spark, m.normal_tail(F.lit(z))) == pytest.approx(math.erfc(z / math.sqrt(2)) / 2, abs=1e-6)
 
 
+def test_no_queries_give_no_hits(spark, tiny):
+    from strandex.fixtures import Fixtures
+
+    x = Fixtures(spark, tiny)
+    q = x.rare_terms(judged=False).limit(0)
+    post = x.index.postings
+    rows = post.select("term", "docno", "tf")
+    runs = [
+        x.bm25(q), search.query_likelihood(q, rows, x.index.lengths, x.stats, x.index.terms), search.term_at_a_time(q, rows, x.index.lengths, x.stats, x.index.terms),
+        search.document_at_a_time(q, rows, x.index.lengths, x.stats, x.index.terms, 5), search.scan(q, x.docs), search.mrf(search.cliques(q), post, x.index.lengths, x.stats),
+        search.mrf_bm25(search.cliques(q), post, x.index.lengths, x.stats), search.bm25(q, search.only_terms(post, q), x.index.lengths, x.stats, x.index.terms),
+    ]
+    assert [r.count() for r in runs] == [0] * len(runs)
+
+
+def test_document_at_a_time_equals_bm25(spark, tiny):
+    from strandex.fixtures import Fixtures
+
+    x = Fixtures(spark, tiny)
+    q = x.rare_terms(judged=False)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "5")
+    try:
+        got = search.document_at_a_time(q, x.index.postings.select("term", "docno", "tf"), x.index.lengths, x.stats, x.index.terms, 4, segments=3)
+        assert sorted(map(tuple, search.top_k(got, 4).select("qid", "docno", "score").collect())) == sorted(map(tuple, search.top_k(x.bm25(q), 4).select("qid", "docno", "score").collect()))
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
+def test_near_counts_against_brute_force(spark):
+    import random
+
+    rng = random.Random(1)
+    rows = [(sorted(rng.sample(range(200), rng.randint(0, 40))), sorted(rng.sample(range(200), rng.randint(0, 40)))) for _ in range(60)]
+    got = spark.createDataFrame(rows, "a array<int>, b array<int>").select("a", "b", search.near_count(F.col("a"), F.col("b")).alias("n"), search.ordered_count(F.col("a"), F.col("b")).alias("o")).collect()
+    for r in got:
+        assert r.n == sum(any(abs(p - q) < 8 and p != q for q in r.b) for p in r.a) and r.o == sum(p + 1 in r.b for p in r.a)
+
+
+def test_pruning_by_query_and_sparing_one(spark):
+    q = spark.createDataFrame([(1, 0, "the", 1), (1, 1, "cat", 1), (2, 0, "the", 1), (2, 1, "of", 1)], "qid int, qpos int, term string, qtf int")
+    terms = spark.createDataFrame([("the", 95), ("of", 90), ("cat", 5)], "term string, df long")
+    n = spark.createDataFrame([(100,)], "n long")
+    c = search.cliques(q)
+    left = lambda df: sorted((r.qid, r.kind, r.a, r.b or "") for r in df.collect())
+    assert left(search.prune_cliques(c, terms, n)) == [(1, "term", "cat", "")]
+    assert left(search.prune_cliques(c, terms, n, keep_one=True)) == [(1, "term", "cat", ""), (2, "term", "of", "")]
+    by_query = spark.createDataFrame([(1, 0.0), (2, 0.08)], "qid int, threshold double")
+    assert left(search.prune_cliques(c, terms, n, by_query)) == sorted(left(c.where("qid = 1")) + [(2, "term", "of", "")])
+    assert left(search.prune_cliques(c, terms, n, scope="pairs")) == sorted(left(c.where("kind = 'term'")))
+
+
+def test_phrase_model_on_bm25(spark):
+    """A query of one term scores as bm25 times the weight of single terms; a phrase adds to it."""
+    post = spark.createDataFrame([("a", 1, 2, [0, 5], 9), ("b", 1, 1, [1], 9), ("a", 2, 1, [3], 4)], "term string, docno long, tf long, positions array<int>, dl long")
+    lengths = spark.createDataFrame([(1, 9), (2, 4), (3, 7)], "docno long, dl long")
+    stats = spark.createDataFrame([(3, 20, 20 / 3)], "n long, c long, avgdl double")
+    terms = spark.createDataFrame([("a", 2, 3), ("b", 1, 1)], "term string, df long, cf long")
+    one = spark.createDataFrame([(1, 0, "a", 1)], "qid int, qpos int, term string, qtf int")
+    plain = {r.docno: r.score for r in search.bm25(one, post, lengths, stats, terms).collect()}
+    got = {r.docno: r.score for r in search.mrf_bm25(search.cliques(one), post, lengths, stats).collect()}
+    assert got == pytest.approx({k: 0.82 * v for k, v in plain.items()}, abs=2e-6)
+    two = spark.createDataFrame([(1, 0, "a", 1), (1, 1, "b", 1)], "qid int, qpos int, term string, qtf int")
+    more = {r.docno: r.score for r in search.mrf_bm25(search.cliques(two), post, lengths, stats).collect()}
+    assert more[1] > got[1] and more[2] == got[2]
+
+
+def test_means_are_over_all_queries(spark):
+    asked = spark.createDataFrame([(1,), (2,)], "qid int")
+    run = rows(spark, [(1, 7, 1)], "qid int, doc_id long, rank int")
+    qrels = rows(spark, [(1, 7, 1), (2, 8, 1)], "qid int, doc_id long, rel int")
+    got = {r.qid: r.p5 for r in m.precision_at(run, qrels, queries=asked).collect()}
+    assert got == {1: 0.2, 2: 0.0}
+    emptied = m.precision_at(run.limit(0), qrels, queries=asked)
+    assert m.relative_gain(m.precision_at(run, qrels, queries=asked), emptied, "p5").first().gain == -1
+
+
+def test_exact_signed_rank_mode_and_marks(spark):
+    a = rows(spark, [(i, 0.0) for i in range(12)], "qid int, x double")
+    b = rows(spark, [(i, float(i + 1)) for i in range(12)], "qid int, x double")
+    assert m.wilcoxon(a, b, "x", m.EXACT_UP_TO).first().p == round(2 / 2**12, 5)
+    assert m.wilcoxon(a, b, "x").first().p > 0.002
+    got = spark.createDataFrame([(0.005,), (0.03,), (0.2,)], "p double").select(m.marks(F.col("p")).alias("m")).collect()
+    assert [r.m for r in got] == ["**", "*", ""]
+
+
+def test_scores_out_of_range_fail(spark):
+    good = spark.createDataFrame([(1, 0.0, 1.0, 0.5)], "doc_id long, f_spam double, f_adult double, f_quality double")
+    assert ps.page_scores(good).first().f_quality == 0.5
+    for odd in ((1, 0.0, 1.2, 0.5), (1, None, 1.0, 0.5), (1, float("nan"), 1.0, 0.5)):
+        with pytest.raises(Exception, match="outside"):
+            ps.page_scores(spark.createDataFrame([odd], good.schema)).collect()
+
+
+def test_scores_learn_nothing_from_judged_pages(spark, tiny):
+    from strandex.fixtures import Fixtures
+    from strandex.session import table
+
+    x = Fixtures(spark, tiny)
+    labels = table(spark, tiny, "labels")
+    turned = labels.withColumn("quality", F.when(ps.held_out(F.col("doc_id")), 1 - F.col("quality")).otherwise(F.col("quality")))
+    turned = turned.withColumn("toxic", F.when(ps.held_out(F.col("doc_id")), 1 - F.col("toxic")).otherwise(F.col("toxic")))
+    a, b = (sorted(map(tuple, ps.learned_scores(x.docs, y).collect())) for y in (labels, turned))
+    assert a == b and len(a) == x.docs.count()
+    judged = {r.doc_id for r in x.topic_qrels.collect()}
+    assert judged <= {r.doc_id for r in labels.where(ps.held_out(F.col("doc_id"))).collect()}
+
+
 def test_local_statistics_differ_and_plans_prune(spark, tiny):
     from strandex.fixtures import Fixtures
 
     x = Fixtures(spark, tiny)
-    q = x.rare_terms(3, 100, judged=False)
+    q = x.rare_terms(judged=False)
     whole = search.top_k(x.bm25(q), 5)
     plan = whole._jdf.queryExecution().executedPlan().toString()
     assert "WindowGroupLimit" in plan and "CartesianProduct" not in plan and "BatchEvalPython" not in plan
@@ -92,7 +199,7 @@ def test_ranking_needs_no_join_with_lengths(spark, tiny):
     from strandex.fixtures import Fixtures
 
     x = Fixtures(spark, tiny)
-    q = x.rare_terms(3, 100, judged=False)
+    q = x.rare_terms(judged=False)
     scored = x.bm25(q)
     assert "lengths" not in scored._jdf.queryExecution().optimizedPlan().toString() and "docno, dl" not in str(scored.columns)
     joined = search.bm25(q, x.index.postings.select("term", "docno", "tf"), x.index.lengths, x.stats, x.index.terms)
