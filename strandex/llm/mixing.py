@@ -123,6 +123,9 @@ def mix(
     if digits < bucket_digits:
         sized = sized.withColumn("_bucket", F.substring("_bucket", 1, digits))
         buckets = buckets.groupBy("source", F.substring("_bucket", 1, digits).alias("_bucket")).agg(F.sum("_words").alias("_words"))
+    # one key for the window over a bucket and for the join with its plan: texts move once for both
+    key = F.concat_ws("|", F.when(F.col("source").isNull(), "null").otherwise(F.concat(F.lit("="), F.col("source").cast("string"))), "_bucket").alias("_key")
+    sized, buckets = sized.select("*", key), buckets.select("*", key)
     # at most sources * 16**digits rows, whatever the documents
     run = Window.partitionBy("source").orderBy("_bucket")
     placed = buckets.withColumn("_before", F.sum("_words").over(run) - F.col("_words"))
@@ -132,18 +135,16 @@ def mix(
     quotas = np.array([counts.get(i, 0) for i in range(len(plan.rows))])
     dealt = np.cumsum(split_quotas(quotas, shards, seed), axis=0)
     ends = spark.createDataFrame([(i, [int(x) for x in dealt[:, i]]) for i in range(len(plan.rows))], "_sid int, _ends array<long>").coalesce(1)
-    block = placed.where("_n > 0").select("source", "_bucket", "_sid", F.explode(F.sequence(F.lit(0), F.col("_n") - 1)).alias("_copy"))
+    block = placed.where("_n > 0").select("_key", "_bucket", "_sid", F.explode(F.sequence(F.lit(0), F.col("_n") - 1)).alias("_copy"))
     block = block.withColumn("_j", F.row_number().over(Window.partitionBy("_sid").orderBy(F.xxhash64(F.lit(seed), "_bucket", "_copy"), "_bucket", "_copy")) - 1)
     block = block.join(F.broadcast(ends), "_sid").withColumn("_shard", F.size(F.filter("_ends", lambda e: e <= F.col("_j"))))
-    shard_of = block.groupBy(F.col("source").alias("_s"), F.col("_bucket").alias("_b")).agg(
+    shard_of = block.groupBy("_key").agg(
         F.transform(F.sort_array(F.collect_list(F.struct("_copy", "_shard"))), lambda x: x["_shard"]).alias("_shards")
     )
-    meta = placed.join(shard_of, placed["source"].eqNullSafe(shard_of["_s"]) & (placed["_bucket"] == shard_of["_b"]), "left").select(
-        F.col("source").alias("_source"), F.col("_bucket").alias("_mb"), "source_size", "target", "_passes", "_rest", "_before", "_shards"
-    )
-    inside = Window.partitionBy("source", "_bucket").orderBy("_order", "doc_id", "size").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    meta = placed.join(shard_of, "_key", "left").select("_key", "source_size", "target", "_passes", "_rest", "_before", "_shards")
+    inside = Window.partitionBy("_key").orderBy("_order", "doc_id", "size").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     rows = sized.withColumn("_in", F.sum("size").over(inside) - F.col("size"))
-    rows = rows.join(meta, rows["source"].eqNullSafe(meta["_source"]) & (rows["_bucket"] == meta["_mb"]))
+    rows = rows.join(meta, "_key")
     part = F.greatest(F.lit(0), F.least("size", F.col("_rest") - F.col("_before") - F.col("_in"))).cast("long")
     # one entry for each block that a shard has drawn
     copies = F.filter(
