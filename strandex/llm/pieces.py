@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import hashlib
+import os
 import re
 from array import array
 from collections.abc import Iterator
@@ -9,7 +11,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import sentencepiece
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import trimmed, worker_cache
@@ -18,10 +20,10 @@ SPACE = "▁"  # what a blank is written as in pieces
 
 
 class Vocabulary:
-    """Pieces, their merge order and their bytes, read from a public model file."""
+    """Pieces, their merge order and their bytes, read from a public model: a file's path or what is in it."""
 
-    def __init__(self, model_file: str):
-        sp = sentencepiece.SentencePieceProcessor(model_file=model_file)
+    def __init__(self, model: str | bytes):
+        sp = sentencepiece.SentencePieceProcessor(**{"model_file" if isinstance(model, str) else "model_proto": model})
         self.sp, n = sp, sp.get_piece_size()
         self.ids: dict[str, int] = {}
         self.raw: list[bytes] = [b""] * n
@@ -219,8 +221,8 @@ class Encoder:
 
     CACHE = 125_000  # in a generation, as above
 
-    def __init__(self, model_file: str):
-        self.v = Vocabulary(model_file)
+    def __init__(self, model: str | bytes):
+        self.v = Vocabulary(model)
         self.search = StreamingViterbi(self.v)
         self.known: dict[str, tuple[int, ...]] = {}
         self.older: dict[str, tuple[int, ...]] = {}
@@ -256,12 +258,22 @@ class Encoder:
         return b"".join([raw[i] for i in ids]).decode("utf-8", "replace")[1:]
 
 
-def _encoder(model_file: str) -> Encoder:
+def _encoder(model: bytes) -> Encoder:
     """One encoder for each Python worker: what it has learnt of words serves its next task."""
-    held = worker_cache()
-    if model_file not in held:
-        held[model_file] = Encoder(model_file)
-    return held[model_file]
+    held, key = worker_cache(), hashlib.sha256(model).hexdigest()
+    if key not in held:
+        held[key] = Encoder(model)
+    return held[key]
+
+
+def _shipped(spark: SparkSession, model_file: str):
+    """The model's bytes for all executors: read once, where the driver finds the file, or else by Spark. A model is about a megabyte, whatever the data."""
+    if os.path.exists(model_file):
+        with open(model_file, "rb") as f:
+            model = f.read()
+    else:
+        model = bytes(spark.read.format("binaryFile").load(model_file).select("content").first()[0])
+    return spark.sparkContext.broadcast(model)
 
 
 def encode_column(docs: DataFrame, model_file: str, text: str = "text", check: bool = True) -> DataFrame:
@@ -269,15 +281,16 @@ def encode_column(docs: DataFrame, model_file: str, text: str = "text", check: b
 
     A null text is an empty one: no ids. A literal U+2581 reads back as a blank, as it
     does with the reference library, and counts as no round trip. Whole texts, of any
-    length, are encoded. The model file is read on executors from model_file, a path
-    that they all have. Columns named n_ids, ids or round_trip are replaced.
+    length, are encoded. model_file is a path of the driver's, or one that Spark reads;
+    executors get the model from there. Columns named n_ids, ids or round_trip are replaced.
     """
     keep = [c for c in docs.columns if c not in (text, "n_ids", "ids", "round_trip")]
     schema = ", ".join([f"`{c}` {dict(docs.dtypes)[c]}" for c in keep] + ["n_ids long", "ids array<int>"] + ["round_trip boolean"] * check)
     names = [*keep, "n_ids", "ids", *["round_trip"] * check]
+    model = _shipped(docs.sparkSession, model_file)
 
     def run(batches):
-        coder = _encoder(model_file)
+        coder = _encoder(model.value)
         for whole in trimmed(batches):
             for at in range(0, whole.num_rows, 500):
                 batch = whole.slice(at, 500)
@@ -297,9 +310,10 @@ def encode_column(docs: DataFrame, model_file: str, text: str = "text", check: b
 def decode_column(rows: DataFrame, model_file: str, ids: str = "ids", text: str = "text") -> DataFrame:
     """rows with ids turned back into text; null ids give a null text."""
     keep = [c for c in rows.columns if c != text]
+    model = _shipped(rows.sparkSession, model_file)
 
     def run(batches):
-        coder = _encoder(model_file)
+        coder = _encoder(model.value)
         for batch in batches:
             out = [None if x is None else coder.decode(x) for x in batch.column(keep.index(ids)).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.string())], names=[*keep, text])
