@@ -768,6 +768,13 @@ def learned_rerank(x):
     return ps.rerank(model, x.topic_run, x.all_scores, 10)
 
 
+@query()
+def learned_prior(x):
+    """Expected values where the unjudged have a model's chance."""
+    p = measures.learned_prior(measures.fit_relevance_prior(x.run_vec, x.sample), x.run_vec, x.sample)
+    return measures.expected(x.run_vec, p).select("qid", "ep5", "ep10", "eap")
+
+
 @query(
     "SELECT q.doc_id AS qid, d.doc_id AS doc_id, 1 AS rel FROM (SELECT doc_id, md5(text) AS h, lang FROM documents) q JOIN (SELECT doc_id, md5(text) AS h FROM documents) d ON q.h = d.h AND q.doc_id <> d.doc_id"
 )

@@ -133,6 +133,32 @@ def relevance_prior(run: DataFrame, sample: DataFrame, band: int = 10) -> DataFr
     return j.join(F.broadcast(rate), "_band", "left").select("qid", "doc_id", F.coalesce((F.col("rel") > 0).cast("double"), "_r", F.lit(0.0)).alias("p"))
 
 
+def fit_relevance_prior(run: DataFrame, sample: DataFrame):
+    """Logistic regression of judged relevance on a hit's rank (log) and score: a chance for what isn't judged."""
+    from pyspark.ml import Pipeline
+    from pyspark.ml.classification import LogisticRegression
+    from pyspark.ml.feature import VectorAssembler
+
+    judged_hits = _prior_features(run).join(sample.select("qid", "doc_id", (F.col("rel") > 0).cast("double").alias("label"), F.lit(1.0).alias("_one"), "incl_prob"), ["qid", "doc_id"])
+    # a judged hit stands for as many as its chance to be judged says
+    rows = judged_hits.withColumn("weight", F.col("_one") / F.col("incl_prob"))
+    stages = [VectorAssembler(inputCols=["log_rank", "score"], outputCol="x"), LogisticRegression(featuresCol="x", weightCol="weight", regParam=0.01)]
+    return Pipeline(stages=stages).fit(rows)
+
+
+def _prior_features(run: DataFrame) -> DataFrame:
+    return run.select("qid", "doc_id", "rank", "score", F.log(F.col("rank").cast("double")).alias("log_rank"))
+
+
+def learned_prior(model, run: DataFrame, sample: DataFrame) -> DataFrame:
+    """(qid, doc_id, p): judged 0 or 1, else the model's chance."""
+    from pyspark.ml.functions import vector_to_array
+
+    p = model.transform(_prior_features(run)).select("qid", "doc_id", vector_to_array("probability")[1].alias("_p"))
+    j = p.join(sample.select("qid", "doc_id", "rel"), ["qid", "doc_id"], "left")
+    return j.select("qid", "doc_id", F.coalesce((F.col("rel") > 0).cast("double"), F.round("_p", ROUND)).alias("p"))
+
+
 def next_to_judge(run_a: DataFrame, run_b: DataFrame, sample: DataFrame, n: int = 1) -> DataFrame:
     """For each query the n unjudged documents that can move the difference of average precisions most: by |1/rank_a - 1/rank_b|."""
     a, b = run_a.select("qid", "doc_id", F.col("rank").alias("ra")), run_b.select("qid", "doc_id", F.col("rank").alias("rb"))

@@ -66,8 +66,3 @@ def search_tiers(scored: DataFrame, k: int) -> DataFrame:
     """Hits of the lowest tier first; a later tier only fills what is left of k."""
     w = Window.partitionBy("qid").orderBy("tier", F.desc("score"), "docno")
     return scored.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k)
-
-
-def registry(spark, segments: list[tuple[int, str]]) -> DataFrame:
-    """Where each segment's searcher listens."""
-    return spark.createDataFrame(segments, "seg int, endpoint string").withColumn("started_at", F.current_timestamp())

@@ -90,7 +90,7 @@ both("supplier_region", "SELECT r_name, count(*) AS n FROM supplier JOIN nation
 frame("pair_window_join", lambda x: (
     lambda p: p.alias("a").join(p.alias("b"), (F.col("a.docno") == F.col("b.docno")) & (F.abs(F.col("a.pos") - F.col("b.pos")) < 8) & (F.col("a.pos") != F.col("b.pos")) & (F.col("a.term") < F.col("b.term")))
     .groupBy(F.col("a.term").alias("a"), F.col("b.term").alias("b")).agg(F.count("*").alias("n")))(
-        x.index.postings.join(F.broadcast(x.hard.select("term").distinct()), "term").select("term", "docno", F.explode("positions").alias("pos"))),
+        x.index.postings.join(search.bounded(x.hard.select("term").distinct()), "term").select("term", "docno", F.explode("positions").alias("pos"))),
     "SELECT a.term AS a, b.term AS b, count(*) AS n FROM (SELECT tok.* FROM tok WHERE term IN (SELECT term FROM hard)) a JOIN (SELECT tok.* FROM tok WHERE term IN (SELECT term FROM hard)) b ON a.docno = b.docno AND abs(a.pos - b.pos) < 8 AND a.pos <> b.pos AND a.term < b.term GROUP BY ALL")
 frame("passage_containment", lambda x: x.relevant.select("qid", "doc_id"), "SELECT qid, doc_id FROM rel")
 both("score_band_join", "SELECT band, count(*) AS n FROM (VALUES ('short', 0, 500), ('middle', 500, 3000), ('long', 3000, 1000000)) b(band, lo, hi) JOIN documents d ON d.n_chars >= lo AND d.n_chars < hi GROUP BY band")

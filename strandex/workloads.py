@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+import os
 import sys
 import time
 
@@ -10,7 +11,6 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .fixtures import Fixtures
-from .operators import analysis as an
 from .operators import index as ix
 from .operators import measures, merge, search
 from .operators import pagescores as ps
@@ -42,92 +42,102 @@ def w1(x: Fixtures, trials: int = 3) -> list[dict]:
         mean, least, most = measures.timed(f, trials)
         out.append({"build": name, "seconds": round(mean, 2), "least": round(least, 2), "most": round(most, 2), "docs_per_second": round(n / mean)})
     bits = ix.build_sorted(x.docs, "marker").agg(F.sum("bits")).first()[0]
-    out.append({"packed_bytes": bits // 8, "bytes_per_doc": round(bits / 8 / n, 1)})
+    held = x.raw_directory.agg(F.sum("size")).first()[0]
+    out.append({"packed_bytes": bits // 8, "bytes_per_doc": round(bits / 8 / n, 1), "raw_file_bytes": held})
     return out
 
 
-def w2(x: Fixtures, trials: int = 3) -> list[dict]:
-    """Seconds a query by model and by where the lists come from; run it on one core for the table's conditions."""
+def w2(x: Fixtures, trials: int = 3, sets: tuple[str, ...] = ("short", "long")) -> list[dict]:
+    """Seconds a query by model and by where the lists come from, and the ratios: BENCH_CPUS=1 for the table's condition of one core.
+
+    'raw' fetches lists by byte offset from the shared file system, 'files' scans the
+    pruned table there, 'export' is a copy and 'cached' is held in memory.
+    """
     i, q = x.index, x.hard
     n = q.select("qid").distinct().count()
     cached = i.postings.select("term", "docno", "tf", "dl").persist()
     cached.count()
     copy = store.export_index(i, scratch_path(x.spark, "w2"))
-    sets = {"short": q, "long": x.benchmark_terms.join(i.terms, "term", "left_semi").withColumn("qtf", F.lit(1))}
-    out = []
-    for size, terms in sets.items():
+    terms_of = {"short": q, "long": x.benchmark_terms.join(i.terms, "term", "left_semi").withColumn("qtf", F.lit(1))}
+    out, took = [], {}
+    for size in sets:
+        terms = terms_of[size]
         count = n if size == "short" else terms.select("qid").distinct().count()
-        for via, post in (("files", i.postings), ("cached", cached), ("export", copy.postings)):
+        lists = {
+            "raw": lambda: x.fetch_raw(terms), "files": lambda: search.only_terms(i.postings, terms).select("term", "docno", "tf", "dl"),
+            "export": lambda: search.only_terms(copy.postings, terms).select("term", "docno", "tf", "dl"), "cached": lambda: cached,
+        }
+        for via, post in lists.items():
             for model, f in (("bm25", search.bm25), ("ql", search.query_likelihood)):
-                mean, least, most = measures.timed(lambda: search.top_k(f(terms, post.select("term", "docno", "tf", "dl"), i.lengths, i.stats, i.terms), 2000), trials)
+                def ask():
+                    return search.top_k(f(terms, post(), i.lengths, i.stats, i.terms), 2000)
+
+                _run_time(ask())  # once unmeasured: code is compiled and files are in the system's cache for all alike
+                mean, least, most = measures.timed(ask, trials)
+                took[size, via, model] = mean / count
                 out.append({"queries": size, "via": via, "model": model, "sec_per_query": round(mean / count, 4), "least": round(least / count, 4), "most": round(most / count, 4)})
+        for model in ("bm25", "ql"):
+            out.append({"queries": size, "ratio": "shared file system over local copy", "model": model, "value": round(took[size, "files", model] / took[size, "export", model], 3)})
+        out.append({"queries": size, "ratio": "ql over bm25, raw lists", "value": round(took[size, "raw", "ql"] / took[size, "raw", "bm25"], 3)})
     cached.unpersist()
     return out
 
 
 def _runs(x: Fixtures) -> dict[str, DataFrame]:
-    return {
-        "bm25_global": x.run_global, "bm25_fusion": x.run_fusion, "ql_global": x.as_run(x.merged("ql", "global")), "ql_fusion": x.as_run(x.merged("ql", "zscore"), "zscore"),
-    }
+    return {"bm25_global": x.run_global, "bm25_fusion": x.run_fusion, "ql_global": x.run("global", "ql"), "ql_fusion": x.run("zscore", "ql")}
 
 
 def w3(x: Fixtures) -> list[dict]:
-    return [{"run": k} | _mean(measures.precision_at(r, x.qrels), "p5", "p10") for k, r in _runs(x).items()]
+    return [{"run": k} | _mean(measures.precision_at(r, x.qrels, queries=x.asked), "p5", "p10") for k, r in _runs(x).items()]
 
 
 def w4(x: Fixtures) -> list[dict]:
-    """Filtered and re-scored runs against their bases: precision, gain, two-sided p."""
+    """Filtered and re-scored runs against their bases: precision, gain, two-sided p and its mark. No score has learnt from a judged page."""
     out = []
     known, topics = x.clean_qrels, x.topic_qrels
-    for name, run, setting, qrels, scores in (
-        ("fusion_moderate", x.run_fusion, ps.MODERATE, known, x.scores), ("global_conservative", x.run_global, ps.CONSERVATIVE, known, x.scores), ("global_moderate", x.run_global, ps.MODERATE, known, x.scores),
-        ("topics_fusion_moderate", x.topic_fusion, ps.MODERATE, topics, x.all_scores), ("topics_global_conservative", x.topic_run, ps.CONSERVATIVE, topics, x.all_scores), ("topics_global_moderate", x.topic_run, ps.MODERATE, topics, x.all_scores),
+    for name, run, setting, qrels, scores, asked in (
+        ("fusion_moderate", x.deep_fusion, ps.MODERATE, known, x.scores, x.asked), ("global_conservative", x.deep_global, ps.CONSERVATIVE, known, x.scores, x.asked),
+        ("global_moderate", x.deep_global, ps.MODERATE, known, x.scores, x.asked), ("topics_fusion_moderate", x.topic_fusion_deep, ps.MODERATE, topics, x.all_scores, x.topic_ids),
+        ("topics_global_conservative", x.topic_deep, ps.CONSERVATIVE, topics, x.all_scores, x.topic_ids), ("topics_global_moderate", x.topic_deep, ps.MODERATE, topics, x.all_scores, x.topic_ids),
     ):
-        base, new = measures.precision_at(run, qrels), measures.precision_at(ps.postprocess(run, scores, setting), qrels)
-        p = measures.wilcoxon(base, new, "p10").first()
-        moved = run.select("qid", "docno", F.col("rank").alias("old")).join(ps.postprocess(run, scores, setting).select("qid", "docno", "rank"), ["qid", "docno"]).where("old <= 10 and rank <> old").count()
-        out.append({"run": name} | _mean(new, "p5", "p10") | {"base_p10": _mean(base, "p10")["p10"], "n": p["n"], "p": p["p"], "top10_moved": moved})
+        new_run = ps.postprocess(run, scores, setting)
+        base, new = measures.precision_at(run, qrels, queries=asked), measures.precision_at(new_run, qrels, queries=asked)
+        p = measures.wilcoxon(base, new, "p10", measures.EXACT_UP_TO).withColumn("mark", measures.marks(F.col("p"))).first()
+        moved = run.select("qid", "docno", F.col("rank").alias("old")).join(new_run.select("qid", "docno", "rank"), ["qid", "docno"]).where("old <= 10 and rank <> old").count()
+        gain = measures.relative_gain(base, new, "p10").first()["gain"]
+        out.append({"run": name} | _mean(new, "p5", "p10") | {"base_p10": _mean(base, "p10")["p10"], "gain": gain, "n": p["n"], "p": p["p"], "mark": p["mark"], "top10_moved": moved})
     return out
 
 
 def w5(x: Fixtures) -> list[dict]:
-    base, new = measures.precision_at(x.topic_run, x.topic_qrels), measures.precision_at(ps.postprocess(x.topic_run, x.all_scores, ps.MODERATE), x.topic_qrels)
+    base = measures.precision_at(x.topic_run, x.topic_qrels, queries=x.topic_ids)
+    new = measures.precision_at(ps.postprocess(x.topic_deep, x.all_scores, ps.MODERATE), x.topic_qrels, queries=x.topic_ids)
     return [r.asDict() for r in measures.most_improved(base, new, "p10").collect()]
 
 
-def english(x: Fixtures) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
-    """Postings, lengths, terms and statistics of the English documents, where frequent words fall under the idf threshold."""
-    keep = x.docs.where("lang = 'en'").select("docno")
-    post = x.index.postings.join(keep, "docno", "left_semi")
-    lengths = x.index.lengths.join(keep, "docno", "left_semi")
-    stats = lengths.agg(F.count("*").alias("n"), F.sum("dl").alias("c")).withColumn("avgdl", F.col("c") / F.col("n"))
-    return post, lengths, an.term_statistics(post), stats
-
-
 def w6(x: Fixtures) -> list[dict]:
-    """bm25, query likelihood, phrase model and pruned phrase model: exact measures on known items, and expected ones."""
-    post, lengths, terms, stats = english(x)
-    rows = post.select("term", "docno", "tf", "dl")
-    c = search.cliques(x.stop)
-    runs = {
-        "bm25": search.bm25(x.stop, rows, lengths, stats, terms), "ql": search.query_likelihood(x.stop, rows, lengths, stats, terms), "mrf": search.mrf(c, post, lengths, stats),
-        "mrf_pruned": search.mrf(search.prune_cliques(c, terms, stats, 0.12), post, lengths, stats),
-    }
+    """bm25, query likelihood, phrase model and pruned phrase model on English pages: exact measures, and sampled and expected ones from a sample of their pool."""
+    runs, sample = x.phrase_runs(), x.phrase_sample
+    full = measures.precision_at(runs["mrf"], x.qrels, queries=x.asked)
     out = []
-    for name, scored in runs.items():
-        run = x.as_run(search.top_k(scored, 1000))
-        sample = x.qrels.withColumn("incl_prob", F.lit(1.0))
-        out.append({"run": name} | _mean(measures.average_precision(run, x.qrels), "ap") | _mean(measures.r_precision(run, x.qrels), "rprec") | _mean(measures.ndcg(run, x.qrels), "ndcg")
-                   | _mean(measures.precision_at(run, x.qrels), "p5", "p10", "p30") | {f"s{k}": v for k, v in _mean(measures.sampled_map(run, sample), "sap").items()})
+    for name, run in runs.items():
+        each = measures.precision_at(run, x.qrels, queries=x.asked)
+        expected = measures.expected(run, measures.relevance_prior(run, sample))
+        row = {"run": name} | _mean(measures.average_precision(run, x.qrels), "ap") | _mean(measures.r_precision(run, x.qrels), "rprec") | _mean(measures.ndcg(run, x.qrels), "ndcg")
+        row |= _mean(each, "p5", "p10", "p30") | _mean(measures.sampled_map(run, sample), "sap") | _mean(measures.sampled_rprec(run, sample), "srprec") | _mean(measures.sampled_p(run, sample), "sp")
+        p = measures.wilcoxon(full, each, "p10", measures.EXACT_UP_TO).first()
+        out.append(row | _mean(expected, "ep5", "ep10", "eap") | {"p_against_mrf": p["p"]})
     v = measures.expected(x.run_vec, x.prior)
     truth = measures.average_precision(x.run_vec, x.qrels_vec)
     out.append({"run": "vectors: estimators against truth"} | _mean(truth, "ap") | _mean(measures.sampled_map(x.run_vec, x.sample), "sap") | _mean(v, "eap", "ep5", "ep10", "erprec"))
+    learned = measures.expected(x.run_vec, measures.learned_prior(measures.fit_relevance_prior(x.run_vec, x.sample), x.run_vec, x.sample))
+    out.append({"run": "vectors: expected values with a learned prior"} | _mean(learned, "eap", "ep5", "ep10", "erprec"))
     return out
 
 
 def w7(x: Fixtures, trials: int = 3) -> list[dict]:
     """What pruning at query time saves on queries with frequent words."""
-    post, lengths, terms, stats = english(x)
+    post, lengths, terms, stats = x.english
     post = post.persist()
     post.count()
     c = search.cliques(x.stop)
@@ -191,7 +201,7 @@ def w13(x: Fixtures) -> list[dict]:
 def w14(x: Fixtures) -> list[dict]:
     out = [{"policy": "coverage"} | ps.coverage(x.run_global, x.scores).first().asDict()]
     for missing in ("neutral", "drop"):
-        out.append({"policy": missing} | _mean(measures.precision_at(ps.postprocess(x.run_global, x.scores, ps.MODERATE, missing=missing), x.clean_qrels), "p5", "p10"))
+        out.append({"policy": missing} | _mean(measures.precision_at(ps.postprocess(x.deep_global, x.scores, ps.MODERATE, missing=missing), x.clean_qrels, queries=x.asked), "p5", "p10"))
     return out
 
 
@@ -206,10 +216,14 @@ def rank_shift(x: Fixtures) -> DataFrame:
 ALL = {f"W{i}": f for i, f in enumerate((w1, w2, w3, w4, w5, w6, w7, w8, w9, w10, w11, w12, w13, w14), 1)}
 
 
-def main(args: list[str]) -> None:
+def session(cores: int | str) -> SparkSession:
     from .session import local_session
 
-    spark: SparkSession = local_session("*")
+    return local_session(cores)
+
+
+def main(args: list[str]) -> None:
+    spark = session(os.environ.get("BENCH_CPUS", "*"))
     x = Fixtures(spark, args[0])
     for name in args[1:] or ALL:
         for row in ALL[name](x):

@@ -38,3 +38,25 @@ def test_learned_reranker_on_other_topics(x):
     before = measures.precision_at(odd, x.topic_qrels).agg(F.avg("p10")).first()[0]
     after = measures.precision_at(ps.rerank(model, odd, x.all_scores), x.topic_qrels).agg(F.avg("p10")).first()[0]
     assert after > before
+
+
+def test_learned_prior_is_near_the_truth(x):
+    """Expected precision with a learned chance for the unjudged, against complete judgements."""
+    model = measures.fit_relevance_prior(x.run_vec, x.sample)
+    p = measures.learned_prior(model, x.run_vec, x.sample)
+    assert p.where("p < 0 or p > 1 or p is null").count() == 0
+    truth = measures.average_precision(x.run_vec, x.qrels_vec).agg(F.avg("ap")).first()[0]
+    told = measures.expected(x.run_vec, p).agg(F.avg("eap")).first()[0]
+    assert abs(told - truth) < 0.03
+
+
+def test_stop_lists_against_plain_code(x):
+    from pyspark.ml.feature import StopWordsRemover
+
+    from strandex.operators import analysis as an
+
+    names = {"en": "english", "fr": "french", "de": "german", "es": "spanish"}
+    lists = {k: set(StopWordsRemover.loadDefaultStopWords(v)) for k, v in names.items()}
+    toks = an.tokens(x.docs.where("doc_id < 60"), "lang")
+    want = sorted((r.docno, r.pos, r.term) for r in toks.collect() if r.term not in lists[r.lang])
+    assert sorted((r.docno, r.pos, r.term) for r in an.drop_stopwords(toks, an.stop_lists(x.spark)).collect()) == want
