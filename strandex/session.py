@@ -69,4 +69,20 @@ def cut(df: DataFrame, name: str = "cut") -> DataFrame:
     """
     path = scratch_path(df.sparkSession, name)
     df.write.option("compression", "zstd").parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._scratch = path
+    return out
+
+
+def discard(*frames: DataFrame) -> None:
+    """Delete the tables that cut() wrote for these frames, once nothing reads them any more."""
+    for df in frames:
+        path = getattr(df, "_scratch", None)
+        if path is None:
+            continue
+        spark = df.sparkSession
+        held = _PATHS.get(spark.sparkContext.applicationId, [])
+        if path in held:
+            held.remove(path)
+            at = spark._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
