@@ -8,7 +8,7 @@ import types
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..session import cut
+from ..session import cut, discard
 
 #: White space of the word contracts: blank, tab, line feed, vertical tab, form feed, return.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -42,6 +42,16 @@ def text_of(df: DataFrame, name: str = "text") -> Column:
     return F.coalesce(df[name].cast("string"), F.lit(""))
 
 
+def quoted(columns: list[str]) -> list[str]:
+    """Column names as select() takes them, whatever characters they hold."""
+    return [f"`{c}`" for c in columns]
+
+
+def spared(columns: list[str], used: tuple[str, ...]) -> dict[str, str]:
+    """Names by which a caller's columns go inside an operator, so that none can clash with its own: those in `used` keep theirs."""
+    return {c: c if c in used else f"__{i}" for i, c in enumerate(columns)}
+
+
 def components(edges: DataFrame) -> DataFrame:
     """Connected components of edges(a, b): rows (node, root), root the smallest node.
 
@@ -73,7 +83,8 @@ def components(edges: DataFrame) -> DataFrame:
                 )
             ).alias("e")
         ).select(F.greatest("e.x", "e.y").alias("hi"), F.least("e.x", "e.y").alias("lo"))
-        cur = cut(star.where("hi <> lo").distinct(), "cc")
+        cur, was = cut(star.where("hi <> lo").distinct(), "cc"), cur
+        discard(was)
         state = cur.agg(
             F.count("*").alias("n"), F.countDistinct("hi").alias("d"),
             F.sum(F.xxhash64("hi", "lo").cast("decimal(38,0)")).alias("s"),

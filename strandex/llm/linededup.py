@@ -5,22 +5,23 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..session import cut
-from .common import WORD, text_of
+from ..session import cut, discard
+from .common import WORD, quoted, spared, text_of
 
 
-def order_ranks(keys: DataFrame, *cols: str) -> DataFrame:
+def order_ranks(keys: DataFrame, used: list[DataFrame], *cols: str) -> DataFrame:
     """Distinct keys with `rank`, their dense place in the order of cols.
 
     Keys are distinct before they move, range-partitioned and sorted; a key's place is
     its partition's offset plus its place in the partition. The sorted table is
-    written, so that a lost executor can't renumber it.
+    written, so that a lost executor can't renumber it, and added to `used`.
     """
     spread = keys.select(*cols).distinct()
     placed = cut(
         spread.repartitionByRange(*[F.col(c) for c in cols]).sortWithinPartitions(*cols).withColumn("_at", F.monotonically_increasing_id()),
         "ranks",
     )
+    used.append(placed)
     part, inside = F.shiftright("_at", 33), F.col("_at").bitwiseAND((1 << 33) - 1)
     # one row for each partition of the sort: as many as there are tasks, whatever the data
     starts = placed.groupBy(part.alias("_part")).agg(F.count("*").alias("_n"))
@@ -84,17 +85,21 @@ def repeated_runs(docs: DataFrame, min_words: int = 50) -> DataFrame:
     back = Window.partitionBy("_key", "run").orderBy("upto").rangeBetween(1 - min_words, Window.currentRow)
     kept = kept.withColumn("n", F.when(F.col("total") - F.col("before") >= min_words, F.count("*").over(ahead))).withColumn("m", F.when(F.col("upto") >= min_words, F.count("*").over(back)))
     pos = cut(kept.select("_key", "run", "doc_id", "idx", "n", "m", "h1", "h2"), "stretches")
+    discard(lines, common)
     depth = pos.agg(F.max(F.greatest("n", "m"))).first()[0] or 1
-    levels = ["r0"]
-    ranked = pos.join(order_ranks(pos, "h1", "h2").withColumnRenamed("rank", "r0"), ["h1", "h2"]).drop("h1", "h2")
+    levels, used = ["r0"], [pos]
+    ranked = pos.join(order_ranks(pos, used, "h1", "h2").withColumnRenamed("rank", "r0"), ["h1", "h2"]).drop("h1", "h2")
     while 2 ** len(levels) <= depth:
         k = len(levels)
         ahead = ranked.withColumn("b", F.lead(levels[-1], 2 ** (k - 1)).over(stretch)).withColumnRenamed(levels[-1], "a")
         ahead = cut(ahead, "double")
-        names = order_ranks(ahead.where("b is not null"), "a", "b").withColumnRenamed("rank", f"r{k}")
+        discard(*used)
+        used = [ahead]
+        names = order_ranks(ahead.where("b is not null"), used, "a", "b").withColumnRenamed("rank", f"r{k}")
         ranked = ahead.join(names, ["a", "b"], "left").withColumnRenamed("a", levels[-1]).drop("b")
         levels.append(f"r{k}")
     ranked = cut(ranked, "suffixes")
+    discard(*used)
     # the rank over n lines: two overlapping windows of 2^k lines, 2^k <= n < 2^(k+1)
     whole = ranked.groupBy("_key", "run", "doc_id").agg(F.sort_array(F.collect_list(F.struct("idx", "n", "m", *levels))).alias("s"))
     at = F.sequence(F.lit(0), F.size("s") - 1)
@@ -117,6 +122,7 @@ def repeated_runs(docs: DataFrame, min_words: int = 50) -> DataFrame:
         F.col("x.n").alias("n"), F.col("x.k.a").alias("a"), F.col("x.k.b").alias("b"),
     )
     starts = cut(starts, "starts")
+    discard(ranked)
     interval = cut(starts.groupBy("n", "a", "b").agg(F.min("place").alias("first"), F.count("*").alias("m")).where("m > 1").drop("m"), "intervals")
     later = starts.join(interval, ["n", "a", "b"]).where("place <> first").select("_key", "place.doc_id", "place.idx", "n", "first")
     # least runs that overlap or touch, as their first copies do, are parts of one common prefix
@@ -141,14 +147,15 @@ def drop_repeated_lines(docs: DataFrame, min_words: int = 50) -> DataFrame:
     gone = gone.groupBy("_key").agg(F.collect_set("i").alias("_gone"))
     keep = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
     text = text_of(docs)
+    name = spared(keep, ())
     parts = docs.select(
-        *[docs[c] for c in keep if c != "text"], F.split(text, "\n").alias("_lines"),
+        *[docs[f"`{c}`"].alias(name[c]) for c in keep if c != "text"], F.split(text, "\n").alias("_lines"),
         F.filter(F.transform(F.split(text, "\n"), lambda x, i: F.when(x.rlike(r"[^\x20\x09-\x0D]"), i)), lambda x: x.isNotNull()).alias("_worded"),
         _row_key(docs["doc_id"].cast("long"), text).alias("_key"),
     ).join(gone, "_key", "left")
     # idx counts lines with words: the line numbers of those, in order, before the join makes them a column
     out = parts.select(
-        *[F.col(c) for c in keep if c != "text"],
+        *[F.col(name[c]).alias(c) for c in keep if c != "text"],
         F.coalesce(F.size("_gone"), F.lit(0)).cast("long").alias("n_removed"),
         F.size("_lines").cast("long").alias("n_lines"),
         F.when(F.size("_gone") > 0, F.array_join(
@@ -157,4 +164,4 @@ def drop_repeated_lines(docs: DataFrame, min_words: int = 50) -> DataFrame:
                 lambda i: F.col("_lines")[i],
             ), "\n")).otherwise(F.array_join("_lines", "\n")).alias("text"),
     )
-    return out.select(*keep, "n_lines", "n_removed")
+    return out.select(*quoted(keep), "n_lines", "n_removed")

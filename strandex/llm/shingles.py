@@ -8,8 +8,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..session import cut
-from .common import components, text_of, trimmed, worker_cache
+from ..session import cut, discard
+from .common import components, quoted, text_of, trimmed, worker_cache
 
 WIDTH = 5
 GROUPS = 512  # coordinates of a count vector
@@ -447,7 +447,7 @@ def _found(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=[x.split()[0] for x in _FOUND.split(", ")])
 
 
-def _families(shared: DataFrame, comp: DataFrame) -> DataFrame:
+def _families(shared: DataFrame, comp: DataFrame, cut) -> DataFrame:
     """(f, node, root), distinct: the searches of the last round, about BLOCK members each.
 
     Signatures whose members are in different groups go by their least group, in
@@ -505,6 +505,12 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
     is an empty one and links with nothing, nor do rows with a null doc_id (their
     component is null). Repeated rows are one node. No other column is read.
     """
+    written: list[DataFrame] = []  # tables that only the way to the result needs
+
+    def held(df: DataFrame, name: str) -> DataFrame:
+        written.append(cut(df, name))
+        return written[-1]
+
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text"))
     rows = rows.withColumn("th", F.xxhash64("text"))
     heavy = _heavy_shingles(rows, percent)
@@ -512,9 +518,8 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
     some = all_rows.where("n > 0 and doc_id is not null")
     nodes = some.groupBy("d1", "d2").agg(F.min("doc_id").alias("node"), F.first("sigs").alias("sigs"))
     pairs = nodes.select("node", F.explode("sigs").alias("sig"))
-    held = F.count("*").over(Window.partitionBy("sig"))
-    shared = cut(pairs.withColumn("_n", held).where("_n > 1").drop("_n"), "shared")
-    named = cut(some.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "th")).alias("x"), F.count("*").alias("copies")).select("d1", "d2", F.col("x.doc_id").alias("node"), "x.th", "copies"), "named")
+    shared = held(pairs.withColumn("_n", F.count("*").over(Window.partitionBy("sig"))).where("_n > 1").drop("_n"), "shared")
+    named = held(some.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "th")).alias("x"), F.count("*").alias("copies")).select("d1", "d2", F.col("x.doc_id").alias("node"), "x.th", "copies"), "named")
     first = shared.groupBy("node").agg(F.min("sig").alias("block"))
     size = first.groupBy("block").agg(F.count("*").alias("m"))
     dealt = first.join(size, "block").withColumn("unit", F.pmod(F.xxhash64("node"), F.ceil(F.col("m") / BLOCK)).cast("int"))
@@ -522,12 +527,12 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
     # texts of the nodes that share a signature, once: all that follows reads these. An id may stand on rows
     # with other texts too: the text's own hash tells the node's
     candidates = dealt.join(named.select("node", "th"), "node").join(rows.withColumnRenamed("doc_id", "node"), ["node", "th"])
-    texts = cut(candidates.select("node", "block", "unit", "m", "text"), "texts")
+    texts = held(candidates.select("node", "block", "unit", "m", "text"), "texts")
     once = texts.dropDuplicates(["node"]).select("node", "text")
 
     def meet(members: DataFrame, name: str) -> DataFrame:
         by_unit = members.select("block", "unit", "m", "node", "text").repartition("block", "unit").sortWithinPartitions("block", "unit")
-        return cut(by_unit.mapInArrow(_unit(percent), "node long, root long, block long, split boolean, n long, point binary"), name)
+        return held(by_unit.mapInArrow(_unit(percent), "node long, root long, block long, split boolean, n long, point binary"), name)
 
     met = meet(texts, "units")
     points = met.select("node", "n", "point")
@@ -539,7 +544,7 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
         size = hubs.groupBy("block").agg(F.count("*").alias("m"))
         again = hubs.join(size, "block").withColumn("unit", F.pmod(F.xxhash64("node"), F.ceil(F.col("m") / BLOCK)).cast("int"))
         met = meet(again.join(once, "node"), "hubs")
-        comp = cut(_compose(comp, met.select("node", "root")), "groups")
+        comp = held(_compose(comp, met.select("node", "root")), "groups")
         hubs = met.where("split and node = root").select("block", "node")
         was, n_hubs = n_hubs, hubs.count()
         if n_hubs >= was:
@@ -556,18 +561,18 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
     def verified(pairs: DataFrame, name: str) -> DataFrame:
         """(ra, rb) of the pairs (ra, rb, a, b) that do link."""
         both = pairs.join(once.withColumnsRenamed({"node": "a", "text": "ta"}), "a").join(once.withColumnsRenamed({"node": "b", "text": "tb"}), "b")
-        return cut(both.select("ra", "rb", "ta", "tb").mapInArrow(verify, "ra long, rb long"), name)
+        return held(both.select("ra", "rb", "ta", "tb").mapInArrow(verify, "ra long, rb long"), name)
 
     def joined(comp: DataFrame, linked: DataFrame) -> DataFrame:
-        return cut(_compose(comp, components(linked.select(F.col("ra").alias("a"), F.col("rb").alias("b")))), "groups")
+        return held(_compose(comp, components(linked.select(F.col("ra").alias("a"), F.col("rb").alias("b")))), "groups")
 
     def searched(families: DataFrame, everything: bool, name: str) -> DataFrame:
         with_points = families.join(points, "node").select("f", "node", "root", "n", "point")
-        return cut(with_points.repartition("f").sortWithinPartitions("f").mapInArrow(_search(percent, everything), _FOUND), name)
+        return held(with_points.repartition("f").sortWithinPartitions("f").mapInArrow(_search(percent, everything), _FOUND), name)
 
-    families = cut(_families(shared, comp), "families")
+    families = held(_families(shared, comp, held), "families")
     maybe = searched(families, False, "maybe")
-    best = cut(maybe.groupBy("ra", "rb").agg(F.max(F.struct("like", "a", "b")).alias("x")).select("ra", "rb", "x.a", "x.b"), "best")
+    best = held(maybe.groupBy("ra", "rb").agg(F.max(F.struct("like", "a", "b")).alias("x")).select("ra", "rb", "x.a", "x.b"), "best")
     comp = joined(comp, verified(best, "linked"))
     now = comp.select(F.col("node").alias("ra"), F.col("root").alias("_na")), comp.select(F.col("node").alias("rb"), F.col("root").alias("_nb"))
     unsettled = maybe.select("f", "ra", "rb").join(now[0], "ra").join(now[1], "rb").where("_na <> _nb").select("f").distinct()
@@ -581,6 +586,7 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
     # only rows that copies or links concern are looked up, from a table of its own: a text with very many copies is a hot key of the rows alone
     groups = named.join(comp, "node", "left").where("copies > 1 or root <> node").select(F.col("d1").alias("_d1"), F.col("d2").alias("_d2"), F.coalesce("root", "node").alias("_c"))
     groups = cut(groups, "classes")
+    discard(*written)
     out = all_rows.select("doc_id", "n", "d1", "d2").join(groups, (F.col("d1") == F.col("_d1")) & (F.col("d2") == F.col("_d2")) & (F.col("n") > 0), "left")
     return out.select(
         "doc_id", F.col("n").alias("n_shingles"),
@@ -596,4 +602,4 @@ def one_of_each(docs: DataFrame, percent: int = 80) -> DataFrame:
     """
     kept = near_documents(docs, percent).where("doc_id = component_id").select("doc_id").distinct()
     known = docs.where(F.col("doc_id").isNotNull()).join(kept.withColumn("doc_id", F.col("doc_id").cast(docs.schema["doc_id"].dataType)), "doc_id", "left_semi")
-    return known.dropDuplicates(["doc_id"]).unionByName(docs.where(F.col("doc_id").isNull())).select(*docs.columns)
+    return known.dropDuplicates(["doc_id"]).unionByName(docs.where(F.col("doc_id").isNull())).select(*quoted(docs.columns))
