@@ -9,7 +9,8 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, text_of
+from ..session import cut
+from .common import WORD, spared, text_of
 
 #: Blocks that one hypergeometric draw can deal.
 MAX_BLOCKS = 500_000_000
@@ -105,11 +106,12 @@ def mix(
     new = ("size", "source_size", "target", "taken", "copies")
     keep = [c for c in docs.columns if c not in new]
     spark = docs.sparkSession
-    sized = docs.withColumn("size", size if size is not None else word_count(text_of(docs))).select(*keep, "size")
+    name = spared(keep, ("doc_id", "source", "text"))
+    sized = docs.select(*[docs[f"`{c}`"].alias(name[c]) for c in keep], (size if size is not None else word_count(text_of(docs))).alias("size"))
     order = F.md5(F.concat_ws(":", F.lit(str(seed)), F.coalesce(F.col("doc_id").cast("string"), F.lit("null"))).cast("binary"))
     sized = sized.withColumn("_order", order).withColumn("_bucket", F.substring("_order", 1, bucket_digits))
-    # the one scan that the plan needs; ids, sources and lengths only
-    buckets = sized.groupBy("source", "_bucket").agg(F.sum("size").alias("_words"))
+    # the one scan that the plan needs; ids, sources and lengths only. Written, as the plan reads it again and again
+    buckets = cut(sized.groupBy("source", "_bucket").agg(F.sum("size").alias("_words")), "buckets")
     plan = plan_mix(buckets.select("source", F.col("_words").alias("size")), cycle, cap)
     if not plan.rows:
         plan = MixPlan([(None, 0, 0.0, 0, 0)], 0)
@@ -157,7 +159,8 @@ def mix(
         lambda x: x["words"] > 0,
     )
     taken = F.aggregate("copies", F.lit(0).cast("long"), lambda a, x: a + x["words"])
-    return rows.withColumn("copies", copies).select(*keep, "size", "source_size", "target", taken.alias("taken"), "copies")
+    back = [F.col(name[c]).alias(c) for c in keep]
+    return rows.withColumn("copies", copies).select(*back, "size", "source_size", "target", taken.alias("taken"), "copies")
 
 
 def draw(mixed: DataFrame) -> DataFrame:
@@ -165,14 +168,17 @@ def draw(mixed: DataFrame) -> DataFrame:
 
     Rows come shard after shard, each shuffled into the order of `place`. Ranges of
     (shard, place) are dealt to tasks, so that a large shard is more than one task's.
+    Columns of docs with the names of the new ones are replaced.
     """
-    out = mixed.withColumn("_c", F.explode("copies")).drop("copies")
+    keep = [c for c in mixed.columns if c not in ("copies", "copy", "words", "shard", "place")]
+    name = spared(keep, ("text", "size"))
+    out = mixed.select(*[mixed[f"`{c}`"].alias(name[c]) for c in keep], F.explode("copies").alias("_c"))
     n = F.col("_c.words").cast("int")
     # gaps and words in turn: a few documents a source, and no regex that repeats a group over a long text
     first = F.array_join(
         F.zip_with(F.slice(F.split("text", WORD, -1), 1, n), F.slice(F.regexp_extract_all(F.col("text"), F.lit(WORD), F.lit(0)), 1, n), lambda g, w: F.concat(g, w)), ""
     )
     rows = out.withColumn("text", F.when(F.col("_c.words") < F.col("size"), first).otherwise(F.col("text"))).select(
-        *[c for c in out.columns if c != "_c"], "_c.copy", "_c.words", "_c.shard", "_c.place"
+        *[F.col(name[c]).alias(c) for c in keep], "_c.copy", "_c.words", "_c.shard", "_c.place"
     )
     return rows.repartitionByRange("shard", "place").sortWithinPartitions("shard", "place")

@@ -285,8 +285,9 @@ def encode_column(docs: DataFrame, model_file: str, text: str = "text", check: b
     executors get the model from there. Columns named n_ids, ids or round_trip are replaced.
     """
     keep = [c for c in docs.columns if c not in (text, "n_ids", "ids", "round_trip")]
-    schema = ", ".join([f"`{c}` {dict(docs.dtypes)[c]}" for c in keep] + ["n_ids long", "ids array<int>"] + ["round_trip boolean"] * check)
-    names = [*keep, "n_ids", "ids", *["round_trip"] * check]
+    inside = [f"__{i}" for i in range(len(keep))]  # a name with a dot can't go to Arrow
+    schema = ", ".join([f"{n} {dict(docs.dtypes)[c]}" for n, c in zip(inside, keep)] + ["n_ids long", "ids array<int>"] + ["round_trip boolean"] * check)
+    names = [*inside, "n_ids", "ids", *["round_trip"] * check]
     model = _shipped(docs.sparkSession, model_file)
 
     def run(batches):
@@ -304,7 +305,8 @@ def encode_column(docs: DataFrame, model_file: str, text: str = "text", check: b
                 cols = [*batch.columns[: len(keep)], pa.array(np.diff(ends).astype(np.int64)), pa.ListArray.from_arrays(pa.array(ends), pa.array(np.frombuffer(ids, np.int32)))]
                 yield pa.RecordBatch.from_arrays(cols + [pa.array(ok, pa.bool_())] * check, names=names)
 
-    return docs.select(*keep, F.coalesce(docs[text].cast("string"), F.lit("")).alias("_text")).mapInArrow(run, schema)
+    rows = docs.select(*[docs[f"`{c}`"].alias(n) for n, c in zip(inside, keep)], F.coalesce(docs[text].cast("string"), F.lit("")).alias("_text"))
+    return rows.mapInArrow(run, schema).toDF(*keep, "n_ids", "ids", *["round_trip"] * check)
 
 
 def decode_column(rows: DataFrame, model_file: str, ids: str = "ids", text: str = "text") -> DataFrame:

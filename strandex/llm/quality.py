@@ -99,7 +99,7 @@ def fit_quality(
     )
 
     def cut_up(batches):
-        for b in batches:
+        for b in trimmed(batches):
             parts = [_blocks(t.encode("utf-8", "replace"), block, blocks_per_row) for t in b.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("quality"), pa.array(parts, pa.list_(pa.binary()))], names=["doc_id", "quality", "blocks"])
 
@@ -148,6 +148,10 @@ class _Scorer:
         self.block = model.block
         self.w, self.mean, self.scale = (np.array(v) for v in (model.weights, model.means, model.scales))
 
+    def column(self, texts: pa.Array) -> np.ndarray:
+        """Scores of a column, a few hundred texts in Python at a time."""
+        return np.concatenate([self(texts.slice(at, 500).to_pylist()) for at in range(0, len(texts), 500)] or [np.zeros(0)])
+
     def __call__(self, texts: list[str | None]) -> np.ndarray:
         """An empty text is no evidence either way: it gets the score of the mean."""
         if not texts:
@@ -174,7 +178,7 @@ def _scored(docs: DataFrame, model: QualityModel) -> DataFrame:
     def run(batches):
         scorer = _Scorer(model)
         for batch in trimmed(batches):
-            score = pa.array(scorer(batch.column("text").to_pylist()), pa.float64())
+            score = pa.array(scorer.column(batch.column("text")), pa.float64())
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), score], names=["doc_id", "score"])
 
     return docs.select(F.col("doc_id"), text_of(docs).alias("text")).mapInArrow(run, f"doc_id {dict(docs.dtypes)['doc_id']}, score double")
@@ -182,11 +186,12 @@ def _scored(docs: DataFrame, model: QualityModel) -> DataFrame:
 
 def keep_good(docs: DataFrame, model: QualityModel, cut_at: float = 0.3) -> DataFrame:
     """The rows whose score reaches cut_at, with all their columns."""
-    schema = docs.schema
+    rows = docs.toDF(*[c if c == "text" else f"__{i}" for i, c in enumerate(docs.columns)])  # a name with a dot can't go to Arrow
+    schema = rows.schema
 
     def run(batches):
         scorer = _Scorer(model)
         for batch in trimmed(batches):
-            yield batch.filter(pa.array(scorer(batch.column("text").to_pylist()) >= cut_at))
+            yield batch.filter(pa.array(scorer.column(batch.column("text")) >= cut_at))
 
-    return docs.mapInArrow(run, schema)
+    return rows.mapInArrow(run, schema).toDF(*docs.columns)

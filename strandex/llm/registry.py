@@ -31,8 +31,8 @@ def op3_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "source")
-    # sizes first: texts don't travel
-    sized = docs.select("doc_id", "source", mixing.word_count(F.coalesce("text", F.lit(""))).alias("_words"))
+    # sizes first: texts are read once and don't travel
+    sized = cut(docs.select("doc_id", "source", mixing.word_count(F.coalesce("text", F.lit(""))).alias("_words")), "sizes")
     return mixing.mix(sized, size=F.col("_words")).select("doc_id", "size", "source_size", "target", "taken")
 
 

@@ -645,9 +645,47 @@ def test_shingles_of_a_signature_in_units(spark, monkeypatch):
     assert got == brute_near(rows) and "hot" in asked
 
 
+def test_shingles_of_very_long_texts(spark):
+    """Past the size up to which points are lists, and past 65,536 shingles."""
+    rng = random.Random(3)
+    w = [f"w{rng.randrange(10**6)}" for _ in range(70_000)]
+    near, far = list(w), list(w)
+    for _ in range(1000):
+        near[rng.randrange(len(w))] = "x"
+    for _ in range(6000):
+        far[rng.randrange(len(w))] = "y"
+    rows = [(5, " ".join(w)), (3, " ".join(near)), (9, " ".join(far)), (1, "short one of its own"), (8, " ".join(w[:3000])), (7, " ".join(w[:2900]))]
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in shingles.near_documents(frame(spark, rows)).collect()} == brute_near(rows)
+
+
 # --- pipeline --------------------------------------------------------------------------------------------------------------------
 
 
+def test_mix_stage_goes_by_shard_and_place(spark, tiny):
+    import corpus_pipeline as p
+
+    docs = table(spark, tiny, "documents")
+    want = mixing.draw(mixing.mix(docs)).toPandas().sort_values(["shard", "place"])
+    assert want.shard.nunique() > 1
+    assert [(r.doc_id, r.text) for r in p.mix_stage(spark, docs, tiny).collect()] == list(zip(want.doc_id, want.text))
+
+
+@pytest.mark.parametrize("rows", [[], [(None, None, None, None, None)], [(1, "", "en", None, 0), (1, "", "en", None, 0), (None, "one two", None, "s", 7), (2, "a " * 30_000, "en", "s", None), (3, None, None, "t", None)]])
+def test_stages_on_odd_tables(spark, tiny, rows):
+    """Each stage by itself: nothing, nulls everywhere, repeats, a very long text, columns named as the operators' own."""
+    import corpus_pipeline as p
+
+    docs = spark.createDataFrame(rows, DOCS)
+    for clash in ("_key", "_c", "copies", "node", "f", "n_lines", "size", "a.b", "_text", "ids", "score", "__0", "shard"):
+        docs = docs.withColumn(clash, F.lit("mine"))
+    for name, stage in p.STAGES[:-1]:
+        out = stage(spark, docs, tiny)
+        assert out.columns == docs.columns, name
+        assert out.count() <= 3 * len(rows)
+    ids = p.STAGES[-1][1](spark, docs, tiny)
+    assert ids.count() == len(rows) and ids.where("round_trip").count() == len(rows)
+
+
 def test_pipeline_stages(spark, tiny):
     import corpus_pipeline as p
 
