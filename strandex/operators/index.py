@@ -295,9 +295,12 @@ def build_local_merge(docs: DataFrame, mem_postings: int = 50_000) -> DataFrame:
     return _merge(_chunks(docs, mem_postings))
 
 
-def build_partial_lists(docs: DataFrame) -> DataFrame:
-    """Tasks emit one partial list a term, merged by term: the least that can be shuffled."""
-    return _merge(_chunks(docs, 1 << 62))
+def build_partial_lists(docs: DataFrame, held: int = 5_000_000) -> DataFrame:
+    """Tasks emit one partial list a term, merged by term: the least that can be shuffled.
+
+    A task holds its whole index while that has up to `held` postings; a larger one is given out in as many parts.
+    """
+    return _merge(_chunks(docs, held))
 
 
 def build_doc_partitioned(docs: DataFrame, segments: int = 10) -> DataFrame:
