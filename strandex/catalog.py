@@ -287,7 +287,7 @@ def _pos(x) -> DataFrame:
 
 def _pruned(x, scope: str = "all") -> DataFrame:
     # over four languages no term is frequent enough for 0.12: the threshold is set per query set
-    return search.prune_cliques(search.cliques(x.stop), x.index.terms, x.stats, 0.7, scope)
+    return x.kept(f"cliques-{scope}", lambda: search.prune_cliques(search.cliques(x.stop), x.index.terms, x.stats, 0.7, scope))
 
 
 @query("SELECT qid, kind, a, b, docno, n FROM cm_h")

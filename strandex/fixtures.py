@@ -108,6 +108,9 @@ class Fixtures:
     @cached_property
     def stop(self) -> DataFrame:
         """Two frequent words and the item's rarest term, as phrase queries that pruning bites on."""
+        return self.kept("stop", self._stop)
+
+    def _stop(self) -> DataFrame:
         frequent = self.spark.createDataFrame([(0, "the"), (1, "of")], "qpos int, term string")
         rare = self.rare_terms(1)
         return rare.select("qid").crossJoin(F.broadcast(frequent)).select("qid", "qpos", "term", F.lit(1).alias("qtf")).unionByName(
@@ -274,7 +277,7 @@ class Fixtures:
         c = search.cliques(self.stop)
         scored = {
             "bm25": lambda: search.bm25(self.stop, rows, lengths, stats, terms), "ql": lambda: search.query_likelihood(self.stop, rows, lengths, stats, terms),
-            "mrf": lambda: search.mrf(c, post, lengths, stats), "mrf_pruned": lambda: search.mrf(search.prune_cliques(c, terms, stats, 0.12), post, lengths, stats),
+            "mrf": lambda: search.mrf(c, post, lengths, stats), "mrf_pruned": lambda: search.mrf(self.kept("cliques-english", lambda: search.prune_cliques(c, terms, stats, 0.12)), post, lengths, stats),
         }
         out = {}
         for name, f in scored.items():

@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame
 
 from ..operators import index as ix
 from ..operators import pagescores, search
+from ..session import cut
 from ..sources import store
 
 #: A side of a join is broadcast only if it is known to be under this many rows.
@@ -119,7 +120,7 @@ def run(plan: SearchPlan, index: store.Index, queries: DataFrame, scores: DataFr
     if plan.model == "mrf":
         c = search.cliques(queries)
         if plan.threshold is not None:
-            c = search.prune_cliques(c, index.terms, index.stats, plan.threshold)
+            c = cut(search.prune_cliques(c, index.terms, index.stats, plan.threshold), "cliques")  # few rows that four joins read
         scored = search.mrf(c, post, index.lengths, index.stats)
     else:
         f = search.bm25 if plan.model == "bm25" else search.query_likelihood

@@ -141,7 +141,7 @@ def w7(x: Fixtures, trials: int = 3) -> list[dict]:
     post = post.persist()
     post.count()
     c = search.cliques(x.stop)
-    pruned = search.prune_cliques(c, terms, stats, 0.12)
+    pruned = x.kept("cliques-english", lambda: search.prune_cliques(c, terms, stats, 0.12))
     n = x.stop.select("qid").distinct().count()
     out = []
     for name, cl in (("full", c), ("pruned", pruned)):
