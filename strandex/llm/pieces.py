@@ -226,6 +226,7 @@ class Encoder:
         self.search = StreamingViterbi(self.v)
         self.known: dict[str, tuple[int, ...]] = {}
         self.older: dict[str, tuple[int, ...]] = {}
+        self.lost = False  # whether a word since the last reset doesn't decode to itself
         pattern = self.v.word_pattern()
         self.words = pattern.findall if pattern else (lambda s: [s] if s else [])
 
@@ -233,7 +234,9 @@ class Encoder:
         ids = self.older.get(s)
         if ids is None:
             ids = tuple(self.search.feed(s) + self.search.finish())
-        if len(s) <= 64:
+        if b"".join([self.v.raw[i] for i in ids]) != s.replace(SPACE, " ").encode("utf-8", "surrogatepass"):
+            self.lost = True  # such a word is never remembered, so that each text with it tells
+        elif len(s) <= 64:
             if len(self.known) >= self.CACHE:
                 self.older = dict(self.known)
                 self.known.clear()  # the same dict: into() holds its lookup
@@ -247,6 +250,12 @@ class Encoder:
             extend(get(s) or word(s))
         return len(out) - was
 
+    def checked(self, text: str, out: array) -> tuple[int, bool]:
+        """into(), and whether the ids decode to the text again: words do one by one, checked when they are first met."""
+        self.lost = False
+        n = self.into(text, out)
+        return n, not self.lost and SPACE not in text
+
     def encode(self, text: str | None) -> list[int]:
         out = array("i")
         self.into(text or "", out)
@@ -297,10 +306,9 @@ def encode_column(docs: DataFrame, model_file: str, text: str = "text", check: b
                 batch = whole.slice(at, 500)
                 ids, ends, ok = array("i"), [0], []
                 for t in batch.column(len(keep)).to_pylist():
-                    n = coder.into(t, ids)
+                    n, same = coder.checked(t, ids)
                     ends.append(ends[-1] + n)
-                    if check:
-                        ok.append(coder.decode(ids[len(ids) - n :]) == t)
+                    ok.append(same)
                 ends = np.array(ends, np.int32)
                 cols = [*batch.columns[: len(keep)], pa.array(np.diff(ends).astype(np.int64)), pa.ListArray.from_arrays(pa.array(ends), pa.array(np.frombuffer(ids, np.int32)))]
                 yield pa.RecordBatch.from_arrays(cols + [pa.array(ok, pa.bool_())] * check, names=names)
