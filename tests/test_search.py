@@ -204,3 +204,18 @@ def test_ranking_needs_no_join_with_lengths(spark, tiny):
     assert "lengths" not in scored._jdf.queryExecution().optimizedPlan().toString() and "docno, dl" not in str(scored.columns)
     joined = search.bm25(q, x.index.postings.select("term", "docno", "tf"), x.index.lengths, x.stats, x.index.terms)
     assert sorted(map(tuple, scored.collect())) == sorted(map(tuple, joined.collect()))
+
+
+def _long_segments(spark):
+    """One query over two segments of 2,500 and 2,100 hits."""
+    hits = spark.range(4600).select(F.lit(1).alias("qid"), F.when(F.col("id") < 2500, 0).otherwise(1).alias("seg"), F.col("id").alias("docno"), (F.col("id") * F.col("id") / 1000).alias("score"))
+    return hits
+
+
+def test_fusion_moments_are_of_all_hits(spark):
+    from types import SimpleNamespace
+
+    from strandex import catalog
+
+    got = catalog.fusion_moments(SimpleNamespace(segment_run=lambda model, scope: _long_segments(spark))).collect()
+    assert sorted((r.seg, r.hits, r["mean"], r.variance) for r in got) == [(0, 2500, 0, 1), (1, 2100, 0, 1)]
