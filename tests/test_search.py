@@ -219,3 +219,10 @@ def test_fusion_moments_are_of_all_hits(spark):
 
     got = catalog.fusion_moments(SimpleNamespace(segment_run=lambda model, scope: _long_segments(spark))).collect()
     assert sorted((r.seg, r.hits, r["mean"], r.variance) for r in got) == [(0, 2500, 0, 1), (1, 2100, 0, 1)]
+
+
+def test_fusion_cuts_no_hits_before_its_moments(spark):
+    rows_of = lambda df: sorted((r.docno, r.zscore) for r in df.collect())
+    runs = _long_segments(spark)
+    assert rows_of(merge.broker(lambda: runs, "zscore", 10, 2000)) == rows_of(merge.fuse_zscore(runs, 10))
+    assert merge.broker(lambda: runs, "raw", 2050, 2000).count() == 2050
