@@ -226,3 +226,27 @@ def test_fusion_cuts_no_hits_before_its_moments(spark):
     runs = _long_segments(spark)
     assert rows_of(merge.broker(lambda: runs, "zscore", 10, 2000)) == rows_of(merge.fuse_zscore(runs, 10))
     assert merge.broker(lambda: runs, "raw", 2050, 2000).count() == 2050
+
+
+def test_near_copies_of_common_shingles_are_pairs(spark):
+    """25 texts that share all shingles but one: each of their shingles is in more than 20 documents."""
+    import random
+
+    from strandex.operators.copies import near_pairs
+
+    rng = random.Random(3)
+    base = [f"w{i}" for i in range(60)]
+    texts = [" ".join(base[:50])] * 3 + [" ".join(base[:40] + [f"x{i}"]) for i in range(22)]
+    texts += [" ".join(rng.choice(base) for _ in range(rng.randint(0, 30))) for _ in range(15)] + ["", " a b c d", " a b c d", "A b c d e", "a b c d e", None]
+    texts += [" ".join(base[i : i + 30]) for i in range(0, 30, 3)]
+
+    def s(t):
+        import re
+
+        w = re.split(r"\s+", t or "")
+        return {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
+
+    sets = [s(t) for t in texts]
+    want = {(i, j) for i in range(len(sets)) for j in range(i + 1, len(sets)) if sets[i] and sets[j] and 2 * len(sets[i] & sets[j]) >= len(sets[i] | sets[j])}
+    got = near_pairs(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
+    assert len(got) == len(want) and {(r.a, r.b) for r in got} == want and len(want) > 300
