@@ -124,3 +124,34 @@ def test_front_coded_vocabulary_reads_back(spark):
     blocks = ix.front_coded(terms, 4)
     assert sorted(r.term for r in ix.front_decoded(blocks).collect()) == sorted(words)
     assert {r.term for r in ix.lookup(blocks, spark.createDataFrame([("abc",), ("nope",), ("äb",)], "term string")).collect()} == {"abc", "äb"}
+
+
+def test_round_trips_are_compared_where_the_lists_are(spark, tiny, monkeypatch):
+    """One shuffle deals the postings, nothing else moves; rows that come back wrong are counted on both sides."""
+    from types import SimpleNamespace
+
+    from strandex import catalog
+    from strandex.fixtures import Fixtures
+    from strandex.operators import index as ix
+
+    df = catalog.codec_roundtrip(Fixtures(spark, tiny))
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning(term") == 1 and "Join" not in plan
+    assert {tuple(r) for r in df.collect()} == {(c, 0) for c in ("golomb", "rice", "gamma", "delta", "vbyte")}
+    rows = spark.createDataFrame([("a", d, 1, 5) for d in (1, 3, 4, 9, 11)] + [("b", 2, 7, 1)], "term string, docno long, tf long, df long").coalesce(1).sortWithinPartitions("term", "docno")
+    assert [tuple(r) for r in ix.roundtrip(rows, 11, ("gamma", "rice"), block=2).collect()] == [("gamma", 0), ("rice", 0)]
+    real = ix._decoded
+
+    def off(batches, code):
+        import pyarrow as pa
+        import pyarrow.compute as pc
+
+        for b in real(batches, code):
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pc.if_else(pc.equal(b.column(1), 9), 2, b.column(2)).cast(pa.int64())], schema=b.schema)
+
+    seen = {}
+    fake = SimpleNamespace(select=lambda *c: SimpleNamespace(mapInArrow=lambda run, schema: seen.setdefault("run", run)))
+    ix.roundtrip(fake, 11, ("gamma",), block=2)
+    monkeypatch.setattr(ix, "_decoded", off)
+    got = list(seen["run"](rows.toArrow().to_batches()))
+    assert got[0].column("mismatches").to_pylist() == [2]
