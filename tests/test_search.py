@@ -4,6 +4,7 @@ import math
 import pytest
 from pyspark.sql import functions as F
 
+from strandex.fixtures import Fixtures
 from strandex.operators import measures as m
 from strandex.operators import merge, search
 from strandex.operators import pagescores as ps
@@ -250,3 +251,33 @@ def test_near_copies_of_common_shingles_are_pairs(spark):
     want = {(i, j) for i in range(len(sets)) for j in range(i + 1, len(sets)) if sets[i] and sets[j] and 2 * len(sets[i] & sets[j]) >= len(sets[i] | sets[j])}
     got = near_pairs(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
     assert len(got) == len(want) and {(r.a, r.b) for r in got} == want and len(want) > 300
+
+
+def test_a_small_kept_table_is_computed_by_all_tasks(spark, tiny):
+    x = Fixtures(spark, tiny)
+    rows = x.kept("by-task", lambda: spark.range(0, 40, 1, 4).select(F.spark_partition_id().alias("task")))
+    assert rows.distinct().count() == 4 and len(rows.inputFiles()) == 1
+
+
+def test_passages_are_found_by_their_rarest_word_or_else_by_comparison(spark, tiny):
+    x = Fixtures(spark, tiny)
+    text = x.docs.where("length(text) > 100").orderBy("docno").first()["text"]
+    passages = [(1, text[7:90]), (2, text[10:13]), (3, "none of these wordsnowhere stand there"), (4, text[:60] + "\x00"), (5, "")]
+    given = spark.createDataFrame(passages, "qid long, passage string")
+    got = sorted(map(tuple, x.holding(given).collect()))
+    want = sorted((q, d["docno"], d["doc_id"]) for d in x.docs.collect() for q, p in passages if p in d["text"])
+    assert got == want and {q for q, *_ in got} == {1, 2, 5}
+
+
+def test_a_fusion_run_builds_the_segments_only(spark, tiny):
+    from strandex.session import clear_scratch
+    from strandex.sources import store
+
+    clear_scratch(spark)
+    x = Fixtures(spark, tiny)
+    assert x.run_fusion.count() > 0 and store.are_built(spark, tiny) and not store.is_built(spark, tiny)
+    from_segments = sorted(map(tuple, x.hard.collect()))
+    clear_scratch(spark)
+    y = Fixtures(spark, tiny)
+    y.index
+    assert sorted(map(tuple, y.hard.collect())) == from_segments
