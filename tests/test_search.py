@@ -281,3 +281,12 @@ def test_a_fusion_run_builds_the_segments_only(spark, tiny):
     y = Fixtures(spark, tiny)
     y.index
     assert sorted(map(tuple, y.hard.collect())) == from_segments
+
+
+def test_a_clique_of_several_queries_is_matched_once(spark, tiny):
+    x = Fixtures(spark, tiny)
+    c = spark.createDataFrame([(q, "ordered", "of", "the") for q in (1, 2, 3)] + [(1, "term", "the", None), (2, "term", "the", None)], "qid long, kind string, a string, b string")
+    hits = search.clique_hits(c, x.index.postings)
+    assert hits.count() == hits.select("kind", "a", "b", "docno").distinct().count() > 0
+    each = {r["qid"]: r["n"] for r in search.clique_matches(c, x.index.postings).groupBy("qid").count().withColumnRenamed("count", "n").collect()}
+    assert each[1] == each[2] == hits.count() > each[3] > 0
