@@ -8,7 +8,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..session import cut, discard
+from ..session import cut, discard, release
 from .common import components, quoted, text_of, trimmed, worker_cache
 
 WIDTH = 5
@@ -509,17 +509,20 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
 
     def held(df: DataFrame, name: str) -> DataFrame:
         written.append(cut(df, name))
+        release(docs.sparkSession)  # texts and points move several times: one move's files needn't lie beside the next one's
         return written[-1]
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text"))
     rows = rows.withColumn("th", F.xxhash64("text"))
     heavy = _heavy_shingles(rows, percent)
-    all_rows = cut(rows.mapInArrow(_describe(percent, heavy), "doc_id long, th long, n long, d1 long, d2 long, sigs array<long>"), "sets")
-    some = all_rows.where("n > 0 and doc_id is not null")
+    sets = cut(rows.mapInArrow(_describe(percent, heavy), "doc_id long, th long, n long, d1 long, d2 long, sigs array<long>"), "sets")
+    some = sets.where("n > 0 and doc_id is not null")
     nodes = some.groupBy("d1", "d2").agg(F.min("doc_id").alias("node"), F.first("sigs").alias("sigs"))
     pairs = nodes.select("node", F.explode("sigs").alias("sig"))
     shared = held(pairs.withColumn("_n", F.count("*").over(Window.partitionBy("sig"))).where("_n > 1").drop("_n"), "shared")
     named = held(some.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "th")).alias("x"), F.count("*").alias("copies")).select("d1", "d2", F.col("x.doc_id").alias("node"), "x.th", "copies"), "named")
+    all_rows = cut(sets.select("doc_id", "n", "d1", "d2"), "rows")
+    discard(sets)  # nothing reads the signatures of sets that share none
     first = shared.groupBy("node").agg(F.min("sig").alias("block"))
     size = first.groupBy("block").agg(F.count("*").alias("m"))
     dealt = first.join(size, "block").withColumn("unit", F.pmod(F.xxhash64("node"), F.ceil(F.col("m") / BLOCK)).cast("int"))
@@ -571,6 +574,7 @@ def near_documents(docs: DataFrame, percent: int = 80) -> DataFrame:
         return held(with_points.repartition("f").sortWithinPartitions("f").mapInArrow(_search(percent, everything), _FOUND), name)
 
     families = held(_families(shared, comp, held), "families")
+    discard(shared)
     maybe = searched(families, False, "maybe")
     best = held(maybe.groupBy("ra", "rb").agg(F.max(F.struct("like", "a", "b")).alias("x")).select("ra", "rb", "x.a", "x.b"), "best")
     comp = joined(comp, verified(best, "linked"))

@@ -5,6 +5,7 @@ import itertools
 import random
 import re
 import string
+import time
 
 import numpy as np
 import pytest
@@ -15,7 +16,7 @@ from strandex.llm import htmltext, linededup, mixing, pieces, quality, secrets,
 from strandex.llm.common import components
 from strandex.llm.registry import MODEL
 from strandex.session import cut as session_cut
-from strandex.session import scratch_path, table
+from strandex.session import release, scratch_path, scratch_paths, table
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -645,6 +646,36 @@ def test_shingles_of_a_signature_in_units(spark, monkeypatch):
     assert got == brute_near(rows) and "hot" in asked
 
 
+def test_shingles_drop_what_is_spent(spark, monkeypatch):
+    """Signatures aren't kept beside the texts, and a finished step's shuffle files go before the next step."""
+    beside, released = {}, []
+    monkeypatch.setattr(shingles, "cut", lambda df, name: (beside.setdefault(name, (" ".join(scratch_paths(spark)), len(released))), session_cut(df, name))[1])
+    monkeypatch.setattr(shingles, "release", lambda s: (released.append(s), release(s)))
+    t = [words(random.Random(k), 40) for k in range(5)]
+    rows = [(10 * k + i, " ".join([*w[: 40 - i]])) for k, w in enumerate(t) for i in range(3)]
+    already = " ".join(scratch_paths(spark)).count("strandex-sets-")
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in shingles.near_documents(frame(spark, rows)).collect()}
+    assert got == brute_near(rows)
+    assert beside["texts"][0].count("strandex-sets-") == already
+    assert beside["shared"][1] < beside["texts"][1] < beside["units"][1] < beside["maybe"][1]
+
+
+def test_release_of_shuffle_files(spark):
+    def files():
+        return {x for x in spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllBlocks().mkString(" ").split() if x.startswith("shuffle_")}
+
+    before = files()
+    session_cut(spark.range(1000).repartition(7, "id"), "moved")
+    ours = files() - before
+    assert ours
+    until = time.time() + 20
+    while ours & files() and time.time() < until:
+        session_cut(spark.range(9), "next")  # Spark may hold the last step itself
+        release(spark)
+        time.sleep(0.1)
+    assert not ours & files()
+
+
 def test_shingles_of_very_long_texts(spark):
     """Past the size up to which points are lists, and past 65,536 shingles."""
     rng = random.Random(3)
